@@ -6,7 +6,8 @@ one edit leaves a similarity of 0.8 or more.  Case and spacing are ignored.
 
 1. Each line is reduced to a 128-bit digest; equal digests are aggregated to their first place.
 2. Two lines one edit apart share their first or their last half of words, so distinct lines also
-   give four half keys; only lines that share a half key go on.  This loses no pair.
+   give four half keys; only lines that share a half key, in roles that can pair, go on.  This
+   loses no pair.
 3. Those lines emit every variant with one word left out as a hashed key: with its place, where two
    lines that differ in that word meet, and without, where a line meets one that has a word more.
    For each key only the earliest line is kept, so no group is ever expanded into pairs.
@@ -32,6 +33,8 @@ from .common import map_rows, stage
 MIN_WORDS = 5
 #: Rows of (id, line) of candidate lines that may be broadcast to the scan; beyond, a shuffle.
 BROADCAST_ROWS = 500_000
+#: What a candidate line can be: one of equal length, the longer, or the shorter of a pair.
+SAME, LONGER, WHOLE = 1, 2, 4
 
 
 def line_words(line: bytes) -> list[bytes]:
@@ -87,20 +90,27 @@ def _lines(docs: DataFrame, min_words: int) -> DataFrame:
     return map_rows(some, each, "doc_id long, line int, hi long, lo long, first boolean, halves array<long>")
 
 
+def _small(df: DataFrame, what: str, most: int) -> DataFrame:
+    """df staged, marked for broadcast only if it has at most ``most`` rows."""
+    df = stage(df, what)
+    return F.broadcast(df) if df.count() <= most else df
+
+
 def _variants(texts: DataFrame) -> DataFrame:
     """Hashed keys of candidate lines: kind 0 with the place left out, 1 a variant, 2 the line."""
 
     def each():
         def f(columns):
             out = {k: [] for k in ("doc_id", "line", "kind", "v1", "v2")}
-            for doc_id, line, text in zip(*columns, strict=True):
+            for doc_id, line, text, roles in zip(*columns, strict=True):
                 words = line_words(text)
-                n = len(words)
-                keys = {(2, digest(words))}
-                for k in range(n):
+                keys = {(2, digest(words))} if roles & WHOLE else set()
+                for k in range(len(words) if roles & (SAME | LONGER) else 0):
                     rest = words[:k] + words[k + 1 :]
-                    keys.add((1, digest(rest)))
-                    keys.add((0, digest(rest, b"%d " % k)))
+                    if roles & LONGER:
+                        keys.add((1, digest(rest)))
+                    if roles & SAME:
+                        keys.add((0, digest(rest, b"%d " % k)))
                 for kind, (v1, v2) in keys:
                     for name, x in zip(out, (doc_id, line, kind, v1, v2), strict=True):
                         out[name].append(x)
@@ -112,49 +122,51 @@ def _variants(texts: DataFrame) -> DataFrame:
 
 
 def _candidate_texts(docs: DataFrame, wanted: DataFrame, min_words: int) -> DataFrame:
-    """doc_id, line, text of the wanted (doc_id, hi) lines."""
+    """doc_id, line, text, roles of the wanted (doc_id, hi) lines."""
 
     def each():
         def f(columns):
-            out = {"doc_id": [], "line": [], "text": []}
+            out = {"doc_id": [], "line": [], "text": [], "roles": []}
             for doc_id, text, his in zip(*columns, strict=True):
-                left = set(his)
+                left = {x["hi"]: x["roles"] for x in his}
                 for k, line in enumerate(text.split(b"\n")):
                     words = line_words(line)
-                    if len(words) >= min_words and (h := digest(words)[0]) in left:
-                        left.discard(h)  # only its first place
-                        out["doc_id"].append(doc_id)
-                        out["line"].append(k)
-                        out["text"].append(b" ".join(words))
+                    if len(words) >= min_words and (roles := left.pop(digest(words)[0], 0)):  # only its first place
+                        for name, x in zip(out, (doc_id, k, b" ".join(words), roles), strict=True):
+                            out[name].append(x)
             return out
 
         return f
 
-    per_doc = stage(wanted.groupBy("doc_id").agg(F.collect_set("hi").alias("his"), F.count(F.lit(1)).alias("n")), "wanted")
-    small = per_doc.agg(F.sum("n")).first()[0] or 0
+    per_doc = stage(wanted.groupBy("doc_id").agg(F.collect_list(F.struct("hi", "roles")).alias("his"), F.count(F.lit(1)).alias("n")), "wanted")
+    small = (per_doc.agg(F.sum("n")).first()[0] or 0) <= BROADCAST_ROWS
     side = per_doc.select("doc_id", "his")
-    some = docs.where(F.col("text").isNotNull()).select(F.col("doc_id").cast("long").alias("doc_id"), "text").dropDuplicates(["doc_id"]) if small > BROADCAST_ROWS else docs.where(F.col("text").isNotNull()).select(F.col("doc_id").cast("long").alias("doc_id"), "text")
-    joined = some.join(F.broadcast(side) if small <= BROADCAST_ROWS else side, "doc_id").select("doc_id", "text", "his")
-    return map_rows(joined, each, "doc_id long, line int, text string")
+    some = docs.where(F.col("text").isNotNull()).select(F.col("doc_id").cast("long").alias("doc_id"), "text")
+    joined = some.join(F.broadcast(side) if small else side, "doc_id").select("doc_id", "text", "his")
+    return map_rows(joined, each, "doc_id long, line int, text string, roles int")
 
 
 def near_lines(docs: DataFrame, firsts: DataFrame, min_words: int = MIN_WORDS) -> DataFrame:
     """hi, lo of first lines with an earlier line within one edit, and that line's place."""
-    keyed = firsts.select("hi", "lo", "doc_id", F.explode("halves").alias("half"))
-    shared = keyed.groupBy("half").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("half")
-    wanted = keyed.join(shared, "half", "left_semi").select("doc_id", "hi").distinct()
+    keyed = firsts.select("hi", "lo", "doc_id", F.posexplode("halves").alias("at", "half")).withColumn("long", F.col("at") >= 2)
+    # a half key joins lines of its length, and lines of its length with lines one word longer
+    counts = keyed.groupBy("half").agg(F.count_if(~F.col("long")).alias("n"), F.count_if("long").alias("n_long")).where("n > 1 or (n > 0 and n_long > 0)")
+    met = keyed.join(_small(counts, "half-keys", BROADCAST_ROWS), "half")
+    role = F.when(F.col("long"), F.when(F.col("n") > 0, LONGER).otherwise(0)).otherwise(F.when(F.col("n") > 1, SAME).otherwise(0) + F.when(F.col("n_long") > 0, WHOLE).otherwise(0))
+    wanted = met.withColumn("roles", role).groupBy("doc_id", "hi", "lo").agg(F.bit_or("roles").alias("roles")).where("roles > 0")
     texts = stage(_candidate_texts(docs, wanted, min_words).dropDuplicates(["doc_id", "line"]), "candidates")
     variants = stage(_variants(texts), "variants")
     at = F.struct("doc_id", "line")
     groups = (
         variants.withColumn("sub", F.col("kind") == 0).groupBy("sub", "v1", "v2")
         .agg(F.count(F.lit(1)).alias("n"), F.min(at).alias("any"), F.min(F.when(F.col("kind") == 1, at)).alias("longer"), F.min(F.when(F.col("kind") == 2, at)).alias("whole"))
-        .where("n > 1")
+        .where("n > 1").drop("n")
     )
-    met = variants.withColumn("sub", F.col("kind") == 0).join(groups, ["sub", "v1", "v2"])
+    met = variants.withColumn("sub", F.col("kind") == 0).join(_small(groups, "variant-groups", BROADCAST_ROWS // 2), ["sub", "v1", "v2"])
     partner = F.when(F.col("kind") == 0, F.col("any")).when(F.col("kind") == 1, F.col("whole")).otherwise(F.col("longer"))
     earlier = met.select("doc_id", "line", partner.alias("p")).where(F.col("p") < at)
     first = earlier.groupBy("doc_id", "line").agg(F.min("p").alias("p")).select("doc_id", "line", F.col("p.doc_id").alias("p_doc"), F.col("p.line").alias("p_line"))
+    texts = texts.drop("roles")
     own = texts.withColumnRenamed("text", "own")
     other = texts.select(F.col("doc_id").alias("p_doc"), F.col("line").alias("p_line"), F.col("text").alias("other"))
     pairs = first.join(own, ["doc_id", "line"]).join(other, ["p_doc", "p_line"]).select("doc_id", "line", "p_doc", "p_line", "own", "other")
