@@ -15,6 +15,8 @@ from collections.abc import Callable, Iterable, Iterator
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.pandas.types import to_arrow_schema
+from pyspark.sql.types import StructType, _parse_datatype_string
 
 #: Rows handed to the Python code of an operator at once; bounds the texts held as objects.
 ROWS_AT_ONCE = 200
@@ -55,16 +57,13 @@ def documents(df: DataFrame) -> DataFrame:
     return df.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce(F.col("text"), F.lit("")).alias("text"))
 
 
-def map_rows(df: DataFrame, each: Callable[[], Callable[[list], dict[str, list]]], schema: str) -> DataFrame:
+def map_rows(df: DataFrame, each: Callable[[], Callable[[list], dict[str, list]]], schema: str | StructType) -> DataFrame:
     """Apply a Python function to slices of rows by Arrow.
 
     ``each()`` runs once a task and returns a function from the columns of a slice (lists, in the
     order of df's columns; strings come as UTF-8 bytes) to the columns of the result.
     """
-    from pyspark.sql.types import _parse_datatype_string
-    from pyspark.sql.pandas.types import to_arrow_schema
-
-    out = to_arrow_schema(_parse_datatype_string(schema))
+    out = to_arrow_schema(_parse_datatype_string(schema) if isinstance(schema, str) else schema)
 
     def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         f = each()

@@ -238,7 +238,7 @@ def dedup_lines(docs: DataFrame, min_words: int = MIN_WORDS, least_left: float =
 
     A document of whose words no more than ``least_left`` is left, being a copy of others, goes.
     """
-    columns, schema = docs.columns, docs.schema.simpleString()[7:-1]
+    columns, schema = docs.columns, docs.schema
     marked = _marked(docs, min_words).select(*[F.col(f"`{c}`") for c in columns], "_gone")
     k = columns.index("text")
 

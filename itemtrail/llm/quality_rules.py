@@ -163,4 +163,4 @@ def keep_good(docs: DataFrame, references: dict = REFERENCES) -> DataFrame:
 
         return f
 
-    return map_rows(docs, each, docs.schema.simpleString()[7:-1]).select(*[F.col(f"`{c}`") for c in columns])
+    return map_rows(docs, each, docs.schema).select(*[F.col(f"`{c}`") for c in columns])

@@ -122,5 +122,5 @@ def redact(docs: DataFrame, ranks: dict[bytes, int], pattern: str, mark: str = "
 
         return f
 
-    out = map_rows(docs, each, docs.schema.simpleString()[7:-1])
+    out = map_rows(docs, each, docs.schema)
     return out.withColumn("n_chars", F.length("text").cast("long")) if "n_chars" in columns else out

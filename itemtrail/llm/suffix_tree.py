@@ -239,6 +239,8 @@ def grow(docs: DataFrame, words: DataFrame, depth: int = DEPTH, min_share: float
     tree = SuffixTree(often, total, kinds, once, twice, n_words)
     for _ in range(depth if n_words else 0):
         counts = count_ngrams(docs, tree.number, n_words, tree.levels).where(F.col("c") >= floor).toArrow()
+        if not counts.num_rows:
+            break
         tree.add_level(counts.column(0).to_numpy(), counts.column(1).to_numpy(), min_gain)
     return tree, least
 
