@@ -71,7 +71,8 @@ def map_rows(df: DataFrame, each: Callable[[], Callable[[list], dict[str, list]]
             got = f(columns)
             yield pa.RecordBatch.from_arrays([pa.array(got[x.name], x.type) for x in out], schema=out)
 
-    return df.mapInArrow(run, schema)
+    # columns go by place, so that their names may hold anything
+    return df.toDF(*[f"_{i}" for i in range(len(df.columns))]).mapInArrow(run, schema)
 
 
 def slices(batches: Iterable[pa.RecordBatch], rows: int = ROWS_AT_ONCE) -> Iterator[list[list]]:
