@@ -3,7 +3,7 @@
 Tier one: a minimal perfect hash over the vocabulary resolves a pre-token that is itself a
 vocabulary entry.  Tier two: any other pre-token is merged by a heap of candidate pairs over a
 doubly linked list of its bytes.  Both tiers give the ids that the rank file defines; a bounded
-memo in each Python worker keeps the ids of text units met before.
+memo in each Python worker keeps the ids of text units met before, from one task to the next.
 
 The work is a map over documents: no shuffle, memory per task bounded by the memo and one slice of
 rows.  The hash tables are a few hundred KB whatever the data, so they travel with the task.
@@ -25,10 +25,12 @@ import regex
 import xxhash
 from pyspark.sql import DataFrame
 
-from .common import Memo, documents, map_rows
+from .common import AgedMemo, Memo, documents, map_rows
 
 MEMO_UNITS = 700_000
 _LOW = 0xFFFFFFFF
+#: the encoder that this Python process has open; at most one, so its memos stay bounded
+_OPEN: dict[bytes, ByteBPE] = {}
 
 
 def load_ranks(path: str) -> dict[bytes, int]:
@@ -97,13 +99,17 @@ class ByteBPE:
         self.ranks, self.pattern = ranks, pattern
         self.bytes_of = {i: t for t, i in ranks.items()}
         self.hash = PerfectHash(self.tokens)
+        self.key = hashlib.sha256(repr((pattern, sorted(ranks.items()))).encode()).digest()
 
     def __getstate__(self):
-        return {k: v for k, v in self.__dict__.items() if k not in ("ready",)}
+        # what open() adds stays in its process
+        return {k: v for k, v in self.__dict__.items() if k in ("tokens", "ids", "ranks", "pattern", "bytes_of", "hash", "key")}
 
     def open(self) -> ByteBPE:
-        """Worker-side state: compiled patterns, memos."""
-        if not hasattr(self, "ready"):
+        """The encoder of this vocabulary and pattern in this process, with compiled patterns and memos."""
+        if self.key not in _OPEN:
+            _OPEN.clear()
+            _OPEN[self.key] = self
             self.fine = regex.compile(self.pattern).findall
             # units that no pre-token crosses: a run of non-spaces with one space before, or spaces
             self.coarse = re.compile(r" ?\S+|\s+(?!\S)|\s+").findall
@@ -112,10 +118,9 @@ class ByteBPE:
             self.coarse_odd = regex.compile(r" ?\S+|\s+(?!\S)|\s+").findall
             self.single = [self.ranks[bytes([b])] for b in range(256)]
             self.pair = Memo(lambda ab: self.ranks.get(self.bytes_of[ab >> 20] + self.bytes_of[ab & 0xFFFFF], -1), 1_000_000)
-            self.pieces = Memo(self._piece, MEMO_UNITS // 2)
-            self.units = Memo(self._unit, MEMO_UNITS)
-            self.ready = True
-        return self
+            self.pieces = AgedMemo(self._piece, MEMO_UNITS // 2)
+            self.units = AgedMemo(self._unit, MEMO_UNITS)
+        return _OPEN[self.key]
 
     def whole(self, piece: bytes) -> int:
         """Tier one: the id of a piece that is in the vocabulary, or -1."""
@@ -127,13 +132,15 @@ class ByteBPE:
         ids, pair = list(map(self.single.__getitem__, piece)), self.pair
         n = len(ids)
         after, before = list(range(1, n + 1)), list(range(-1, n - 1))
-        # a candidate is one integer, its rank above its place
-        heap = [r << 40 | i for i, r in enumerate([pair[a << 20 | b] for a, b in zip(ids, ids[1:], strict=False)]) if r >= 0]
+        # a candidate is one integer, its rank above its place; a narrow one where the piece is short
+        width = n.bit_length()
+        mask = (1 << width) - 1
+        heap = [r << width | i for i, r in enumerate([pair[a << 20 | b] for a, b in zip(ids, ids[1:], strict=False)]) if r >= 0]
         heapq.heapify(heap)
         pop, push = heapq.heappop, heapq.heappush
         while heap:
             x = pop(heap)
-            i, r = x & 0xFFFFFFFFFF, x >> 40
+            i, r = x & mask, x >> width
             j = after[i]
             if j >= n or ids[i] < 0 or pair[ids[i] << 20 | ids[j]] != r:
                 continue  # one of the two has changed since
@@ -142,10 +149,10 @@ class ByteBPE:
             if k < n:
                 before[k] = i
                 if (s := pair[r << 20 | ids[k]]) >= 0:
-                    push(heap, s << 40 | i)
+                    push(heap, s << width | i)
             h = before[i]
             if h >= 0 and (s := pair[ids[h] << 20 | r]) >= 0:
-                push(heap, s << 40 | h)
+                push(heap, s << width | h)
         return [x for x in ids if x >= 0]
 
     def _piece(self, piece: str) -> list[int]:
@@ -157,8 +164,8 @@ class ByteBPE:
         return tuple(chain.from_iterable(map(self.pieces.__getitem__, self.fine(unit))))
 
     def encode(self, text: str) -> list[int]:
-        self.open()
-        return list(chain.from_iterable(map(self.units.__getitem__, (self.coarse_odd if self.odd(text) else self.coarse)(text))))
+        own = self.open()
+        return list(chain.from_iterable(map(own.units.__getitem__, (own.coarse_odd if own.odd(text) else own.coarse)(text))))
 
     def decode(self, ids: list[int]) -> bytes:
         return b"".join(map(self.bytes_of.__getitem__, ids))
@@ -169,11 +176,11 @@ def encode_documents(docs: DataFrame, ranks: dict[bytes, int], pattern: str) ->
     bpe = ByteBPE(ranks, pattern)
 
     def each():
-        bpe.open()
+        own = bpe.open()
 
         def f(columns):
-            ids = [bpe.encode(t.decode()) for t in columns[1]]
-            return {"doc_id": columns[0], "ids": ids, "decoded": [bpe.decode(x) for x in ids]}
+            ids = [own.encode(t.decode()) for t in columns[1]]
+            return {"doc_id": columns[0], "ids": ids, "decoded": [own.decode(x) for x in ids]}
 
         return f
 
@@ -185,16 +192,16 @@ def encode_digests(docs: DataFrame, ranks: dict[bytes, int], pattern: str) -> Da
     bpe = ByteBPE(ranks, pattern)
 
     def each():
-        bpe.open()
-        text_of = {i: str(i) for i in bpe.ids}
+        own = bpe.open()
+        text_of = {i: str(i) for i in own.ids}
 
         def f(columns):
             n, shas, back = [], [], []
             for t in columns[1]:
-                ids = bpe.encode(t.decode())
+                ids = own.encode(t.decode())
                 n.append(len(ids))
                 shas.append(hashlib.sha256(" ".join(map(text_of.__getitem__, ids)).encode()).hexdigest())
-                back.append(hashlib.sha256(bpe.decode(ids)).hexdigest())
+                back.append(hashlib.sha256(own.decode(ids)).hexdigest())
             return {"doc_id": columns[0], "n_tokens": n, "ids_sha256": shas, "decoded_sha256": back}
 
         return f

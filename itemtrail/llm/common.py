@@ -110,3 +110,21 @@ class Memo(dict):
             self.clear()
         value = self[key] = self.make(key)
         return value
+
+
+class AgedMemo(dict):
+    """A cache of at most ``most`` entries in two ages: the older half goes at once, but for what was used again."""
+
+    def __init__(self, make: Callable, most: int):
+        super().__init__()
+        self.make, self.half, self.old = make, most // 2, {}
+
+    def __missing__(self, key):
+        value = self.old.pop(key, None)
+        if value is None:
+            value = self.make(key)
+        if len(self) >= self.half:
+            self.old = dict(self)
+            self.clear()
+        self[key] = value
+        return value
