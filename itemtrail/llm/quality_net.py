@@ -138,7 +138,9 @@ def sample(docs: DataFrame, labels: DataFrame, rows: int = SAMPLE_ROWS) -> list[
     """At most ``rows`` labelled rows that are not held out, chosen by a hash of the id."""
     own = labels.where(F.col("quality").isin(0, 1) & (crc_mod_col("doc_id", 5) != 0)).select(F.col("doc_id").cast("long").alias("doc_id"), "quality")
     share = min(1.0, 1.2 * rows / max(own.count(), 1))
-    few = own.where(F.pmod(F.xxhash64("doc_id", F.lit("quality")), F.lit(1 << 20)) < int(share * (1 << 20)) + 1).limit(rows)
+    drawn = F.pmod(F.xxhash64("doc_id", F.lit("quality")), F.lit(1 << 20))
+    # ordered, so that both uses below take the same rows
+    few = own.withColumn("_drawn", drawn).where(F.col("_drawn") < int(share * (1 << 20)) + 1).orderBy("_drawn", "doc_id", "quality").limit(rows).drop("_drawn")
     chosen = {r[0]: r[1] for r in few.collect()}
     # the ids are bounded, so they go to the scan as a filter
     got = documents(docs).join(F.broadcast(few), "doc_id").select("doc_id", "text").collect() if chosen else []
