@@ -54,6 +54,7 @@ def number_siblings(nodes: DataFrame) -> DataFrame:
 
 def label(nodes: DataFrame, start: int = 0) -> DataFrame:
     """nodes with dotted labels ``gid``: the sibling numbers of all stages below the root ``0``."""
+    nodes = stage(nodes, "bundles")  # read three times below
     numbered = stage(number_siblings(nodes), "numbered").withColumn("ord", F.col("ord") + F.when(F.col("depth") == 1, F.lit(start)).otherwise(0))
     ords = numbered.select(F.col("digest").alias("up"), F.col("ord").alias("up_ord"))
     steps = numbered.select("digest", F.posexplode("above").alias("at", "up")).join(ords, "up")
