@@ -2,17 +2,22 @@
 
 Tokens are lower-case words and one end a text; all that training rows never show are one unknown
 token, as in the base score.  The tree's root is the distribution of training tokens, absolutely
-discounted, the discounted mass being the unknown token's.  Contexts of one to ``DEPTH`` tokens are
-candidates if they, with a next token, make at least ``MIN_SHARE`` of all tokens; a candidate
-becomes a state if its next-token distribution diverges from that of the longest state that is its
-suffix by at least ``MIN_GAIN`` nats over its occurrences, and one more for each next token it
-stores.  A state's distribution is smoothed with its suffix state's.  A token is scored by the
-longest suffix of what precedes it that is a state.
-
-All counts are over all training rows: words first, then for each length the n-grams whose parts
-are frequent.  Tasks pre-aggregate, so a frequent n-gram is one row a task.  What reaches the
-driver is bounded: at most 1 / MIN_SHARE n-grams of each length and at most ``FREQUENT`` words (by
-a threshold from a histogram of counts).  A document's other words are looked up by a join.
+discounted, the discounted mass being the unknown token's.  Contexts of one or two tokens are
+candidates if they, with a next token, are seen ``MIN_COUNT`` times; a candidate becomes a state if
+its next-token distribution diverges from that of the longest state that is its suffix by at least
+``MIN_GAIN`` nats over its occurrences, and one more for each next token it stores.  A state's
+distribution is smoothed with its suffix state's.  A token is scored by the longest suffix of what
+precedes it that is a state.
+
+All counts are over all training rows, and the floor does not rise with them, so what is gathered
+grows with the input.  Words, n-grams and states are tables.  A score is a sum over n-grams: each
+context that is a state adds its back-off, each n-gram stored at a state what it gains over that.
+So the tree is one table of n-gram keys and weights (``grown_weights``).  A copy of the most seen
+``CACHE`` weights goes to the tasks; all other n-grams of a document are looked up by a join, as are
+its words beyond the ``FREQUENT`` ones.  Marks in bit arrays of bounded size spare rows that cannot
+count; they let too many pass, never too few.
+
+``SuffixTree`` and ``grow`` build the same tree in one process, for checks on small data.
 
 Defined cases: null or empty text is its end token alone; repeated rows are counted and scored
 each; without training rows every token is unknown with probability 1; extra columns are ignored.
@@ -26,15 +31,19 @@ from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
+import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .common import as_list, crc_mod_col, documents, map_rows, slices, stage
 
-DEPTH, MIN_GAIN, MIN_SHARE, DISCOUNT = 2, 12.0, 4e-6, 0.5
+DEPTH, MIN_GAIN, MIN_COUNT, DISCOUNT = 2, 12.0, 2, 0.5
 FREQUENT, FLUSH, FOLDS = 250_000, 400_000, 10
 END = b"\n"
 _ID_BITS = 20
+#: Weights held in tasks, slots for them, bits of a mark array at most, rows that may be broadcast.
+CACHE, SLOT_BITS, MARK_BITS, BROADCAST_ROWS = 2_000_000, 22, 28, 500_000
+HASHED = 1 << 62
 
 
 def tokens(raw: bytes) -> list[bytes]:
@@ -75,16 +84,22 @@ def _step(c):
     return F.floor(F.log2(c) * 8).cast("int")
 
 
-def frequent_words(words: DataFrame, most: int) -> tuple[int, list[tuple[bytes, int]]]:
-    """A step of the logarithm of counts that at most ``most`` words reach, and those, by count."""
-    histogram = sorted(((r[0], r[1]) for r in words.groupBy(_step("c").alias("s")).count().collect()), reverse=True)
+def _least_step(counts: DataFrame, column: str, most: int) -> tuple[int, bool]:
+    """The lowest step of the logarithm of counts that at most ``most`` rows reach, and if any does."""
+    histogram = sorted(((r[0], r[1]) for r in counts.groupBy(_step(column).alias("s")).count().collect()), reverse=True)
     held, least = 0, None
     for s, n in histogram:
         if held + n > most:
             break
         held, least = held + n, s
-    if least is None:
-        return 1 << 20, []
+    return (1 << 20, False) if least is None else (least, True)
+
+
+def frequent_words(words: DataFrame, most: int) -> tuple[int, list[tuple[bytes, int]]]:
+    """A step of the logarithm of counts that at most ``most`` words reach, and those, by count."""
+    least, some = _least_step(words, "c", most)
+    if not some:
+        return least, []
     table = words.where(_step("c") >= least).select("word", "c").toArrow().combine_chunks()
     word = as_list(table.column(0).chunk(0)) if table.num_rows else []
     return least, sorted(zip(word, table.column(1).to_pylist(), strict=True), key=lambda x: (-x[1], x[0]))
@@ -229,11 +244,11 @@ class SuffixTree:
         return out
 
 
-def grow(docs: DataFrame, words: DataFrame, depth: int = DEPTH, min_share: float = MIN_SHARE, min_gain: float = MIN_GAIN, most: int = FREQUENT) -> tuple[SuffixTree, int]:
-    """The tree, and the step of counts below which words are not in it."""
+def grow(docs: DataFrame, words: DataFrame, depth: int = DEPTH, min_share: float = 0.0, min_gain: float = MIN_GAIN, most: int = FREQUENT) -> tuple[SuffixTree, int]:
+    """The tree, and the step of counts below which words are not in it; for checks on small data."""
     total, kinds, once, twice = words.agg(F.sum("c"), F.count(F.lit(1)), F.count_if(F.col("c") == 1), F.count_if(F.col("c") == 2)).first()
     total = total or 0
-    floor = max(2, math.ceil(min_share * total))
+    floor = max(MIN_COUNT, math.ceil(min_share * total))
     least, often = frequent_words(words, most)
     n_words = sum(c >= floor for _, c in often)
     tree = SuffixTree(often, total, kinds, once, twice, n_words)
@@ -245,36 +260,235 @@ def grow(docs: DataFrame, words: DataFrame, depth: int = DEPTH, min_share: float
     return tree, least
 
 
-def score_documents(docs: DataFrame, **how) -> DataFrame:
-    """doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score for each row."""
+class Codes(dict):
+    """Numbers of words: from 1 for the frequent ones, a 62-bit hash above ``HASHED`` for others."""
+
+    def __missing__(self, word: bytes) -> int:
+        return xxhash.xxh64_intdigest(word, 42) & HASHED - 1 | HASHED
+
+
+def _codes(texts: list[bytes], codes: Codes) -> tuple[list[list[bytes]], np.ndarray]:
+    """Tokens of each text and their codes, one run, each text followed by a 0."""
+    split, flat = [tokens(t) for t in texts], []
+    for ws in split:
+        flat += map(codes.__getitem__, ws)
+        flat.append(0)
+    return split, np.array(flat, np.int64)
+
+
+def _turn(x: np.ndarray, k: int) -> np.ndarray:
+    x = x.view(np.uint64)
+    return (x << np.uint64(k) | x >> np.uint64(64 - k)).view(np.int64)
+
+
+def gram_key(*codes: np.ndarray) -> np.ndarray:
+    """One key for an n-gram of up to three codes; exact if all its words are frequent."""
+    out = codes[-1]
+    for k, x in enumerate(codes[-2::-1], 1):
+        out = out ^ _turn(np.ascontiguousarray(x), 21 * k)
+    return out
+
+
+def gram_key_col(*names: str):
+    out = F.col(names[-1])
+    for k, x in enumerate(names[-2::-1], 1):
+        out = out.bitwiseXOR(F.shiftleft(x, 21 * k).bitwiseOR(F.shiftrightunsigned(x, 64 - 21 * k)))
+    return out
+
+
+def mix(x: np.ndarray) -> np.ndarray:
+    """xxhash64 of longs, as Spark has it."""
+    p1, p2, p3, p4, p5 = (np.uint64(v) for v in (11400714785074694791, 14029467366897019727, 1609587929392839161, 9650029242287828579, 2870177450012600261))
+    turn = lambda v, k: v << np.uint64(k) | v >> np.uint64(64 - k)
+    with np.errstate(over="ignore"):
+        h = (np.uint64(50) + p5) ^ turn(np.ascontiguousarray(x).view(np.uint64) * p2, 31) * p1
+        h = turn(h, 27) * p1 + p4
+        h = (h ^ h >> np.uint64(33)) * p2
+        h = (h ^ h >> np.uint64(29)) * p3
+    return h ^ h >> np.uint64(32)
+
+
+class Marks:
+    """A bit for each key of a table, by hash: a key without its bit is not in the table."""
+
+    def __init__(self, keys: DataFrame):
+        bits = min(MARK_BITS, max(12, math.ceil(math.log2(16 * keys.count() + 1))))
+        self.shift = np.uint64(64 - bits + 6)
+        h = keys.select(F.xxhash64(F.col("key")).alias("h"))
+        at = h.select(F.shiftrightunsigned("h", int(self.shift)).alias("at"), F.expr("shiftleft(1L, cast(h & 63 as int))").alias("bit"))
+        got = at.groupBy("at").agg(F.bit_or("bit").alias("bits")).toArrow()
+        self.bits = np.zeros(1 << bits - 6, np.uint64)
+        self.bits[got.column(0).to_numpy()] = got.column(1).to_numpy().view(np.uint64)
+
+    def __call__(self, keys: np.ndarray) -> np.ndarray:
+        h = mix(keys)
+        return (self.bits[h >> self.shift] >> (h & np.uint64(63)) & np.uint64(1)).astype(bool)
+
+
+class Cache:
+    """Weights of the most seen n-grams, one a slot; what finds its slot taken is not held."""
+
+    def __init__(self, weights: DataFrame, most: int):
+        step, _ = _least_step(weights, "n", most)
+        self.keys, self.weights = np.zeros(1 << SLOT_BITS, np.int64), np.zeros(1 << SLOT_BITS)
+        got = weights.where(_step("n") >= step).select("key", "w", "n").toArrow()
+        order = np.argsort(got.column(2).to_numpy(), kind="stable")  # the most seen is written last
+        keys = got.column(0).to_numpy()[order]
+        at = self.slot(keys)
+        self.keys[at], self.weights[at] = keys, got.column(1).to_numpy()[order]
+
+    @staticmethod
+    def slot(keys: np.ndarray) -> np.ndarray:
+        return mix(keys) & np.uint64((1 << SLOT_BITS) - 1)
+
+    def __call__(self, keys: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        at = self.slot(keys)
+        return self.keys[at] == keys, self.weights[at]
+
+
+def _small(df: DataFrame) -> DataFrame:
+    return F.broadcast(df) if df.count() <= BROADCAST_ROWS else df
+
+
+def count_grams(docs: DataFrame, codes: Codes, size: int, passes: Callable[[np.ndarray], np.ndarray]) -> DataFrame:
+    """a, b (, c), n: n-grams of two or three codes whose parts ``passes`` lets through."""
+    names = "abc"[:size]
+    schema = pa.schema([*((x, pa.int64()) for x in names), ("n", pa.int64())])
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held, rows = [], 0
+
+        def flush():
+            columns = [np.concatenate(x) for x in zip(*held, strict=True)]
+            held.clear()
+            _, first, n = np.unique(gram_key(*columns), return_index=True, return_counts=True)
+            return pa.RecordBatch.from_arrays([pa.array(x) for x in (*(x[first] for x in columns), n.astype(np.int64))], schema=schema)
+
+        for (texts,) in slices(batches):
+            _, run_of = _codes(texts, codes)
+            good = passes(run_of)
+            good = good[:-1] & good[1:]
+            end = len(run_of) - size + 1
+            held.append([run_of[k : end + k][good] for k in range(size)])
+            rows += len(held[-1][0])
+            if rows > 2_000_000:
+                yield flush()
+                rows = 0
+        if held:
+            yield flush()
+
+    return training(docs).mapInArrow(run, ", ".join(f"{x} long" for x in (*names, "n"))).groupBy(*names).agg(F.sum("n").alias("n"))
+
+
+def _states(grams: DataFrame, context: list[str], min_gain: float) -> DataFrame:
+    """context, back of those contexts that become states; grams have n, total and parent (log10)."""
+    used, tail = F.sum((F.col("n") - DISCOUNT) / F.col("total")), F.first("total") - F.sum("n")
+    sums = grams.groupBy(*context).agg(
+        (1 - used).alias("left"), F.count(F.lit(1)).alias("stored"), F.sum(F.col("n") * (F.log(F.col("n") / F.col("total")) - F.col("parent") * math.log(10))).alias("gain"),
+        F.greatest(tail, F.lit(0)).alias("rest"), F.greatest(1 - F.sum(F.pow(F.lit(10.0), "parent")), F.lit(1e-9)).alias("other"), F.first("total").alias("total"),
+    )
+    gain = F.col("gain") + F.when(F.col("rest") > 0, F.col("rest") * (F.log(F.col("rest") / F.col("total")) - F.log("other"))).otherwise(0.0)
+    return sums.where((gain >= F.lit(min_gain) + F.col("stored")) & (F.col("left") > 0)).select(*context, F.log10("left").alias("back"))
+
+
+def _value():
+    return F.log10((F.col("n") - DISCOUNT) / F.col("total") + F.pow(F.lit(10.0), F.col("back") + F.col("parent")))
+
+
+def grown_weights(docs: DataFrame, words: DataFrame, codes: Codes, known: int, floor: int, total: int, discount: float, min_gain: float) -> DataFrame:
+    """key, n, w: what each n-gram adds to a score beyond the root; frequent words up to ``known`` reach the floor."""
+
+    def coded():
+        def f(columns):
+            return {"code": [codes[w] for w in columns[0]], "n": columns[1]}
+
+        return f
+
+    vocabulary = stage(map_rows(words.where(F.col("c") >= floor).select("word", "c"), coded, "code long, n long"), "codes")
+    rare = Marks(vocabulary.where(F.col("code") >= HASHED).select(F.col("code").alias("key")))
+
+    def word_passes(x):
+        return ((x > 0) & (x <= known)) | ((x >= HASHED) & rare(x))
+
+    pairs = stage(count_grams(docs, codes, 2, word_passes).where(F.col("n") >= floor), "pairs")
+    both = Marks(pairs.select(gram_key_col("a", "b").alias("key")))
+
+    def pair_passes(x):
+        return (x[:-1] > 0) & (x[1:] > 0) & both(gram_key(x[:-1], x[1:]))
+
+    triples = stage(count_grams(docs, codes, 3, pair_passes).where(F.col("n") >= floor), "triples")
+    of = _small(vocabulary)
+    parent = F.log10((F.col("n") - F.lit(discount)) / F.lit(float(max(total, 1))))
+    one = pairs.join(of.select(F.col("code").alias("a"), F.col("n").alias("total")), "a").join(of.select(F.col("code").alias("b"), parent.alias("parent")), "b")
+    one = stage(one, "pairs-of-words")
+    single = stage(_states(one, ["a"], min_gain), "states-1")
+    low = one.join(_small(single), "a", "left").select("a", "b", "n", "parent", "back", F.coalesce(_value(), "parent").alias("p"))
+    low = stage(low, "pairs-scored")
+    two = triples.join(low.select("a", "b", F.col("n").alias("total")), ["a", "b"]).join(low.select(F.col("a").alias("b"), F.col("b").alias("c"), F.col("p").alias("parent")), ["b", "c"])
+    two = stage(two, "triples-of-pairs")
+    double = stage(_states(two, ["a", "b"], min_gain), "states-2")
+    of_words = single.join(of.select(F.col("code").alias("a"), "n"), "a").select(F.col("a").alias("key"), "n", F.col("back").alias("w"))
+    gains = F.coalesce(F.col("p") - F.col("parent") - F.col("back"), F.lit(0.0))
+    of_pairs = low.join(double.withColumnRenamed("back", "back2"), ["a", "b"], "left").select(gram_key_col("a", "b").alias("key"), "n", (gains + F.coalesce("back2", F.lit(0.0))).alias("w")).where("w <> 0")
+    of_triples = two.join(double, ["a", "b"]).select(gram_key_col("a", "b", "c").alias("key"), "n", (_value() - F.col("parent") - F.col("back")).alias("w"))
+    return stage(of_words.unionByName(of_pairs).unionByName(of_triples), "weights")
+
+
+def score_documents(docs: DataFrame, min_share: float = 0.0, min_gain: float = MIN_GAIN, most: int = FREQUENT, cache: int = CACHE) -> DataFrame:
+    """doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score for each row.
+
+    ``min_share`` raises the floor of counts to a share of all tokens, for small made-up texts.
+    """
     words = stage(count_words(docs), "words")
-    tree, least = grow(docs, words, **how)
-    n, v = tree.total, tree.kinds
+    n, v, once, twice = words.agg(F.sum("c"), F.count(F.lit(1)), F.count_if(F.col("c") == 1), F.count_if(F.col("c") == 2)).first()
+    n, floor = n or 0, max(MIN_COUNT, math.ceil(min_share * (n or 0)))
+    least, often = frequent_words(words, most)
+    tree = SuffixTree(often, n, v, once, twice, 0)  # the root alone
+    codes = Codes((w, i) for i, (w, _) in enumerate(often, 1))
+    weights = grown_weights(docs, words, codes, sum(c >= floor for _, c in often), floor, n, tree.discount, min_gain)
+    held, marks = Cache(weights, cache), Marks(weights.select("key"))
     norm = math.log10(n + 0.1 * (v + 1))
-    count = 10**tree.root * n + tree.discount if n else tree.root
+    root = tree.root
+    count = 10**root * n + tree.discount if n else root
     base = np.log10(np.round(count) + 0.1) - norm
 
     def each():
-        number = tree.number
-
         def f(columns):
             out = {k: [] for k in ("doc_id", "n_tokens", "known", "base", "score", "rare", "times")}
-            split, ids = _ids(columns[1], number.get)
-            values, at = tree.score(ids), 0
-            for doc_id, ws in zip(columns[0], split, strict=True):
-                own = ids[at : at + len(ws)]
-                known = own[own >= 0]
-                rare = Counter(ws[i] for i in np.flatnonzero(own < 0).tolist())
-                row = (doc_id, len(ws), len(known), float(base[known].sum()), float(values[at : at + len(ws)].sum()), [w.decode() for w in rare], list(rare.values()))
+            split, run = _codes(columns[1], codes)
+            own_of = np.repeat(np.arange(len(split)), [len(ws) + 1 for ws in split])
+            more, keys, owners = np.zeros(len(split)), [], []
+            for size in (1, 2, 3):
+                parts = [run[k : len(run) - size + 1 + k] for k in range(size)]
+                key, owner = gram_key(*parts), own_of[: len(parts[0])]
+                inside = np.all([x > 0 for x in parts], 0)
+                key, owner = key[inside], owner[inside]
+                passed = marks(key)
+                key, owner = key[passed], owner[passed]
+                hit, w = held(key)
+                more += np.bincount(owner[hit], w[hit], len(split))
+                keys.append(key[~hit])
+                owners.append(owner[~hit])
+            keys, owners = np.concatenate(keys), np.concatenate(owners)
+            order = np.argsort(owners, kind="stable")
+            out["keys"] = np.split(keys[order], np.cumsum(np.bincount(owners, minlength=len(split)))[:-1]) if split else []
+            at = 0
+            for i, (doc_id, ws) in enumerate(zip(columns[0], split, strict=True)):
+                own = run[at : at + len(ws)]
+                known = own[own < HASHED] - 1
+                rare = Counter(ws[i] for i in np.flatnonzero(own >= HASHED).tolist())
+                row = (doc_id, len(ws), len(known), float(base[known].sum()), float(root[known].sum() + more[i]), [w.decode() for w in rare], list(rare.values()))
                 at += len(ws) + 1
-                for name, x in zip(out, row, strict=True):
+                for name, x in zip(("doc_id", "n_tokens", "known", "base", "score", "rare", "times"), row, strict=True):
                     out[name].append(x)
             return out
 
         return f
 
-    part = map_rows(documents(docs), each, "doc_id long, n_tokens long, known long, base double, score double, rare array<string>, times array<int>")
+    part = map_rows(documents(docs), each, "doc_id long, n_tokens long, known long, base double, score double, rare array<string>, times array<int>, keys array<long>")
     part = stage(part.withColumn("row", F.monotonically_increasing_id()), "scored")
+    looked = part.where(F.size("keys") > 0).select("row", F.explode("keys").alias("key")).join(weights.select("key", "w"), "key")
+    grams = looked.groupBy("row").agg(F.sum("w").alias("more_grams"))
     asked = part.where(F.size("rare") > 0).select("row", F.explode(F.arrays_zip("rare", "times")).alias("r")).select("row", F.col("r.rare").alias("word"), F.col("r.times").alias("times"))
     found = asked.join(words.where(_step("c") < least), "word", "left")
     new = F.col("c").isNull()
@@ -282,12 +496,12 @@ def score_documents(docs: DataFrame, **how) -> DataFrame:
     tree_worth = F.when(new, F.lit(tree.unknown)).otherwise(F.log10((F.col("c") - F.lit(tree.discount)) / F.lit(float(max(n, 1)))))
     times = F.col("times")
     sums = found.groupBy("row").agg(F.sum(times * worth).alias("more"), F.sum(times * tree_worth).alias("more_score"), F.sum(F.when(~new, times).otherwise(0)).alias("more_known"))
-    return part.drop("rare", "times").join(sums, "row", "left").select(
+    return part.drop("rare", "times", "keys").join(sums, "row", "left").join(grams, "row", "left").select(
         "doc_id",
         (crc_mod_col("doc_id", FOLDS) == 0).alias("held_out"),
         "n_tokens",
         (F.col("known") + F.coalesce("more_known", F.lit(0))).cast("long").alias("n_known"),
         F.lit(n).cast("long").alias("train_tokens"),
         (F.col("base") + F.coalesce("more", F.lit(0.0))).alias("base_score"),
-        (F.col("score") + F.coalesce("more_score", F.lit(0.0))).alias("score"),
+        (F.col("score") + F.coalesce("more_score", F.lit(0.0)) + F.coalesce("more_grams", F.lit(0.0))).alias("score"),
     )

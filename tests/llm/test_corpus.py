@@ -97,6 +97,18 @@ def test_suffix_tree(docs, empty):
     assert {r["doc_id"]: round(r["base_score"], 6) for r in rare} == {r["doc_id"]: round(r["base_score"], 6) for r in got}
 
 
+def test_suffix_tree_floor_does_not_rise_with_the_corpus(spark):
+    rng = np.random.default_rng(1)
+    rows = [(i, " ".join(rng.choice(["red", "green", "blue", "cyan", "grey"], 30)) + f" pair{i // 10} of{i // 10} words{i // 10} " * 3) for i in range(400)] + [(1001, "z " * 600_000)]
+    df = spark.createDataFrame(rows, "doc_id long, text string").repartition(4)
+    words = suffix_tree.count_words(df)
+    tree, _ = suffix_tree.grow(df, words, min_share=0.0)  # the same tree in one process, n-grams seen twice or more
+    want = {i: tree.score(suffix_tree._ids([t.encode()], tree.number.get)[1])[:-1].sum() for i, t in rows if i < 1001}
+    for how in ({}, {"cache": 40}, {"cache": 0, "most": 60}):
+        got = {r["doc_id"]: r["score"] for r in suffix_tree.score_documents(df, **how).collect()}
+        assert all(math.isclose(got[i], want[i], rel_tol=1e-9) for i in want), how
+
+
 def test_suffix_tree_distribution_sums_to_one():
     words = [(b"a", 60), (b"b", 40), (b"c", 20)]
     tree = suffix_tree.SuffixTree(words, 120, 3, 0, 0, 3)
