@@ -1,8 +1,9 @@
 """Line dedup over all documents by a deletion-neighbourhood join.
 
-A line of at least ``MIN_WORDS`` words goes if an earlier line (by doc_id, then place) has the same
-words or words within one edit of them: a word changed, added or left out.  At five words or more
-one edit leaves a similarity of 0.8 or more.  Case and spacing are ignored.
+A line of any words goes if an earlier line (by doc_id, then place) has the same words; one of at
+least ``MIN_WORDS`` words goes also if an earlier line has words within one edit of them: a word
+changed, added or left out.  At five words or more one edit leaves a similarity of 0.8 or more.
+Case and spacing are ignored.
 
 1. Each line is reduced to a 128-bit digest; equal digests are aggregated to their first place.
 2. Two lines one edit apart share their first or their last half of words, so distinct lines also
@@ -13,7 +14,7 @@ one edit leaves a similarity of 0.8 or more.  Case and spacing are ignored.
    For each key only the earliest line is kept, so no group is ever expanded into pairs.
 4. The earliest partner of each line is verified by edit distance on the words themselves.
 
-Defined cases: shorter lines and empty ones always stay; a null text stays null; ties cannot occur,
+Defined cases: lines without words always stay; a null text stays null; ties cannot occur,
 as a place is unique; repeated rows of an id count as one document; a row without an id is passed
 unchanged; an empty table gives an empty result; extra columns are ignored (``dedup_lines`` keeps
 them).
@@ -66,7 +67,7 @@ def within_one_edit(a: list, b: list) -> bool:
 
 
 def _lines(docs: DataFrame, min_words: int) -> DataFrame:
-    """doc_id, line, hi, lo, words, first (of its digest in the document), half keys."""
+    """doc_id, line, hi, lo, first (of its digest in the document), half keys (null if short)."""
 
     def each():
         def f(columns):
@@ -75,12 +76,12 @@ def _lines(docs: DataFrame, min_words: int) -> DataFrame:
                 seen = set()
                 for k, line in enumerate(text.split(b"\n")):
                     words = line_words(line)
-                    if len(words) < min_words:
+                    if not words:
                         continue
                     hi, lo = digest(words)
                     first = (hi, lo) not in seen
                     seen.add((hi, lo))
-                    for name, x in zip(out, (doc_id, k, hi, lo, first, half_keys(words) if first else None), strict=True):
+                    for name, x in zip(out, (doc_id, k, hi, lo, first, half_keys(words) if first and len(words) >= min_words else None), strict=True):
                         out[name].append(x)
             return out
 

@@ -227,6 +227,13 @@ def test_line_dedup(spark, docs, empty):
     assert line_dedup.dedup_lines(docs).columns == docs.columns
 
 
+def test_line_dedup_short_copies(spark):
+    rows = [(0, "Contents\nonly here\n\n"), (1, "contents\n \nonly  HERE now\ncontents"), (2, "x" * 400), (3, "x" * 400)]
+    got = {r["doc_id"]: r for r in line_dedup.report(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    assert {i: r["n_dropped"] for i, r in got.items()} == {0: 0, 1: 2, 2: 0, 3: 1}
+    assert got[1]["keep_ids"] == [0] and got[1]["n_near"] == 0
+
+
 def test_pipeline(spark):
     import corpus_pipeline
 
