@@ -42,3 +42,26 @@ def merge_prefix(v: DataFrame, until: Column, as_loc: str) -> DataFrame:
 
 def merge_segment(v: DataFrame, places: list[str], as_loc: str) -> DataFrame:
     return collapse(v.withColumn("loc", F.when(F.col("loc").isin(places), F.lit(as_loc)).otherwise(F.col("loc"))))
+
+
+def _overlaps_within(v: DataFrame, keys: list[str]) -> DataFrame:
+    """tag, n: stays of the same keys that overlap a tag's stays, the stays themselves counted too.
+
+    Those begun by a stay's end, less those ended before its start: running counts over the points
+    of time, so no pair is made.
+    """
+    points = v.groupBy(*keys, F.col("t_in").alias("t")).agg(F.sum("m").alias("s"), F.lit(0).cast("long").alias("e"))
+    points = points.unionByName(v.groupBy(*keys, F.col("t_out").alias("t")).agg(F.lit(0).cast("long").alias("s"), F.sum("m").alias("e")))
+    points = points.groupBy(*keys, "t").agg(F.sum("s").alias("s"), F.sum("e").alias("e"))
+    w = Window.partitionBy(*keys).orderBy("t").rowsBetween(Window.unboundedPreceding, Window.currentRow)
+    runs = points.select(*keys, "t", F.sum("s").over(w).alias("begun"), (F.sum("e").over(w) - F.col("e")).alias("ended"))
+    begun, ended = runs.select(*keys, F.col("t").alias("t_out"), "begun"), runs.select(*keys, F.col("t").alias("t_in"), "ended")
+    met = v.join(begun, [*keys, "t_out"]).join(ended, [*keys, "t_in"])
+    return met.groupBy("tag").agg(F.sum(F.col("m") * (F.col("begun") - F.col("ended"))).alias("n"))
+
+
+def overlaps(v: DataFrame) -> DataFrame:
+    """tag, n: pairs of a tag's stay and another tag's stay at the same place that share a time."""
+    v = v.groupBy("tag", "loc", "t_in", "t_out").agg(F.count(F.lit(1)).alias("m"))
+    own = _overlaps_within(v, ["tag", "loc"]).withColumnRenamed("n", "own")
+    return _overlaps_within(v, ["loc"]).join(own, "tag").select("tag", (F.col("n") - F.col("own")).alias("n")).where("n > 0")

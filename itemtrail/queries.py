@@ -596,6 +596,12 @@ def overlap_pairs(spark, sf_dir):
     return met.groupBy("a", "b").agg(F.count(F.lit(1)).alias("n"))
 
 
+@query(f"SELECT a.tag, count(*) n FROM {CONV} a JOIN {CONV} b ON a.loc = b.loc AND a.tag <> b.tag AND a.t_in <= b.t_out AND b.t_in <= a.t_out GROUP BY 1")
+def overlap_counts(spark, sf_dir):
+    """With how many stays of others each tag's stays overlap, for all tags and without making pairs."""
+    return paths.overlaps(fx.conversation_visits(spark, sf_dir))
+
+
 @query("SELECT d.doc_id, 1 AS labelled FROM documents d SEMI JOIN labels l ON d.doc_id = l.doc_id UNION ALL SELECT d.doc_id, 0 FROM documents d ANTI JOIN labels l ON d.doc_id = l.doc_id")
 def semi_anti(spark, sf_dir):
     d, l = fx.table(spark, sf_dir, "documents").select("doc_id"), fx.table(spark, sf_dir, "labels").select("doc_id")

@@ -154,3 +154,15 @@ def test_registry_without_corpus(monkeypatch):
 
     monkeypatch.setitem(sys.modules, "corpus_pipeline", None)
     assert "cleanse_events" in entry.queries() and "pipeline" not in entry.queries()
+
+
+def test_overlaps_of_all_tags(spark):
+    from itemtrail.operators import paths
+
+    rows = [(t, f"l{(t * k) % 3}", k * (t % 4), k * (t % 4) + t % 5) for t in range(12) for k in range(4)]
+    want = {}
+    for a in rows:
+        n = sum(a[0] != b[0] and a[1] == b[1] and a[2] <= b[3] and b[2] <= a[3] for b in rows)
+        want[a[0]] = want.get(a[0], 0) + n
+    got = {r["tag"]: r["n"] for r in paths.overlaps(spark.createDataFrame(rows, "tag long, loc string, t_in long, t_out long")).collect()}
+    assert got == {t: n for t, n in want.items() if n}
