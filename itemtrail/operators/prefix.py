@@ -2,8 +2,8 @@
 
 Each tag's stages are chained into 128-bit digests, so two tags share a digest exactly where their
 first stages agree; grouping by digest, with partial aggregation, makes bulk collapse before it is
-sent.  A path is one row while it is chained, so its length is limited by ``max_depth``; a tag with
-more stages is cut into successive paths (``part``), which bounds a task's memory.
+sent.  Stages are chained ``max_depth`` at a time, each part going on from the digests before it, so
+a tag of any length stays one path from the root.
 """
 
 from __future__ import annotations
@@ -11,6 +11,8 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from ..plans.staging import stage
+
 ROOT = "root"
 MAX_DEPTH = 4096
 
@@ -24,14 +26,36 @@ def stages(v: DataFrame, key: str = "tag", weight: str | None = None, max_depth:
     """key, depth, digest, parent, loc, t_in, t_out, above (digests down to the own), last."""
     order = Window.partitionBy(key).orderBy("t_in", "t_out", "loc")
     cut = v.withColumn("part", F.floor((F.row_number().over(order) - 1) / max_depth).cast("int"))
+    own = [key, *([weight] if weight else [])]
     keep = [F.first(weight).alias(weight)] if weight else []
     rows = cut.groupBy(key, "part").agg(F.sort_array(F.collect_list(F.struct("t_in", "t_out", "loc"))).alias("path"), *keep)
-    start = F.array(F.when(F.col("part") == 0, F.lit(ROOT)).otherwise(F.concat(F.lit(ROOT), F.col("part").cast("string"))))
-    chained = rows.withColumn("chain", F.aggregate("path", start, lambda acc, s: F.concat(acc, F.array(_digest(F.element_at(acc, -1), s)))))
-    out = chained.select(key, *([weight] if weight else []), "chain", F.size("path").alias("length"), F.posexplode("path").alias("at", "s"))
+    most = v.groupBy(key).count().agg(F.max("count")).first()[0] or 0
+    if most <= max_depth:
+        return _steps(_chained(rows.withColumn("prior", F.array().cast("array<string>"))).withColumn("ends", F.lit(True)), own)
+    ends = rows.groupBy(key).agg(F.max("part").alias("last_part"))
+    rows = stage(rows.join(ends, key).withColumn("ends", F.col("part") == F.col("last_part")).drop("last_part"), "path-parts")
+    out, prior = None, None
+    for k in range(-(-most // max_depth)):
+        part = rows.where(F.col("part") == k)
+        part = part.withColumn("prior", F.array().cast("array<string>")) if prior is None else part.join(prior, key)
+        part = stage(_chained(part), "chained-part")
+        prior = part.where(~F.col("ends")).select(key, F.concat("prior", F.slice("chain", 2, F.size("path"))).alias("prior"))
+        steps = _steps(part, own)
+        out = steps if out is None else out.unionByName(steps)
+    return out
+
+
+def _chained(rows: DataFrame) -> DataFrame:
+    """rows with ``chain``: the digest before the path's first stage, then each stage's."""
+    start = F.array(F.when(F.size("prior") == 0, F.lit(ROOT)).otherwise(F.element_at("prior", -1)))
+    return rows.withColumn("chain", F.aggregate("path", start, lambda acc, s: F.concat(acc, F.array(_digest(F.element_at(acc, -1), s)))))
+
+
+def _steps(chained: DataFrame, own: list[str]) -> DataFrame:
+    out = chained.select(*own, "chain", "prior", "ends", F.size("path").alias("length"), F.posexplode("path").alias("at", "s"))
     return out.select(
-        key, *([weight] if weight else []), (F.col("at") + 1).alias("depth"), F.element_at("chain", F.col("at") + 2).alias("digest"), F.element_at("chain", F.col("at") + 1).alias("parent"),
-        "s.loc", "s.t_in", "s.t_out", F.slice("chain", 2, F.col("at") + 1).alias("above"), (F.col("at") + 1 == F.col("length")).alias("last"),
+        *own, (F.size("prior") + F.col("at") + 1).alias("depth"), F.element_at("chain", F.col("at") + 2).alias("digest"), F.element_at("chain", F.col("at") + 1).alias("parent"),
+        "s.loc", "s.t_in", "s.t_out", F.concat("prior", F.slice("chain", 2, F.col("at") + 1)).alias("above"), (F.col("ends") & (F.col("at") + 1 == F.col("length"))).alias("last"),
     )
 
 

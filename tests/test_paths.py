@@ -166,3 +166,12 @@ def test_overlaps_of_all_tags(spark):
         want[a[0]] = want.get(a[0], 0) + n
     got = {r["tag"]: r["n"] for r in paths.overlaps(spark.createDataFrame(rows, "tag long, loc string, t_in long, t_out long")).collect()}
     assert got == {t: n for t, n in want.items() if n}
+
+
+def test_long_paths_stay_one_path(spark):
+    v = spark.createDataFrame([(t, f"l{(k * t) % 3}" if k > 5 else "l0", k, k) for t in range(1, 5) for k in range(12 - t)], "tag long, loc string, t_in long, t_out long")
+    whole = prefix.stages(v)
+    for most in (1, 4, 11):
+        cut = prefix.stages(v, max_depth=most)
+        assert cut.exceptAll(whole).count() == whole.exceptAll(cut).count() == 0
+    assert {r["parent"] for r in cut.where("depth = 1").collect()} == {prefix.ROOT}
