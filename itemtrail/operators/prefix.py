@@ -68,14 +68,17 @@ def nodes(staged: DataFrame, weight: str | None = None) -> DataFrame:
     )
 
 
-def nodes_by_level(v: DataFrame, depth: int) -> DataFrame:
-    """The same tree by exact keys, one round a level: a check of the digests."""
+def nodes_by_level(v: DataFrame, depth: int | None = None) -> DataFrame:
+    """The same tree by exact keys, one round a level, all if no depth is given: a check of the digests."""
+    if depth is None:
+        depth = max(1, v.groupBy("tag").count().agg(F.max("count")).first()[0] or 0)
     order = Window.partitionBy("tag").orderBy("t_in", "t_out", "loc")
     at = v.withColumn("depth", F.row_number().over(order)).withColumn("path", F.lit("").cast("string"))
     out, paths = None, at.where("depth = 1").select("tag", F.lit("").alias("path"))
     for k in range(1, depth + 1):
         level = at.where(F.col("depth") == k).drop("path").join(paths, "tag")
         level = level.withColumn("path", F.concat_ws(">", F.when(F.col("path") != "", F.col("path")), F.concat_ws("@", "loc", F.concat_ws("-", F.col("t_in").cast("string"), F.col("t_out").cast("string")))))
+        level = stage(level.select("tag", "depth", "path"), "level")
         counted = level.groupBy("path", "depth").agg(F.count(F.lit(1)).alias("n_items"))
         out = counted if out is None else out.unionByName(counted)
         paths = level.select("tag", "path")

@@ -209,7 +209,7 @@ def path_nodes_conversations(spark, sf_dir):
 
 @query(f"SELECT path path_text, CAST(depth AS INTEGER) depth, count(*) n_items FROM {_node_paths(CONV)} p GROUP BY 1, 2")
 def path_nodes_by_level(spark, sf_dir):
-    return prefix.nodes_by_level(fx.conversation_visits(spark, sf_dir), 8).withColumnRenamed("path", "path_text")
+    return prefix.nodes_by_level(fx.conversation_visits(spark, sf_dir)).withColumnRenamed("path", "path_text")
 
 
 @query(f"SELECT path path_text, depth, count(*) n_items FROM {_node_paths('(SELECT tag, loc, t_in, t_out FROM ' + REGION_YEARS + ' y)')} p GROUP BY 1, 2")

@@ -175,3 +175,11 @@ def test_long_paths_stay_one_path(spark):
         cut = prefix.stages(v, max_depth=most)
         assert cut.exceptAll(whole).count() == whole.exceptAll(cut).count() == 0
     assert {r["parent"] for r in cut.where("depth = 1").collect()} == {prefix.ROOT}
+
+
+def test_nodes_by_level_goes_as_deep_as_the_data(spark, tmp_path):
+    from itemtrail import queries
+
+    spark.createDataFrame([(1, k, "user" if k % 2 else "bot", "x") for k in range(11)] + [(2, 0, "bot", "x")], "conv_id long, turn long, role string, text string").write.parquet(f"{tmp_path}/conversations.parquet")
+    got = {r["depth"]: r["n_items"] for r in queries.path_nodes_by_level(spark, str(tmp_path)).collect()}
+    assert got == {k: 2 if k == 1 else 1 for k in range(1, 12)}
