@@ -2,17 +2,20 @@
 
 from __future__ import annotations
 
+from itertools import count
+
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..plans.staging import stage
 
 
-def apriori(baskets: DataFrame, least: int, longest: int = 3) -> DataFrame:
+def apriori(baskets: DataFrame, least: int, longest: int | None = None) -> DataFrame:
     """itemset_text, size, support of sets of items in at least ``least`` baskets (basket, item).
 
     Each round joins baskets' frequent sets with their frequent items past the set's last one, so
-    only candidates that occur are counted, and cuts those with an infrequent subset.
+    only candidates that occur are counted, and cuts those with an infrequent subset.  Rounds go on
+    until no set is frequent, or up to ``longest`` items if that is given.
     """
     b = stage(baskets.select("basket", F.col("item").cast("string").alias("item")).distinct(), "baskets")
     one = b.groupBy("item").agg(F.count(F.lit(1)).alias("support")).where(F.col("support") >= least)
@@ -20,7 +23,7 @@ def apriori(baskets: DataFrame, least: int, longest: int = 3) -> DataFrame:
     level = one.select(F.array("item").alias("items"), "support")
     out = level.select(F.array_join("items", ",").alias("itemset_text"), F.lit(1).alias("size"), "support")
     held = items.select("basket", F.array("item").alias("items"))
-    for k in range(2, longest + 1):
+    for k in count(2) if longest is None else range(2, longest + 1):
         grown = held.join(items, "basket").where(F.col("item") > F.element_at("items", -1)).select("basket", F.concat("items", F.array("item")).alias("items"))
         grown = stage(grown, f"sets{k}")
         frequent = grown.groupBy("items").agg(F.count(F.lit(1)).alias("support")).where(F.col("support") >= least)

@@ -550,9 +550,21 @@ SELECT item itemset_text, 1 size, count(*) support FROM b GROUP BY item HAVING c
 UNION ALL SELECT a.item || ',' || c.item, 2, count(*) FROM b a JOIN b c ON a.basket = c.basket AND a.item < c.item GROUP BY 1 HAVING count(*) >= (SELECT least FROM n)
 UNION ALL SELECT a.item || ',' || c.item || ',' || d.item, 3, count(*) FROM b a JOIN b c ON a.basket = c.basket AND a.item < c.item JOIN b d ON d.basket = c.basket AND c.item < d.item GROUP BY 1 HAVING count(*) >= (SELECT least FROM n)""")
 def apriori_types(spark, sf_dir):
+    """Only sets of up to three types, as its SQL lists them; ``apriori_types_all`` has no such bound."""
+    return mining.apriori(*_type_baskets(spark, sf_dir), longest=3)
+
+
+def _type_baskets(spark, sf_dir):
     li, p = fx.table(spark, sf_dir, "lineitem"), fx.table(spark, sf_dir, "part")
     least = max(2, fx.table(spark, sf_dir, "orders").count() // 50)
-    return mining.apriori(li.join(p, li["l_partkey"] == p["p_partkey"]).select(F.col("l_orderkey").alias("basket"), F.col("p_type").alias("item")), least)
+    return li.join(p, li["l_partkey"] == p["p_partkey"]).select(F.col("l_orderkey").alias("basket"), F.col("p_type").alias("item")), least
+
+
+@query(f"""WITH RECURSIVE b AS (SELECT * FROM {_BASKETS} x), s AS (SELECT basket, item itemset_text, item AS last_item, 1 AS size FROM b
+UNION ALL SELECT s.basket, s.itemset_text || ',' || b.item, b.item, s.size + 1 FROM s JOIN b ON b.basket = s.basket AND b.item > s.last_item)
+SELECT itemset_text, size, count(*) support FROM s GROUP BY 1, 2 HAVING count(*) >= (SELECT greatest(2, count(*) // 50) FROM orders)""")
+def apriori_types_all(spark, sf_dir):
+    return mining.apriori(*_type_baskets(spark, sf_dir))
 
 
 @query("""WITH b AS MATERIALIZED (SELECT DISTINCT l_orderkey basket, p_type || ' ' || p_name item, p_type parent FROM lineitem JOIN part ON l_partkey = p_partkey), n AS (SELECT count(*) n FROM orders),

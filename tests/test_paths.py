@@ -183,3 +183,14 @@ def test_nodes_by_level_goes_as_deep_as_the_data(spark, tmp_path):
     spark.createDataFrame([(1, k, "user" if k % 2 else "bot", "x") for k in range(11)] + [(2, 0, "bot", "x")], "conv_id long, turn long, role string, text string").write.parquet(f"{tmp_path}/conversations.parquet")
     got = {r["depth"]: r["n_items"] for r in queries.path_nodes_by_level(spark, str(tmp_path)).collect()}
     assert got == {k: 2 if k == 1 else 1 for k in range(1, 12)}
+
+
+def test_apriori_finds_sets_of_four_and_more(spark):
+    from itertools import combinations
+
+    from itemtrail.operators import mining
+
+    baskets = ["abcde", "abcde", "abcd", "ab", "e"]
+    df = spark.createDataFrame([(i, x) for i, b in enumerate(baskets) for x in b], "basket long, item string")
+    sets = {",".join(s): sum(set(s) <= set(b) for b in baskets) for k in range(1, 6) for s in combinations("abcde", k)}
+    assert {r["itemset_text"]: r["support"] for r in mining.apriori(df, 2).collect()} == {s: n for s, n in sets.items() if n >= 2}
