@@ -1,9 +1,9 @@
 """Line dedup over all documents by a deletion-neighbourhood join.
 
 A line of any words goes if an earlier line (by doc_id, then place) has the same words; one of at
-least ``MIN_WORDS`` words goes also if an earlier line has words within one edit of them: a word
-changed, added or left out.  At five words or more one edit leaves a similarity of 0.8 or more.
-Case and spacing are ignored.
+least ``MIN_WORDS`` words goes also if an earlier line is within ``edits`` of it: a word changed,
+added or left out, once up to 19 words of the longer line and once more for each ten words from
+there.  Case and spacing are ignored.
 
 1. Each line is reduced to a 128-bit digest; equal digests are aggregated to their first place.
 2. Two lines one edit apart share their first or their last half of words, so distinct lines also
@@ -14,6 +14,10 @@ Case and spacing are ignored.
    For each key only the earliest line is kept, so no group is ever expanded into pairs.
 4. The earliest partner of each line is verified by edit distance on the words themselves.
 
+5. Where more than one edit is allowed, the longer line of a pair is cut into one segment more than
+   its edits, so the other has one of them unchanged, moved by no more than the edits.  Lines look
+   up all their runs of words as long as segments; pairs that meet are verified on their words.
+
 Defined cases: lines without words always stay; a null text stays null; ties cannot occur,
 as a place is unique; repeated rows of an id count as one document; a row without an id is passed
 unchanged; an empty table gives an empty result; extra columns are ignored (``dedup_lines`` keeps
@@ -25,11 +29,13 @@ from __future__ import annotations
 import hashlib
 import struct
 
+import numpy as np
 import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import map_rows, stage
+from .common import AgedMemo, map_rows, stage
+from .suffix_tree import Marks, mix
 
 MIN_WORDS = 5
 #: Rows of (id, line) of candidate lines that may be broadcast to the scan; beyond, a shuffle.
@@ -66,12 +72,73 @@ def within_one_edit(a: list, b: list) -> bool:
     return a[i + 1 :] == b[i + 1 :] if len(a) == len(b) else a[i:] == b[i + 1 :]
 
 
+def edits(n: int) -> int:
+    """Edits allowed to a pair of which the longer line has n words."""
+    return max(1, n // 10)
+
+
+#: From so many words a line may have more than one edit, and its segments are that long.
+LONG, SEGMENTS = 20, range(6, 11)
+
+
+def within_edits(a: list, b: list, most: int) -> bool:
+    """Whether at most so many edits make b of a: the furthest place on each diagonal, edit by edit."""
+    la, lb = len(a), len(b)
+    if abs(la - lb) > most:
+        return False
+    far: dict[int, int] = {}
+    for e in range(most + 1):
+        new = {}
+        for d in range(-e, e + 1):
+            i = max(far.get(d, -2) + 1, far.get(d - 1, -1), far.get(d + 1, -2) + 1) if e else 0
+            i = min(i, la, lb - d)
+            if i < 0 or i + d < 0:
+                continue
+            while i < la and i + d < lb and a[i] == b[i + d]:
+                i += 1
+            if i == la and i + d == lb:
+                return True
+            new[d] = i
+        far = new
+    return False
+
+
+def cut(n: int) -> list[tuple[int, int]]:
+    """Start and length of the segments of a line of n words."""
+    m = edits(n) + 1
+    at = [k * n // m for k in range(m + 1)]
+    return [(x, y - x) for x, y in zip(at, at[1:], strict=False)]
+
+
+def _run_keys(hashes: np.ndarray) -> dict[int, np.ndarray]:
+    """Keys of the runs of words from each place on, by length; runs that leave the array are left out."""
+    out, acc = {}, np.zeros(len(hashes), np.uint64)
+    for k in range(min(SEGMENTS[-1], len(hashes))):
+        part = hashes[k:]
+        turn = part << np.uint64(6 * k + 1) | part >> np.uint64(63 - 6 * k)
+        acc = acc[: len(part)] ^ turn
+        if k + 1 in SEGMENTS:
+            out[k + 1] = mix((acc ^ np.uint64(k + 1)).view(np.int64)).view(np.int64)
+    return out
+
+
+def _hashed(lines: list[list[bytes]], memo: AgedMemo) -> np.ndarray:
+    return np.array([memo[w] for ws in lines for w in ws], np.uint64)
+
+
+def _memo() -> AgedMemo:
+    return AgedMemo(lambda w: xxhash.xxh64_intdigest(w, 7), 200_000)
+
+
 def _lines(docs: DataFrame, min_words: int) -> DataFrame:
-    """doc_id, line, hi, lo, first (of its digest in the document), half keys (null if short)."""
+    """doc_id, line, hi, lo, first (of its digest in the document), half keys (null if short), n (words), segments (keys, null if short)."""
 
     def each():
+        memo = _memo()
+
         def f(columns):
-            out = {k: [] for k in ("doc_id", "line", "hi", "lo", "first", "halves")}
+            out = {k: [] for k in ("doc_id", "line", "hi", "lo", "first", "halves", "n", "segments")}
+            long, rows = [], []
             for doc_id, text in zip(*columns, strict=True):
                 seen = set()
                 for k, line in enumerate(text.split(b"\n")):
@@ -81,14 +148,21 @@ def _lines(docs: DataFrame, min_words: int) -> DataFrame:
                     hi, lo = digest(words)
                     first = (hi, lo) not in seen
                     seen.add((hi, lo))
-                    for name, x in zip(out, (doc_id, k, hi, lo, first, half_keys(words) if first and len(words) >= min_words else None), strict=True):
+                    for name, x in zip(out, (doc_id, k, hi, lo, first, half_keys(words) if first and len(words) >= min_words else None, len(words), None), strict=True):
                         out[name].append(x)
+                    if first and len(words) >= max(LONG, min_words):
+                        long.append(words)
+                        rows.append(len(out["n"]) - 1)
+            keys, at = _run_keys(_hashed(long, memo)), 0
+            for words, row in zip(long, rows, strict=True):
+                out["segments"][row] = [keys[size][at + x] for x, size in cut(len(words))]
+                at += len(words)
             return out
 
         return f
 
     some = docs.where(F.col("doc_id").isNotNull() & F.col("text").isNotNull()).select(F.col("doc_id").cast("long").alias("doc_id"), "text")
-    return map_rows(some, each, "doc_id long, line int, hi long, lo long, first boolean, halves array<long>")
+    return map_rows(some, each, "doc_id long, line int, hi long, lo long, first boolean, halves array<long>, n int, segments array<long>")
 
 
 def _small(df: DataFrame, what: str, most: int) -> DataFrame:
@@ -182,13 +256,103 @@ def near_lines(docs: DataFrame, firsts: DataFrame, min_words: int = MIN_WORDS) -
     return map_rows(pairs, each, "doc_id long, line int, p_doc long, p_line int, hi long, lo long").select("hi", "lo", "p_doc", "p_line")
 
 
+def _probes(docs: DataFrame, marks: Marks) -> DataFrame:
+    """hi, lo, n, at, key of the runs of long lines that may be a segment."""
+
+    def each():
+        memo = _memo()
+
+        def f(columns):
+            lines, ids = [], []
+            for (text,) in zip(*columns, strict=True):
+                seen = set()
+                for line in text.split(b"\n"):
+                    words = line_words(line)
+                    if len(words) >= LONG - edits(LONG) and (d := digest(words)) not in seen:
+                        seen.add(d)
+                        lines.append(words)
+                        ids.append(d)
+            sizes = np.array([len(ws) for ws in lines], np.int64)
+            ids, starts = np.array(ids, np.int64).reshape(-1, 2), np.cumsum(sizes) - sizes
+            of, found = np.repeat(np.arange(len(lines)), sizes), []
+            for size, keys in _run_keys(_hashed(lines, memo)).items():
+                at = np.flatnonzero(marks(keys))
+                at = at[of[at] == of[at + size - 1]]
+                found.append((of[at], at, keys[at]))
+            line, at, key = (np.concatenate(x) for x in zip(*found, strict=True)) if found else (np.zeros(0, np.int64),) * 3
+            return {"hi": ids[line, 0], "lo": ids[line, 1], "n": sizes[line].astype(np.int32), "at": (at - starts[line]).astype(np.int32), "key": key}
+
+        return f
+
+    return map_rows(docs.where(F.col("doc_id").isNotNull() & F.col("text").isNotNull()).select("text"), each, "hi long, lo long, n int, at int, key long")
+
+
+def _first_texts(docs: DataFrame, wanted: DataFrame) -> DataFrame:
+    """hi, lo, text of the wanted (hi, lo, doc_id) lines."""
+    per_doc = wanted.groupBy("doc_id").agg(F.collect_set("hi").alias("his"))
+    some = docs.where(F.col("text").isNotNull()).select(F.col("doc_id").cast("long").alias("doc_id"), "text")
+
+    def each():
+        def f(columns):
+            out = {"hi": [], "lo": [], "text": []}
+            for text, his in zip(*columns, strict=True):
+                left = set(his)
+                for line in text.split(b"\n"):
+                    words = line_words(line)
+                    hi, lo = digest(words)
+                    if hi in left:
+                        left.discard(hi)
+                        for name, x in zip(out, (hi, lo, b" ".join(words)), strict=True):
+                            out[name].append(x)
+            return out
+
+        return f
+
+    return map_rows(some.join(per_doc, "doc_id").select("text", "his"), each, "hi long, lo long, text string").dropDuplicates(["hi", "lo"])
+
+
+def near_long_lines(docs: DataFrame, firsts: DataFrame) -> DataFrame:
+    """hi, lo of first lines with an earlier line within the edits of the longer, where these are more than one, and that line's place."""
+    long = firsts.where(F.col("segments").isNotNull()).select("hi", "lo", "n", F.posexplode("segments").alias("k", "key"))
+    may = F.floor(F.col("i.n") / 10)
+    index = long.select("hi", "lo", "n", F.floor(F.col("k") * F.col("n") / (F.floor(F.col("n") / 10) + 1)).cast("int").alias("at"), "key")
+    probes = _probes(docs, Marks(long.select("key"))).distinct()
+    other = (F.col("i.hi") != F.col("p.hi")) | (F.col("i.lo") != F.col("p.lo"))
+    near = (F.col("i.n") >= F.col("p.n")) & (F.col("i.n") - F.col("p.n") <= may) & (F.abs(F.col("i.at") - F.col("p.at")) <= may)
+    met = index.alias("i").join(probes.alias("p"), (F.col("i.key") == F.col("p.key")) & other & near)
+    met = met.select(F.col("i.hi").alias("a_hi"), F.col("i.lo").alias("a_lo"), F.col("p.hi").alias("b_hi"), F.col("p.lo").alias("b_lo")).distinct()
+    met = stage(met, "long-pairs")
+    ends = met.select(F.col("a_hi").alias("hi"), F.col("a_lo").alias("lo")).unionByName(met.select(F.col("b_hi").alias("hi"), F.col("b_lo").alias("lo"))).distinct()
+    wanted = firsts.join(ends, ["hi", "lo"]).select("hi", "lo", "doc_id", "line")
+    texts = stage(_first_texts(docs, wanted).join(wanted, ["hi", "lo"]), "long-texts")
+    side = lambda s: texts.select(*[F.col(c).alias(f"{s}_{c}") for c in ("hi", "lo", "doc_id", "line", "text")])
+    pairs = met.join(side("a"), ["a_hi", "a_lo"]).join(side("b"), ["b_hi", "b_lo"]).select(*[f"{s}_{c}" for s in "ab" for c in ("hi", "lo", "doc_id", "line", "text")])
+
+    def each():
+        def f(columns):
+            out = {k: [] for k in ("hi", "lo", "p_doc", "p_line")}
+            for *a, own, b_hi, b_lo, b_doc, b_line, text in zip(*columns, strict=True):
+                x, y = own.split(b" "), text.split(b" ")
+                if within_edits(x, y, edits(len(x))):
+                    late, early = sorted((tuple(a), (b_hi, b_lo, b_doc, b_line)), key=lambda r: r[2:], reverse=True)
+                    for name, v in zip(out, late[:2] + early[2:], strict=True):
+                        out[name].append(v)
+            return out
+
+        return f
+
+    return map_rows(pairs, each, "hi long, lo long, p_doc long, p_line int")
+
+
 def dropped_lines(docs: DataFrame, min_words: int = MIN_WORDS) -> DataFrame:
     """doc_id, line, keep_doc, keep_line, near for each line that goes."""
     lines = stage(_lines(docs, min_words), "lines")
-    distinct = lines.where("first").groupBy("hi", "lo").agg(F.min("doc_id").alias("doc_id"), F.first("halves").alias("halves"), F.count(F.lit(1)).alias("n"))
+    distinct = lines.where("first").groupBy("hi", "lo").agg(F.min(F.struct("doc_id", "line")).alias("at"), F.first("halves").alias("halves"), F.first("n").alias("n"), F.first("segments").alias("segments"), F.count(F.lit(1)).alias("copies"))
+    distinct = distinct.select("hi", "lo", "at.doc_id", "at.line", "halves", "n", "segments", "copies")
     firsts = stage(distinct, "first-lines")
-    near = near_lines(docs, firsts, min_words)
-    again = firsts.where("n > 1").select("hi", "lo", F.col("doc_id").alias("first_doc"))
+    near = near_lines(docs, firsts, min_words).unionByName(near_long_lines(docs, firsts))
+    near = near.groupBy("hi", "lo").agg(F.min(F.struct("p_doc", "p_line")).alias("p")).select("hi", "lo", "p.p_doc", "p.p_line")
+    again = firsts.where("copies > 1").select("hi", "lo", F.col("doc_id").alias("first_doc"))
     inside = lines.where("not first").select("hi", "lo", "doc_id").distinct()
     # a line is looked at only if its digest has copies elsewhere, copies inside, or a near partner
     marks = again.unionByName(inside.join(firsts.select("hi", "lo", F.col("doc_id").alias("first_doc")), ["hi", "lo"]).select("hi", "lo", "first_doc")).distinct()

@@ -2,6 +2,7 @@
 
 import hashlib
 import math
+import random
 import zlib
 from collections import Counter, defaultdict
 
@@ -234,6 +235,34 @@ def test_line_dedup_short_copies(spark):
     assert got[1]["keep_ids"] == [0] and got[1]["n_near"] == 0
 
 
+def test_line_dedup_edits_grow_with_the_line(spark):
+    rng = random.Random(3)
+    base = [[f"w{rng.randrange(5000)}" for _ in range(n)] for n in (18, 20, 21, 29, 30, 47, 100, 230) for _ in range(3)]
+    lines = [list(b) for b in base]
+    for b in base:
+        for e in (2, len(b) // 10, len(b) // 10 + 1):
+            x = list(b)
+            for k in range(e):
+                at = (2 * k + 1) * len(x) // (2 * e)
+                x[at : at + 1] = rng.choice([[f"new{rng.random()}"], [], [x[at], f"new{rng.random()}"]])
+            lines.append(x)
+    rng.shuffle(lines)
+
+    def far(a, b):
+        row = list(range(len(b) + 1))
+        for i, x in enumerate(a, 1):
+            last, row[0] = row[0], i
+            for j, y in enumerate(b, 1):
+                last, row[j] = row[j], min(row[j] + 1, row[j - 1] + 1, last + (x != y))
+        return row[-1]
+
+    near = lambda a, b: abs(len(a) - len(b)) < 30 and far(a, b) <= max(1, max(len(a), len(b)) // 10)
+    want = [int(any(near(a, b) for b in lines[:i])) for i, a in enumerate(lines)]
+    df = spark.createDataFrame([(i, " ".join(x)) for i, x in enumerate(lines)], "doc_id long, text string").repartition(3)
+    got = {r["doc_id"]: r["n_dropped"] for r in line_dedup.report(df).collect()}
+    assert [got[i] for i in range(len(lines))] == want and 20 < sum(want) < len(lines) - 20
+
+
 def test_pipeline(spark):
     import corpus_pipeline
 
