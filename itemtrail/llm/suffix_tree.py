@@ -2,25 +2,25 @@
 
 Tokens are lower-case words and one end a text; all that training rows never show are one unknown
 token, as in the base score.  The tree's root is the distribution of training tokens, absolutely
-discounted, the discounted mass being the unknown token's.  Contexts of one or two tokens are
-candidates if they, with a next token, are seen ``MIN_COUNT`` times; a candidate becomes a state if
-its next-token distribution diverges from that of the longest state that is its suffix by at least
-``MIN_GAIN`` nats over its occurrences, and one more for each next token it stores.  A state's
+discounted, the discounted mass being the unknown token's.  A context of up to ``DEPTH`` tokens is a
+candidate if it is seen with one next token at least ``MIN_COUNT`` times, an absolute number.  It
+becomes a state if its next-token distribution diverges from that of its longest suffix state by at
+least ``MIN_GAIN`` nats over its occurrences, and one more for each next token it stores.  A state's
 distribution is smoothed with its suffix state's.  A token is scored by the longest suffix of what
 precedes it that is a state.
 
-All counts are over all training rows, and the floor does not rise with them, so what is gathered
-grows with the input.  Words, n-grams and states are tables.  A score is a sum over n-grams: each
-context that is a state adds its back-off, each n-gram stored at a state what it gains over that.
-So the tree is one table of n-gram keys and weights (``grown_weights``).  A copy of the most seen
-``CACHE`` weights goes to the tasks; all other n-grams of a document are looked up by a join, as are
-its words beyond the ``FREQUENT`` ones.  Marks in bit arrays of bounded size spare rows that cannot
-count; they let too many pass, never too few.
-
-``SuffixTree`` and ``grow`` build the same tree in one process, for checks on small data.
-
-Defined cases: null or empty text is its end token alone; repeated rows are counted and scored
-each; without training rows every token is unknown with probability 1; extra columns are ignored.
+All counts are over all training rows, so what is gathered grows with the input.  Words, n-grams and
+states are tables, one level of the tree after the other; an n-gram is counted only if both n-grams
+one shorter inside it reach the count, which loses none.  A score is a sum over n-grams: each context
+that is a state adds its back-off, each n-gram stored at a state what it gains over that.  So the
+tree is one table of n-gram keys and weights (``grown_weights``).  A copy of the most seen ``CACHE``
+weights goes to the tasks; all other n-grams of a document are looked up by a join, as are its words
+beyond the ``FREQUENT`` ones.  Marks in bit arrays of bounded size spare rows that cannot count; they
+let too many pass, never too few.
+
+Defined cases: null or empty text is its end token alone; repeated rows are counted and scored each;
+a row without an id hashes as the empty text; without training rows every token is unknown with
+probability 1; an empty table gives an empty result; extra columns are ignored.
 """
 
 from __future__ import annotations
@@ -37,11 +37,10 @@ from pyspark.sql import functions as F
 
 from .common import as_list, crc_mod_col, documents, map_rows, slices, stage
 
-DEPTH, MIN_GAIN, MIN_COUNT, DISCOUNT = 2, 12.0, 2, 0.5
+DEPTH, MIN_GAIN, MIN_COUNT, DISCOUNT = 3, 12.0, 4, 0.5
 FREQUENT, FLUSH, FOLDS = 250_000, 400_000, 10
 END = b"\n"
-_ID_BITS = 20
-#: Weights held in tasks, slots for them, bits of a mark array at most, rows that may be broadcast.
+#: Weights held in tasks, slots for them, bits of a mark array at most, rows of 16 bytes that may be broadcast.
 CACHE, SLOT_BITS, MARK_BITS, BROADCAST_ROWS = 2_000_000, 22, 28, 500_000
 HASHED = 1 << 62
 
@@ -105,161 +104,6 @@ def frequent_words(words: DataFrame, most: int) -> tuple[int, list[tuple[bytes,
     return least, sorted(zip(word, table.column(1).to_pylist(), strict=True), key=lambda x: (-x[1], x[0]))
 
 
-class Trail:
-    """Places of the frequent n-grams that end at each token of a sequence.
-
-    Level k holds sorted keys (place of the (k-1)-gram before, word); -1 means not frequent.
-    """
-
-    def __init__(self, n_words: int, levels: list[np.ndarray]):
-        self.n_words, self.levels = n_words, levels
-
-    def __call__(self, ids: np.ndarray) -> list[np.ndarray]:
-        out = [np.where(ids < self.n_words, ids, -1)]
-        for keys in self.levels:
-            key = self.keys(out)
-            at = np.searchsorted(keys, key)
-            at[at == len(keys)] = 0
-            out.append(np.where((key >= 0) & (keys[at] == key) if len(keys) else False, at, -1))
-        return out
-
-    @staticmethod
-    def keys(trail: list[np.ndarray]) -> np.ndarray:
-        """Keys of the next level: known n-gram before, known n-gram ending here."""
-        before = np.append(-1, trail[-1][:-1])
-        return np.where((before >= 0) & (trail[-1] >= 0), before << _ID_BITS | np.maximum(trail[0], 0), -1)
-
-
-def _ids(texts: list[bytes], get: Callable) -> tuple[list[list[bytes]], np.ndarray]:
-    """Tokens of each text and their numbers, one run, each text followed by a -1."""
-    split = [tokens(t) for t in texts]
-    flat = []
-    for ws in split:
-        flat += map(get, ws)
-        flat.append(None)
-    return split, np.array([-1 if x is None else x for x in flat], np.int64)
-
-
-def count_ngrams(docs: DataFrame, number: dict[bytes, int], n_words: int, levels: list[np.ndarray]) -> DataFrame:
-    """key, c of the n-grams one longer than the levels so far."""
-    schema = pa.schema([("key", pa.int64()), ("c", pa.int64())])
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        trail, held, size = Trail(n_words, levels), [], 0
-
-        def flush():
-            u, n = np.unique(np.concatenate(held), return_counts=True)
-            held.clear()
-            return pa.RecordBatch.from_arrays([pa.array(u), pa.array(n.astype(np.int64))], schema=schema)
-
-        for (texts,) in slices(batches):
-            # numbers in this count are of frequent words only, so rarer ones break the run
-            _, ids = _ids(texts, number.get)
-            ids[ids >= n_words] = -1
-            got = trail(np.where(ids < 0, n_words, ids))
-            key = trail.keys(got)
-            key = key[key >= 0]
-            held.append(key)
-            size += len(key)
-            if size > 4_000_000:
-                yield flush()
-                size = 0
-        if held:
-            yield flush()
-
-    return training(docs).mapInArrow(run, "key long, c long").groupBy("key").agg(F.sum("c").alias("c"))
-
-
-class SuffixTree:
-    """Root, states and their smoothed distributions, as arrays along the trail's places."""
-
-    def __init__(self, words: list[tuple[bytes, int]], total: int, kinds: int, once: int, twice: int, n_words: int):
-        self.number = {w: i for i, (w, _) in enumerate(words)}
-        self.total, self.kinds = total, kinds
-        self.discount = once / (once + 2 * twice) if once and twice else 0.5
-        self.root = np.array([self.known(c) for _, c in words], float)
-        self.unknown = math.log10(self.discount * kinds / total) if total else 0.0
-        self.n_words = n_words
-        self.counts = [np.array([c for _, c in words[:n_words]], float)]
-        self.levels: list[np.ndarray] = []
-        self.back: list[np.ndarray] = []  # of each context at a level; NaN: no state
-        self.value: list[np.ndarray] = []  # of each n-gram one longer; NaN: its context is no state
-
-    def known(self, c: int) -> float:
-        return math.log10((c - self.discount) / self.total)
-
-    def add_level(self, keys: np.ndarray, counts: np.ndarray, min_gain: float) -> None:
-        """Contexts one longer than before, from the n-grams that extend them by a token."""
-        k = len(self.levels)  # length of the contexts less one
-        order = np.argsort(keys)
-        keys, counts = keys[order], counts[order].astype(float)
-        context, word = keys >> _ID_BITS, keys & (1 << _ID_BITS) - 1
-        total = self.counts[k]
-        parent = self.suffix_value(k, context, word)  # log10 P of the word after the shorter state
-        used = np.clip(counts - DISCOUNT, 0, None) / total[context]
-        size = len(total)
-        left = 1 - np.bincount(context, used, size)
-        stored = np.bincount(context, minlength=size)
-        gain = np.bincount(context, counts * (np.log(counts / total[context]) - math.log(10) * parent), size)
-        rest = np.maximum(total - np.bincount(context, counts, size), 0)
-        other = np.maximum(1 - np.bincount(context, 10**parent, size), 1e-9)
-        with np.errstate(divide="ignore", invalid="ignore"):
-            gain += np.where(rest > 0, rest * (np.log(rest / total) - np.log(other)), 0)
-            state = (stored > 0) & (gain >= min_gain + stored) & (left > 0)
-            self.back.append(np.where(state, np.log10(left), np.nan))
-        self.value.append(np.where(state[context], np.log10(used + np.maximum(left[context], 0) * 10**parent), np.nan))
-        self.levels.append(keys)
-        self.counts.append(counts)
-
-    def suffix_value(self, k: int, context: np.ndarray, word: np.ndarray) -> np.ndarray:
-        """log10 P(word | longest state that is a proper suffix of a context at level k)."""
-        if k == 0:
-            return self.root[word]
-        spelled = self.spell(k, context)
-        ids = np.concatenate([spelled, word[:, None], np.full((len(word), 1), -1)], 1)[:, 1:].reshape(-1)
-        return self.score(ids, k).reshape(len(word), -1)[:, -2] if len(word) else np.zeros(0)
-
-    def spell(self, k: int, place: np.ndarray) -> np.ndarray:
-        """Word numbers of the n-grams at places of a level."""
-        out = []
-        while k:
-            key = self.levels[k - 1][place]
-            out.append(key & (1 << _ID_BITS) - 1)
-            place, k = key >> _ID_BITS, k - 1
-        return np.stack([place, *out[::-1]], 1)
-
-    def score(self, ids: np.ndarray, depth: int | None = None) -> np.ndarray:
-        """log10 probability of each token of a run; what the root gives to -1 is left out."""
-        depth = len(self.levels) if depth is None else depth
-        trail = Trail(self.n_words, self.levels[:depth])(np.where(ids < 0, self.n_words, ids))
-        out = np.where(ids >= 0, self.root[ids] if len(self.root) else 0.0, 0.0)
-        for k in range(depth):
-            before = np.append(-1, trail[k][:-1])
-            back = self.back[k][before] if len(self.back[k]) else np.full(len(ids), np.nan)
-            state = (before >= 0) & ~np.isnan(back)
-            out = np.where(state, out + back, out)
-            here = trail[k + 1]
-            value = self.value[k][here] if len(self.value[k]) else np.full(len(ids), np.nan)
-            out = np.where(state & (here >= 0) & ~np.isnan(value), value, out)
-        return out
-
-
-def grow(docs: DataFrame, words: DataFrame, depth: int = DEPTH, min_share: float = 0.0, min_gain: float = MIN_GAIN, most: int = FREQUENT) -> tuple[SuffixTree, int]:
-    """The tree, and the step of counts below which words are not in it; for checks on small data."""
-    total, kinds, once, twice = words.agg(F.sum("c"), F.count(F.lit(1)), F.count_if(F.col("c") == 1), F.count_if(F.col("c") == 2)).first()
-    total = total or 0
-    floor = max(MIN_COUNT, math.ceil(min_share * total))
-    least, often = frequent_words(words, most)
-    n_words = sum(c >= floor for _, c in often)
-    tree = SuffixTree(often, total, kinds, once, twice, n_words)
-    for _ in range(depth if n_words else 0):
-        counts = count_ngrams(docs, tree.number, n_words, tree.levels).where(F.col("c") >= floor).toArrow()
-        if not counts.num_rows:
-            break
-        tree.add_level(counts.column(0).to_numpy(), counts.column(1).to_numpy(), min_gain)
-    return tree, least
-
-
 class Codes(dict):
     """Numbers of words: from 1 for the frequent ones, a 62-bit hash above ``HASHED`` for others."""
 
@@ -276,53 +120,42 @@ def _codes(texts: list[bytes], codes: Codes) -> tuple[list[list[bytes]], np.ndar
     return split, np.array(flat, np.int64)
 
 
-def _turn(x: np.ndarray, k: int) -> np.ndarray:
-    x = x.view(np.uint64)
-    return (x << np.uint64(k) | x >> np.uint64(64 - k)).view(np.int64)
-
-
-def gram_key(*codes: np.ndarray) -> np.ndarray:
-    """One key for an n-gram of up to three codes; exact if all its words are frequent."""
-    out = codes[-1]
-    for k, x in enumerate(codes[-2::-1], 1):
-        out = out ^ _turn(np.ascontiguousarray(x), 21 * k)
-    return out
-
-
-def gram_key_col(*names: str):
-    out = F.col(names[-1])
-    for k, x in enumerate(names[-2::-1], 1):
-        out = out.bitwiseXOR(F.shiftleft(x, 21 * k).bitwiseOR(F.shiftrightunsigned(x, 64 - 21 * k)))
-    return out
-
-
-def mix(x: np.ndarray) -> np.ndarray:
-    """xxhash64 of longs, as Spark has it."""
+def mix(x: np.ndarray, seed: np.ndarray | int = 42) -> np.ndarray:
+    """xxhash64 of longs as Spark has it; with the hash before as seed, that of several columns."""
     p1, p2, p3, p4, p5 = (np.uint64(v) for v in (11400714785074694791, 14029467366897019727, 1609587929392839161, 9650029242287828579, 2870177450012600261))
     turn = lambda v, k: v << np.uint64(k) | v >> np.uint64(64 - k)
     with np.errstate(over="ignore"):
-        h = (np.uint64(50) + p5) ^ turn(np.ascontiguousarray(x).view(np.uint64) * p2, 31) * p1
+        h = np.asarray(seed).astype(np.uint64) + np.uint64(8) + p5
+        h = h ^ turn(np.ascontiguousarray(x).view(np.uint64) * p2, 31) * p1
         h = turn(h, 27) * p1 + p4
         h = (h ^ h >> np.uint64(33)) * p2
         h = (h ^ h >> np.uint64(29)) * p3
     return h ^ h >> np.uint64(32)
 
 
+def grams(run: np.ndarray, most: int) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+    """For each length up to ``most``: keys of the n-grams from each place, and which stay in a text."""
+    keys, inside = mix(run), run > 0
+    yield keys, inside
+    for size in range(2, most + 1):
+        keys = mix(run[size - 1 :], keys[:-1])
+        inside = inside[:-1] & (run[size - 1 :] > 0)
+        yield keys, inside
+
+
 class Marks:
-    """A bit for each key of a table, by hash: a key without its bit is not in the table."""
+    """A bit for each of a table's hashed keys: a key without its bit is not in the table."""
 
     def __init__(self, keys: DataFrame):
         bits = min(MARK_BITS, max(12, math.ceil(math.log2(16 * keys.count() + 1))))
         self.shift = np.uint64(64 - bits + 6)
-        h = keys.select(F.xxhash64(F.col("key")).alias("h"))
-        at = h.select(F.shiftrightunsigned("h", int(self.shift)).alias("at"), F.expr("shiftleft(1L, cast(h & 63 as int))").alias("bit"))
+        at = keys.select(F.shiftrightunsigned("key", int(self.shift)).alias("at"), F.expr("shiftleft(1L, cast(key & 63 as int))").alias("bit"))
         got = at.groupBy("at").agg(F.bit_or("bit").alias("bits")).toArrow()
         self.bits = np.zeros(1 << bits - 6, np.uint64)
         self.bits[got.column(0).to_numpy()] = got.column(1).to_numpy().view(np.uint64)
 
     def __call__(self, keys: np.ndarray) -> np.ndarray:
-        h = mix(keys)
-        return (self.bits[h >> self.shift] >> (h & np.uint64(63)) & np.uint64(1)).astype(bool)
+        return (self.bits[keys >> self.shift] >> (keys & np.uint64(63)) & np.uint64(1)).astype(bool)
 
 
 class Cache:
@@ -330,16 +163,16 @@ class Cache:
 
     def __init__(self, weights: DataFrame, most: int):
         step, _ = _least_step(weights, "n", most)
-        self.keys, self.weights = np.zeros(1 << SLOT_BITS, np.int64), np.zeros(1 << SLOT_BITS)
+        size = 1 << min(SLOT_BITS, max(10, math.ceil(math.log2(4 * weights.count() + 1))))
+        self.keys, self.weights = np.zeros(size, np.uint64), np.zeros(size)
         got = weights.where(_step("n") >= step).select("key", "w", "n").toArrow()
         order = np.argsort(got.column(2).to_numpy(), kind="stable")  # the most seen is written last
-        keys = got.column(0).to_numpy()[order]
+        keys = got.column(0).to_numpy()[order].view(np.uint64)
         at = self.slot(keys)
         self.keys[at], self.weights[at] = keys, got.column(1).to_numpy()[order]
 
-    @staticmethod
-    def slot(keys: np.ndarray) -> np.ndarray:
-        return mix(keys) & np.uint64((1 << SLOT_BITS) - 1)
+    def slot(self, keys: np.ndarray) -> np.ndarray:
+        return keys & np.uint64(len(self.keys) - 1)
 
     def __call__(self, keys: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         at = self.slot(keys)
@@ -350,27 +183,31 @@ def _small(df: DataFrame) -> DataFrame:
     return F.broadcast(df) if df.count() <= BROADCAST_ROWS else df
 
 
-def count_grams(docs: DataFrame, codes: Codes, size: int, passes: Callable[[np.ndarray], np.ndarray]) -> DataFrame:
-    """a, b (, c), n: n-grams of two or three codes whose parts ``passes`` lets through."""
-    names = "abc"[:size]
+def _names(size: int) -> list[str]:
+    return [f"c{k}" for k in range(size)]
+
+
+def count_grams(docs: DataFrame, codes: Codes, size: int, passes: Callable[[np.ndarray, np.ndarray], np.ndarray]) -> DataFrame:
+    """c0, c1 ..., n: n-grams whose two parts one shorter ``passes`` lets through, by run and key."""
+    names = _names(size)
     schema = pa.schema([*((x, pa.int64()) for x in names), ("n", pa.int64())])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held, rows = [], 0
 
         def flush():
-            columns = [np.concatenate(x) for x in zip(*held, strict=True)]
+            keys, *columns = [np.concatenate(x) for x in zip(*held, strict=True)]
             held.clear()
-            _, first, n = np.unique(gram_key(*columns), return_index=True, return_counts=True)
+            _, first, n = np.unique(keys, return_index=True, return_counts=True)
             return pa.RecordBatch.from_arrays([pa.array(x) for x in (*(x[first] for x in columns), n.astype(np.int64))], schema=schema)
 
         for (texts,) in slices(batches):
-            _, run_of = _codes(texts, codes)
-            good = passes(run_of)
-            good = good[:-1] & good[1:]
-            end = len(run_of) - size + 1
-            held.append([run_of[k : end + k][good] for k in range(size)])
-            rows += len(held[-1][0])
+            _, codes_of = _codes(texts, codes)
+            *_, (part, _), (keys, inside) = grams(codes_of, size)
+            good = passes(codes_of, part)
+            at = np.flatnonzero(good[:-1] & good[1:] & inside)
+            held.append([keys[at], *(codes_of[at + k] for k in range(size))])
+            rows += len(at)
             if rows > 2_000_000:
                 yield flush()
                 rows = 0
@@ -380,10 +217,10 @@ def count_grams(docs: DataFrame, codes: Codes, size: int, passes: Callable[[np.n
     return training(docs).mapInArrow(run, ", ".join(f"{x} long" for x in (*names, "n"))).groupBy(*names).agg(F.sum("n").alias("n"))
 
 
-def _states(grams: DataFrame, context: list[str], min_gain: float) -> DataFrame:
-    """context, back of those contexts that become states; grams have n, total and parent (log10)."""
+def states(level: DataFrame, context: list[str], min_gain: float) -> DataFrame:
+    """context, back of those contexts that become states; rows have n, total and parent (log10)."""
     used, tail = F.sum((F.col("n") - DISCOUNT) / F.col("total")), F.first("total") - F.sum("n")
-    sums = grams.groupBy(*context).agg(
+    sums = level.groupBy(*context).agg(
         (1 - used).alias("left"), F.count(F.lit(1)).alias("stored"), F.sum(F.col("n") * (F.log(F.col("n") / F.col("total")) - F.col("parent") * math.log(10))).alias("gain"),
         F.greatest(tail, F.lit(0)).alias("rest"), F.greatest(1 - F.sum(F.pow(F.lit(10.0), "parent")), F.lit(1e-9)).alias("other"), F.first("total").alias("total"),
     )
@@ -391,66 +228,63 @@ def _states(grams: DataFrame, context: list[str], min_gain: float) -> DataFrame:
     return sums.where((gain >= F.lit(min_gain) + F.col("stored")) & (F.col("left") > 0)).select(*context, F.log10("left").alias("back"))
 
 
-def _value():
-    return F.log10((F.col("n") - DISCOUNT) / F.col("total") + F.pow(F.lit(10.0), F.col("back") + F.col("parent")))
-
-
-def grown_weights(docs: DataFrame, words: DataFrame, codes: Codes, known: int, floor: int, total: int, discount: float, min_gain: float) -> DataFrame:
-    """key, n, w: what each n-gram adds to a score beyond the root; frequent words up to ``known`` reach the floor."""
+def grown_weights(docs: DataFrame, words: DataFrame, codes: Codes, known: int, total: int, discount: float, depth: int = DEPTH, min_gain: float = MIN_GAIN, least: int = MIN_COUNT) -> DataFrame:
+    """key, n, w: what each n-gram adds to a score beyond the root; frequent words up to ``known`` reach the count."""
 
     def coded():
         def f(columns):
-            return {"code": [codes[w] for w in columns[0]], "n": columns[1]}
+            return {"c0": [codes[w] for w in columns[0]], "n": columns[1]}
 
         return f
 
-    vocabulary = stage(map_rows(words.where(F.col("c") >= floor).select("word", "c"), coded, "code long, n long"), "codes")
-    rare = Marks(vocabulary.where(F.col("code") >= HASHED).select(F.col("code").alias("key")))
-
-    def word_passes(x):
-        return ((x > 0) & (x <= known)) | ((x >= HASHED) & rare(x))
-
-    pairs = stage(count_grams(docs, codes, 2, word_passes).where(F.col("n") >= floor), "pairs")
-    both = Marks(pairs.select(gram_key_col("a", "b").alias("key")))
-
-    def pair_passes(x):
-        return (x[:-1] > 0) & (x[1:] > 0) & both(gram_key(x[:-1], x[1:]))
-
-    triples = stage(count_grams(docs, codes, 3, pair_passes).where(F.col("n") >= floor), "triples")
-    of = _small(vocabulary)
-    parent = F.log10((F.col("n") - F.lit(discount)) / F.lit(float(max(total, 1))))
-    one = pairs.join(of.select(F.col("code").alias("a"), F.col("n").alias("total")), "a").join(of.select(F.col("code").alias("b"), parent.alias("parent")), "b")
-    one = stage(one, "pairs-of-words")
-    single = stage(_states(one, ["a"], min_gain), "states-1")
-    low = one.join(_small(single), "a", "left").select("a", "b", "n", "parent", "back", F.coalesce(_value(), "parent").alias("p"))
-    low = stage(low, "pairs-scored")
-    two = triples.join(low.select("a", "b", F.col("n").alias("total")), ["a", "b"]).join(low.select(F.col("a").alias("b"), F.col("b").alias("c"), F.col("p").alias("parent")), ["b", "c"])
-    two = stage(two, "triples-of-pairs")
-    double = stage(_states(two, ["a", "b"], min_gain), "states-2")
-    of_words = single.join(of.select(F.col("code").alias("a"), "n"), "a").select(F.col("a").alias("key"), "n", F.col("back").alias("w"))
-    gains = F.coalesce(F.col("p") - F.col("parent") - F.col("back"), F.lit(0.0))
-    of_pairs = low.join(double.withColumnRenamed("back", "back2"), ["a", "b"], "left").select(gram_key_col("a", "b").alias("key"), "n", (gains + F.coalesce("back2", F.lit(0.0))).alias("w")).where("w <> 0")
-    of_triples = two.join(double, ["a", "b"]).select(gram_key_col("a", "b", "c").alias("key"), "n", (_value() - F.col("parent") - F.col("back")).alias("w"))
-    return stage(of_words.unionByName(of_pairs).unionByName(of_triples), "weights")
-
-
-def score_documents(docs: DataFrame, min_share: float = 0.0, min_gain: float = MIN_GAIN, most: int = FREQUENT, cache: int = CACHE) -> DataFrame:
-    """doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score for each row.
-
-    ``min_share`` raises the floor of counts to a share of all tokens, for small made-up texts.
-    """
+    vocabulary = stage(map_rows(words.where(F.col("c") >= least).select("word", "c"), coded, "c0 long, n long"), "codes")
+    rare = Marks(vocabulary.where(F.col("c0") >= HASHED).select(F.xxhash64("c0").alias("key")))
+
+    def passes(codes_of, part):
+        return ((codes_of > 0) & (codes_of <= known)) | ((codes_of >= HASHED) & rare(part))
+
+    below = vocabulary.withColumn("p", F.log10((F.col("n") - F.lit(discount)) / F.lit(float(max(total, 1)))))
+    out = None
+    for size in range(2, depth + 2):
+        names = _names(size)
+        context, suffix = names[:-1], names[1:]
+        counted = stage(count_grams(docs, codes, size, passes).where(F.col("n") >= least), f"grams{size}")
+        if counted.isEmpty():
+            break
+        small = _small(below) if size == 2 else below
+        up = small.select(*[F.col(a).alias(b) for a, b in zip(context, suffix, strict=True)], F.col("p").alias("parent"))
+        level = counted.join(up, suffix).join(small.select(*context, F.col("n").alias("total")), context)
+        level = stage(level.select(*names, "n", "total", "parent"), f"level{size}")
+        kept = stage(states(level, context, min_gain), f"states{size - 1}")
+        value = F.log10((F.col("n") - DISCOUNT) / F.col("total") + F.pow(F.lit(10.0), F.col("back") + F.col("parent")))
+        marked = level.join(_small(kept), context, "left")
+        below = stage(marked.select(*names, "n", "parent", "back", F.coalesce(value, "parent").alias("p")), f"scored{size}")
+        gains = below.where("back is not null").select(F.xxhash64(*names).alias("key"), "n", (F.col("p") - F.col("parent") - F.col("back")).alias("w"))
+        backs = kept.join(below.groupBy(*context).agg(F.sum("n").alias("n")), context).select(F.xxhash64(*context).alias("key"), "n", F.col("back").alias("w"))
+        both = gains.unionByName(backs)
+        out = both if out is None else out.unionByName(both)
+        if size <= depth:
+            both_parts = Marks(below.select(F.xxhash64(*names).alias("key")))
+            passes = lambda _, part, marks=both_parts: marks(part)
+    if out is None:
+        return docs.sparkSession.createDataFrame([], "key long, n long, w double")
+    return stage(out.groupBy("key").agg(F.max("n").alias("n"), F.sum("w").alias("w")), "weights")
+
+
+def score_documents(docs: DataFrame, depth: int = DEPTH, min_gain: float = MIN_GAIN, least_count: int = MIN_COUNT, most: int = FREQUENT, cache: int = CACHE) -> DataFrame:
+    """doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score for each row."""
     words = stage(count_words(docs), "words")
     n, v, once, twice = words.agg(F.sum("c"), F.count(F.lit(1)), F.count_if(F.col("c") == 1), F.count_if(F.col("c") == 2)).first()
-    n, floor = n or 0, max(MIN_COUNT, math.ceil(min_share * (n or 0)))
+    n = n or 0
     least, often = frequent_words(words, most)
-    tree = SuffixTree(often, n, v, once, twice, 0)  # the root alone
+    discount = once / (once + 2 * twice) if once and twice else DISCOUNT
+    unknown = math.log10(discount * v / n) if n else 0.0
     codes = Codes((w, i) for i, (w, _) in enumerate(often, 1))
-    weights = grown_weights(docs, words, codes, sum(c >= floor for _, c in often), floor, n, tree.discount, min_gain)
+    weights = grown_weights(docs, words, codes, sum(c >= least_count for _, c in often), n, discount, depth, min_gain, least_count)
     held, marks = Cache(weights, cache), Marks(weights.select("key"))
     norm = math.log10(n + 0.1 * (v + 1))
-    root = tree.root
-    count = 10**root * n + tree.discount if n else root
-    base = np.log10(np.round(count) + 0.1) - norm
+    count = np.array([c for _, c in often], float)
+    root, base = np.log10((count - discount) / max(n, 1)), np.log10(count + 0.1) - norm
 
     def each():
         def f(columns):
@@ -458,16 +292,13 @@ def score_documents(docs: DataFrame, min_share: float = 0.0, min_gain: float = M
             split, run = _codes(columns[1], codes)
             own_of = np.repeat(np.arange(len(split)), [len(ws) + 1 for ws in split])
             more, keys, owners = np.zeros(len(split)), [], []
-            for size in (1, 2, 3):
-                parts = [run[k : len(run) - size + 1 + k] for k in range(size)]
-                key, owner = gram_key(*parts), own_of[: len(parts[0])]
-                inside = np.all([x > 0 for x in parts], 0)
-                key, owner = key[inside], owner[inside]
-                passed = marks(key)
-                key, owner = key[passed], owner[passed]
+            for key, inside in grams(run, depth + 1):
+                at = np.flatnonzero(inside)
+                at = at[marks(key[at])]
+                key, owner = key[at], own_of[at]
                 hit, w = held(key)
                 more += np.bincount(owner[hit], w[hit], len(split))
-                keys.append(key[~hit])
+                keys.append(key[~hit].view(np.int64))
                 owners.append(owner[~hit])
             keys, owners = np.concatenate(keys), np.concatenate(owners)
             order = np.argsort(owners, kind="stable")
@@ -488,15 +319,15 @@ def score_documents(docs: DataFrame, min_share: float = 0.0, min_gain: float = M
     part = map_rows(documents(docs), each, "doc_id long, n_tokens long, known long, base double, score double, rare array<string>, times array<int>, keys array<long>")
     part = stage(part.withColumn("row", F.monotonically_increasing_id()), "scored")
     looked = part.where(F.size("keys") > 0).select("row", F.explode("keys").alias("key")).join(weights.select("key", "w"), "key")
-    grams = looked.groupBy("row").agg(F.sum("w").alias("more_grams"))
+    found_grams = looked.groupBy("row").agg(F.sum("w").alias("more_grams"))
     asked = part.where(F.size("rare") > 0).select("row", F.explode(F.arrays_zip("rare", "times")).alias("r")).select("row", F.col("r.rare").alias("word"), F.col("r.times").alias("times"))
     found = asked.join(words.where(_step("c") < least), "word", "left")
     new = F.col("c").isNull()
     worth = F.log10(F.coalesce("c", F.lit(0)) + 0.1) - F.lit(norm)
-    tree_worth = F.when(new, F.lit(tree.unknown)).otherwise(F.log10((F.col("c") - F.lit(tree.discount)) / F.lit(float(max(n, 1)))))
+    tree_worth = F.when(new, F.lit(unknown)).otherwise(F.log10((F.col("c") - F.lit(discount)) / F.lit(float(max(n, 1)))))
     times = F.col("times")
     sums = found.groupBy("row").agg(F.sum(times * worth).alias("more"), F.sum(times * tree_worth).alias("more_score"), F.sum(F.when(~new, times).otherwise(0)).alias("more_known"))
-    return part.drop("rare", "times", "keys").join(sums, "row", "left").join(grams, "row", "left").select(
+    return part.drop("rare", "times", "keys").join(sums, "row", "left").join(found_grams, "row", "left").select(
         "doc_id",
         (crc_mod_col("doc_id", FOLDS) == 0).alias("held_out"),
         "n_tokens",

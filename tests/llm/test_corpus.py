@@ -81,8 +81,47 @@ def test_directory_splits():
     assert len(rows) == 64 and max(Counter(b for _, b, _ in rows).values()) == 4
 
 
+def brute_tree(texts, depth, least, min_gain):
+    """log10 P of a token after others, by a suffix tree grown with dictionaries."""
+    runs = [suffix_tree.tokens(t.encode()) for t in texts]
+    count = Counter(tuple(r[k : k + size]) for r in runs for size in range(1, depth + 2) for k in range(len(r) - size + 1))
+    n = sum(c for g, c in count.items() if len(g) == 1)
+    ones = [c for g, c in count.items() if len(g) == 1]
+    once, twice = ones.count(1), ones.count(2)
+    d = once / (once + 2 * twice) if once and twice else suffix_tree.DISCOUNT
+    states = {}
+
+    def prob(context, w):
+        """The state's own value where stored, else its back-off times the suffix state's."""
+        while context and context not in states:
+            context = context[1:]
+        if not context:
+            return (count[w,] - d) / n if (w,) in count else d * len(ones) / n
+        stored, left = states[context]
+        return stored.get(w, 0.0) + left * prob(context[1:], w)
+
+    for size in range(2, depth + 2):
+        by = defaultdict(dict)
+        for g, c in count.items():
+            if len(g) == size and c >= least:
+                by[g[:-1]][g[-1]] = c
+        found = {}
+        for context, nexts in by.items():
+            total = count[context]
+            used = {w: (c - suffix_tree.DISCOUNT) / total for w, c in nexts.items()}
+            parent = {w: prob(context[1:], w) for w in nexts}
+            gain = sum(c * math.log(c / total / parent[w]) for w, c in nexts.items())
+            rest = total - sum(nexts.values())
+            if rest:
+                gain += rest * math.log(rest / total / max(1 - sum(parent.values()), 1e-9))
+            if gain >= min_gain + len(nexts) and sum(used.values()) < 1:
+                found[context] = used, 1 - sum(used.values())
+        states.update(found)
+    return lambda ts: sum(math.log10(prob(tuple(ts[max(0, k - depth) : k]), w)) for k, w in enumerate(ts)), prob, states, count
+
+
 def test_suffix_tree(docs, empty):
-    got = suffix_tree.score_documents(docs, min_share=0.001).collect()
+    got = suffix_tree.score_documents(docs).collect()
     train = Counter()
     for i, t in TEXT.items():
         if zlib.crc32(str(i).encode()) % 10:
@@ -94,30 +133,26 @@ def test_suffix_tree(docs, empty):
         assert math.isclose(r["base_score"], sum(math.log10((train[t] + 0.1) / (n + 0.1 * (v + 1))) for t in ts), rel_tol=1e-9)
     assert sum(r["score"] for r in got) > sum(r["base_score"] for r in got)
     assert suffix_tree.score_documents(empty).count() == 0
-    rare = suffix_tree.score_documents(docs, min_share=0.001, most=3).collect()  # other words by the join
+    rare = suffix_tree.score_documents(docs, most=3).collect()  # other words by the join
     assert {r["doc_id"]: round(r["base_score"], 6) for r in rare} == {r["doc_id"]: round(r["base_score"], 6) for r in got}
 
 
-def test_suffix_tree_floor_does_not_rise_with_the_corpus(spark):
+def test_suffix_tree_against_brute_force(spark):
     rng = np.random.default_rng(1)
-    rows = [(i, " ".join(rng.choice(["red", "green", "blue", "cyan", "grey"], 30)) + f" pair{i // 10} of{i // 10} words{i // 10} " * 3) for i in range(400)] + [(1001, "z " * 600_000)]
-    df = spark.createDataFrame(rows, "doc_id long, text string").repartition(4)
-    words = suffix_tree.count_words(df)
-    tree, _ = suffix_tree.grow(df, words, min_share=0.0)  # the same tree in one process, n-grams seen twice or more
-    want = {i: tree.score(suffix_tree._ids([t.encode()], tree.number.get)[1])[:-1].sum() for i, t in rows if i < 1001}
-    for how in ({}, {"cache": 40}, {"cache": 0, "most": 60}):
-        got = {r["doc_id"]: r["score"] for r in suffix_tree.score_documents(df, **how).collect()}
-        assert all(math.isclose(got[i], want[i], rel_tol=1e-9) for i in want), how
-
-
-def test_suffix_tree_distribution_sums_to_one():
-    words = [(b"a", 60), (b"b", 40), (b"c", 20)]
-    tree = suffix_tree.SuffixTree(words, 120, 3, 0, 0, 3)
-    keys = np.array([0 << 20 | 1, 1 << 20 | 0, 2 << 20 | 2])
-    tree.add_level(keys, np.array([39, 30, 18]), 0.0)
-    for context in range(3):
-        total = sum(10 ** tree.score(np.array([context, w, -1]))[1] for w in range(3)) + 10 ** (tree.unknown + tree.back[0][context])
-        assert math.isclose(total, 1, rel_tol=1e-9)
+    # a large text of one word must not raise the floor for the others
+    rows = [(i, " ".join(rng.choice(["red", "green", "blue", "cyan", "grey"], 30)) + f" pair{i // 10} of{i // 10} words{i // 10} end " * 3 + ("if so then go" if i % 2 else "as so then stop")) for i in range(300)]
+    df = spark.createDataFrame([*rows, (1001, "z " * 60_000), (None, "no id")], "doc_id long, text string").repartition(4)
+    train = [t for i, t in [*rows, (1001, "z " * 60_000), ("", "no id")] if zlib.crc32(str(i).encode()) % 10]
+    for depth in (1, 3):
+        score, prob, states, count = brute_tree(train, depth, 4, 12.0)
+        assert any(len(s) == depth for s in states) and ((b"so", b"then") in states) == (depth > 1)
+        want = {i: score(suffix_tree.tokens(t.encode())) for i, t in rows}
+        for how in ({}, {"cache": 0, "most": 60}) if depth > 1 else ({"cache": 40},):
+            got = {r["doc_id"]: r["score"] for r in suffix_tree.score_documents(df, depth=depth, **how).collect()}
+            assert all(math.isclose(got[i], want[i], rel_tol=1e-9) for i in want), (depth, how)
+        words = [g[0] for g in count if len(g) == 1]
+        for context in [(), (b"so",), (b"if", b"so", b"then"), (b"pair3", b"of3"), (b"never",)]:
+            assert math.isclose(sum(prob(context, w) for w in [*words, b"no such word"]), 1, rel_tol=1e-9)
 
 
 def test_quality_rules(docs, empty):
