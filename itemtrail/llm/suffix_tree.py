@@ -32,16 +32,18 @@ from collections.abc import Callable, Iterator
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from .common import as_list, crc_mod_col, documents, map_rows, slices, stage
 
 DEPTH, MIN_GAIN, MIN_COUNT, DISCOUNT = 3, 12.0, 4, 0.5
 FREQUENT, FLUSH, FOLDS = 250_000, 400_000, 10
+#: n-grams a task counts at once, and tokens for each bucket of n-grams.
+FLUSH_GRAMS, BUCKET = 2_000_000, 1_000_000
 END = b"\n"
 #: Weights held in tasks, slots for them, bits of a mark array at most, rows of 16 bytes that may be broadcast.
-CACHE, SLOT_BITS, MARK_BITS, BROADCAST_ROWS = 2_000_000, 22, 28, 500_000
+CACHE, SLOT_BITS, MARK_BITS, BROADCAST_ROWS = 1_500_000, 22, 28, 500_000
 HASHED = 1 << 62
 
 
@@ -166,10 +168,12 @@ class Cache:
         size = 1 << min(SLOT_BITS, max(10, math.ceil(math.log2(4 * weights.count() + 1))))
         self.keys, self.weights = np.zeros(size, np.uint64), np.zeros(size)
         got = weights.where(_step("n") >= step).select("key", "w", "n").toArrow()
-        order = np.argsort(got.column(2).to_numpy(), kind="stable")  # the most seen is written last
-        keys = got.column(0).to_numpy()[order].view(np.uint64)
+        keys, first, at = np.unique(got.column(0).to_numpy(), return_index=True, return_inverse=True)
+        sums, seen = np.bincount(at, got.column(1).to_numpy(), len(keys)), got.column(2).to_numpy()[first]
+        order = np.argsort(seen, kind="stable")  # the most seen is written last
+        keys = keys[order].view(np.uint64)
         at = self.slot(keys)
-        self.keys[at], self.weights[at] = keys, got.column(1).to_numpy()[order]
+        self.keys[at], self.weights[at] = keys, sums[order]
 
     def slot(self, keys: np.ndarray) -> np.ndarray:
         return keys & np.uint64(len(self.keys) - 1)
@@ -187,10 +191,28 @@ def _names(size: int) -> list[str]:
     return [f"c{k}" for k in range(size)]
 
 
-def count_grams(docs: DataFrame, codes: Codes, size: int, passes: Callable[[np.ndarray, np.ndarray], np.ndarray]) -> DataFrame:
-    """c0, c1 ..., n: n-grams whose two parts one shorter ``passes`` lets through, by run and key."""
-    names = _names(size)
-    schema = pa.schema([*((x, pa.int64()) for x in names), ("n", pa.int64())])
+def _packed(columns: list[np.ndarray]) -> bytes:
+    """Columns sorted by the first: its steps, then the others, by byte of each number, compressed."""
+    first = np.diff(columns[0], prepend=0)
+    planes = [np.ascontiguousarray(x, np.int64).view(np.uint8).reshape(-1, 8).T for x in (first, *columns[1:])]
+    return pa.compress(np.concatenate(planes).tobytes(), codec="zstd", asbytes=True)
+
+
+def _unpacked(blob: bytes, rows: int, width: int) -> list[np.ndarray]:
+    raw = np.frombuffer(pa.decompress(blob, rows * width * 8, codec="zstd", asbytes=True), np.uint8).reshape(width, 8, rows)
+    first, *rest = (np.ascontiguousarray(x.T).view(np.int64).reshape(-1) for x in raw)
+    return [np.cumsum(first), *rest]
+
+
+def count_grams(docs: DataFrame, codes: Codes, size: int, passes: Callable[[np.ndarray, np.ndarray], np.ndarray], least: int, buckets: int) -> DataFrame:
+    """c0, c1 ..., n: n-grams whose two parts one shorter ``passes`` lets through, seen ``least`` times.
+
+    A task counts its own n-grams and sends them as one packed block a bucket of keys, so a frequent
+    n-gram is sent once a block and a bucket, of about ``BUCKET`` n-grams, fits a task at any size.
+    """
+    names, width = _names(size), size + 1
+    blocks = pa.schema([("bucket", pa.int64()), ("rows", pa.int32()), ("block", pa.binary())])
+    counted = pa.schema([*((x, pa.int64()) for x in names), ("n", pa.int64())])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held, rows = [], 0
@@ -198,8 +220,15 @@ def count_grams(docs: DataFrame, codes: Codes, size: int, passes: Callable[[np.n
         def flush():
             keys, *columns = [np.concatenate(x) for x in zip(*held, strict=True)]
             held.clear()
-            _, first, n = np.unique(keys, return_index=True, return_counts=True)
-            return pa.RecordBatch.from_arrays([pa.array(x) for x in (*(x[first] for x in columns), n.astype(np.int64))], schema=schema)
+            keys, first, n = np.unique(keys, return_index=True, return_counts=True)
+            columns = [x[first] for x in columns] + [n]
+            bucket = (keys % np.uint64(buckets)).astype(np.int64)
+            order = np.lexsort((columns[1], columns[0], bucket))
+            bucket, columns = bucket[order], [x[order] for x in columns]
+            ends = np.append(np.flatnonzero(np.diff(bucket)) + 1, len(bucket))
+            cuts = list(zip(np.append(0, ends[:-1]).tolist(), ends.tolist(), strict=True)) if len(bucket) else []
+            made = [bucket[[a for a, _ in cuts]], np.array([b - a for a, b in cuts], np.int32), [_packed([x[a:b] for x in columns]) for a, b in cuts]]
+            return pa.RecordBatch.from_arrays([pa.array(x, t.type) for x, t in zip(made, blocks, strict=True)], schema=blocks)
 
         for (texts,) in slices(batches):
             _, codes_of = _codes(texts, codes)
@@ -208,28 +237,45 @@ def count_grams(docs: DataFrame, codes: Codes, size: int, passes: Callable[[np.n
             at = np.flatnonzero(good[:-1] & good[1:] & inside)
             held.append([keys[at], *(codes_of[at + k] for k in range(size))])
             rows += len(at)
-            if rows > 2_000_000:
+            if rows > FLUSH_GRAMS:
                 yield flush()
                 rows = 0
         if held:
             yield flush()
 
-    return training(docs).mapInArrow(run, ", ".join(f"{x} long" for x in (*names, "n"))).groupBy(*names).agg(F.sum("n").alias("n"))
-
-
-def states(level: DataFrame, context: list[str], min_gain: float) -> DataFrame:
-    """context, back of those contexts that become states; rows have n, total and parent (log10)."""
-    used, tail = F.sum((F.col("n") - DISCOUNT) / F.col("total")), F.first("total") - F.sum("n")
-    sums = level.groupBy(*context).agg(
-        (1 - used).alias("left"), F.count(F.lit(1)).alias("stored"), F.sum(F.col("n") * (F.log(F.col("n") / F.col("total")) - F.col("parent") * math.log(10))).alias("gain"),
-        F.greatest(tail, F.lit(0)).alias("rest"), F.greatest(1 - F.sum(F.pow(F.lit(10.0), "parent")), F.lit(1e-9)).alias("other"), F.first("total").alias("total"),
-    )
-    gain = F.col("gain") + F.when(F.col("rest") > 0, F.col("rest") * (F.log(F.col("rest") / F.col("total")) - F.log("other"))).otherwise(0.0)
-    return sums.where((gain >= F.lit(min_gain) + F.col("stored")) & (F.col("left") > 0)).select(*context, F.log10("left").alias("back"))
+    def merge(table: pa.Table) -> pa.Table:
+        parts = [_unpacked(b, r, width) for b, r in zip(table["block"].to_pylist(), table["rows"].to_pylist(), strict=True)]
+        *columns, n = [np.concatenate(x) for x in zip(*parts, strict=True)]
+        keys = mix(columns[0])
+        for x in columns[1:]:
+            keys = mix(x, keys)
+        _, first, at = np.unique(keys, return_index=True, return_inverse=True)
+        n = np.bincount(at, n).astype(np.int64)
+        kept = n >= least
+        return pa.Table.from_arrays([pa.array(x[first[kept]]) for x in columns] + [pa.array(n[kept])], schema=counted)
+
+    sent = training(docs).mapInArrow(run, "bucket long, rows int, block binary")
+    return sent.groupBy("bucket").applyInArrow(merge, ", ".join(f"{x} long" for x in (*names, "n")))
+
+
+def with_states(level: DataFrame, context: list[str], min_gain: float) -> DataFrame:
+    """level (n, total, parent as log10) with ``back``, null if the context is no state, and one row a state marked ``lead``."""
+    own = Window.partitionBy(*context)
+    rest = F.greatest(F.col("total") - F.sum("n").over(own), F.lit(0))
+    other = F.greatest(1 - F.sum(F.pow(F.lit(10.0), "parent")).over(own), F.lit(1e-9))
+    gain = F.sum(F.col("n") * (F.log(F.col("n") / F.col("total")) - F.col("parent") * math.log(10))).over(own)
+    gain = gain + F.when(rest > 0, rest * (F.log(rest / F.col("total")) - F.log(other))).otherwise(0.0)
+    stored = F.count(F.lit(1)).over(own)
+    found = level.select("*", (1 - F.sum((F.col("n") - DISCOUNT) / F.col("total")).over(own)).alias("left"), (gain - stored).alias("worth"), F.min(level.columns[len(context)]).over(own).alias("least_next"))
+    state = (F.col("worth") >= min_gain) & (F.col("left") > 0)
+    out = found.withColumn("back", F.when(state, F.log10(F.when(state, F.col("left")))))
+    return out.withColumn("lead", F.col("back").isNotNull() & (F.col(level.columns[len(context)]) == F.col("least_next"))).drop("left", "worth", "least_next")
 
 
 def grown_weights(docs: DataFrame, words: DataFrame, codes: Codes, known: int, total: int, discount: float, depth: int = DEPTH, min_gain: float = MIN_GAIN, least: int = MIN_COUNT) -> DataFrame:
-    """key, n, w: what each n-gram adds to a score beyond the root; frequent words up to ``known`` reach the count."""
+    """key, n, w: what each n-gram adds to a score beyond the root, in one row or two of the same n.
+
+    Frequent words up to ``known`` reach the count."""
 
     def coded():
         def f(columns):
@@ -248,27 +294,24 @@ def grown_weights(docs: DataFrame, words: DataFrame, codes: Codes, known: int, t
     for size in range(2, depth + 2):
         names = _names(size)
         context, suffix = names[:-1], names[1:]
-        counted = stage(count_grams(docs, codes, size, passes).where(F.col("n") >= least), f"grams{size}")
+        counted = stage(count_grams(docs, codes, size, passes, least, max(1, total // BUCKET)), f"grams{size}")
         if counted.isEmpty():
             break
         small = _small(below) if size == 2 else below
         up = small.select(*[F.col(a).alias(b) for a, b in zip(context, suffix, strict=True)], F.col("p").alias("parent"))
-        level = counted.join(up, suffix).join(small.select(*context, F.col("n").alias("total")), context)
-        level = stage(level.select(*names, "n", "total", "parent"), f"level{size}")
-        kept = stage(states(level, context, min_gain), f"states{size - 1}")
+        level = counted.join(up, suffix).join(small.select(*context, F.col("n").alias("total")), context).select(*names, "n", "total", "parent")
         value = F.log10((F.col("n") - DISCOUNT) / F.col("total") + F.pow(F.lit(10.0), F.col("back") + F.col("parent")))
-        marked = level.join(_small(kept), context, "left")
-        below = stage(marked.select(*names, "n", "parent", "back", F.coalesce(value, "parent").alias("p")), f"scored{size}")
-        gains = below.where("back is not null").select(F.xxhash64(*names).alias("key"), "n", (F.col("p") - F.col("parent") - F.col("back")).alias("w"))
-        backs = kept.join(below.groupBy(*context).agg(F.sum("n").alias("n")), context).select(F.xxhash64(*context).alias("key"), "n", F.col("back").alias("w"))
-        both = gains.unionByName(backs)
+        below = stage(with_states(level, context, min_gain).withColumn("p", F.coalesce(value, "parent")), f"scored{size}")
+        # a context and the n-gram it is have the same count, so a copy of weights holds both rows of a key or none
+        both = below.where("back is not null").select(F.xxhash64(*names).alias("key"), "n", (F.col("p") - F.col("parent") - F.col("back")).alias("w"))
+        both = both.unionByName(below.where("lead").select(F.xxhash64(*context).alias("key"), F.col("total").alias("n"), F.col("back").alias("w")))
         out = both if out is None else out.unionByName(both)
         if size <= depth:
             both_parts = Marks(below.select(F.xxhash64(*names).alias("key")))
             passes = lambda _, part, marks=both_parts: marks(part)
     if out is None:
         return docs.sparkSession.createDataFrame([], "key long, n long, w double")
-    return stage(out.groupBy("key").agg(F.max("n").alias("n"), F.sum("w").alias("w")), "weights")
+    return stage(out, "weights")
 
 
 def score_documents(docs: DataFrame, depth: int = DEPTH, min_gain: float = MIN_GAIN, least_count: int = MIN_COUNT, most: int = FREQUENT, cache: int = CACHE) -> DataFrame:

@@ -145,7 +145,7 @@ def test_suffix_tree_against_brute_force(spark):
     train = [t for i, t in [*rows, (1001, "z " * 60_000), ("", "no id")] if zlib.crc32(str(i).encode()) % 10]
     for depth in (1, 3):
         score, prob, states, count = brute_tree(train, depth, 4, 12.0)
-        assert any(len(s) == depth for s in states) and ((b"so", b"then") in states) == (depth > 1)
+        assert any(len(s) == depth for s in states) and ((b"if", b"so", b"then") in states) == (depth > 1)
         want = {i: score(suffix_tree.tokens(t.encode())) for i, t in rows}
         for how in ({}, {"cache": 0, "most": 60}) if depth > 1 else ({"cache": 40},):
             got = {r["doc_id"]: r["score"] for r in suffix_tree.score_documents(df, depth=depth, **how).collect()}
