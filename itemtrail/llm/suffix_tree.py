@@ -26,6 +26,7 @@ probability 1; an empty table gives an empty result; extra columns are ignored.
 from __future__ import annotations
 
 import math
+import zlib
 from collections import Counter
 from collections.abc import Callable, Iterator
 
@@ -37,10 +38,10 @@ from pyspark.sql import functions as F
 
 from .common import as_list, crc_mod_col, documents, map_rows, slices, stage
 
-DEPTH, MIN_GAIN, MIN_COUNT, DISCOUNT = 3, 12.0, 4, 0.5
+DEPTH, MIN_GAIN, MIN_COUNT, DISCOUNT = 3, 12.0, 6, 0.5
 FREQUENT, FLUSH, FOLDS = 250_000, 400_000, 10
-#: n-grams a task counts at once, and tokens for each bucket of n-grams.
-FLUSH_GRAMS, BUCKET = 2_000_000, 1_000_000
+#: n-grams a task counts at once, tokens for each bucket of n-grams, buckets of words.
+FLUSH_GRAMS, BUCKET, WORD_BUCKETS = 2_000_000, 1_000_000, 2048
 END = b"\n"
 #: Weights held in tasks, slots for them, bits of a mark array at most, rows of 16 bytes that may be broadcast.
 CACHE, SLOT_BITS, MARK_BITS, BROADCAST_ROWS = 1_500_000, 22, 28, 500_000
@@ -58,17 +59,29 @@ def training(docs: DataFrame) -> DataFrame:
 
 
 def count_words(docs: DataFrame) -> DataFrame:
-    """word, c over training documents; the end token is the word line feed."""
-    schema = pa.schema([("word", pa.string()), ("c", pa.int64())])
+    """word, c over training documents; the end token is the word line feed.
+
+    A task sends its counts as one packed block a bucket of words.
+    """
+    blocks = pa.schema([("bucket", pa.int32()), ("size", pa.int64()), ("words", pa.binary()), ("counts", pa.binary())])
+    counted = pa.schema([("word", pa.string()), ("c", pa.int64())])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held: Counter = Counter()
 
         def flush():
-            words = pa.array(list(held), pa.binary()).cast(pa.string())
-            out = pa.RecordBatch.from_arrays([words, pa.array(list(held.values()), pa.int64())], schema=schema)
+            dealt: dict[int, list[bytes]] = {}
+            for w in held:
+                dealt.setdefault(zlib.crc32(w) % WORD_BUCKETS, []).append(w)
+            made: list[list] = [list(dealt), [], [], []]
+            for own in dealt.values():
+                own.sort()
+                text = b" ".join(own)
+                made[1].append(len(text))
+                made[2].append(pa.compress(text, codec="zstd", asbytes=True))
+                made[3].append(_packed([np.array([held[w] for w in own], np.int64)]))
             held.clear()
-            return out
+            return pa.RecordBatch.from_arrays([pa.array(x, t.type) for x, t in zip(made, blocks, strict=True)], schema=blocks)
 
         for (texts,) in slices(batches):
             for raw in texts:
@@ -78,7 +91,16 @@ def count_words(docs: DataFrame) -> DataFrame:
         if held:
             yield flush()
 
-    return training(docs).mapInArrow(run, "word string, c long").groupBy("word").agg(F.sum("c").alias("c"))
+    def merge(table: pa.Table) -> pa.Table:
+        all_of: Counter = Counter()
+        for size, words, counts in zip(*(table[k].to_pylist() for k in ("size", "words", "counts")), strict=True):
+            own = pa.decompress(words, size, codec="zstd", asbytes=True).split(b" ")
+            for w, c in zip(own, _unpacked(counts, len(own), 1)[0].tolist(), strict=True):
+                all_of[w] += c
+        return pa.Table.from_arrays([pa.array(list(all_of), pa.binary()).cast(pa.string()), pa.array(list(all_of.values()), pa.int64())], schema=counted)
+
+    sent = training(docs).mapInArrow(run, "bucket int, size long, words binary, counts binary")
+    return sent.groupBy("bucket").applyInArrow(merge, "word string, c long")
 
 
 def _step(c):
@@ -146,19 +168,26 @@ def grams(run: np.ndarray, most: int) -> Iterator[tuple[np.ndarray, np.ndarray]]
 
 
 class Marks:
-    """A bit for each of a table's hashed keys: a key without its bit is not in the table."""
+    """Two bits for each of a table's hashed keys: a key without its bits is not in the table."""
 
     def __init__(self, keys: DataFrame):
         bits = min(MARK_BITS, max(12, math.ceil(math.log2(16 * keys.count() + 1))))
         self.shift = np.uint64(64 - bits + 6)
-        at = keys.select(F.shiftrightunsigned("key", int(self.shift)).alias("at"), F.expr("shiftleft(1L, cast(key & 63 as int))").alias("bit"))
+        turned = F.shiftleft("key", 32).bitwiseOR(F.shiftrightunsigned("key", 32))
+        at = keys.select(F.explode(F.array(F.col("key"), turned)).alias("k")).select(F.shiftrightunsigned("k", int(self.shift)).alias("at"), F.expr("shiftleft(1L, cast(k & 63 as int))").alias("bit"))
         got = at.groupBy("at").agg(F.bit_or("bit").alias("bits")).toArrow()
         self.bits = np.zeros(1 << bits - 6, np.uint64)
         self.bits[got.column(0).to_numpy()] = got.column(1).to_numpy().view(np.uint64)
 
-    def __call__(self, keys: np.ndarray) -> np.ndarray:
+    def _has(self, keys: np.ndarray) -> np.ndarray:
         return (self.bits[keys >> self.shift] >> (keys & np.uint64(63)) & np.uint64(1)).astype(bool)
 
+    def __call__(self, keys: np.ndarray) -> np.ndarray:
+        out = self._has(keys)
+        at = np.flatnonzero(out)
+        out[at] = self._has(keys[at] << np.uint64(32) | keys[at] >> np.uint64(32))
+        return out
+
 
 class Cache:
     """Weights of the most seen n-grams, one a slot; what finds its slot taken is not held."""

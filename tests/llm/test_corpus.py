@@ -121,7 +121,7 @@ def brute_tree(texts, depth, least, min_gain):
 
 
 def test_suffix_tree(docs, empty):
-    got = suffix_tree.score_documents(docs).collect()
+    got = suffix_tree.score_documents(docs, least_count=2).collect()
     train = Counter()
     for i, t in TEXT.items():
         if zlib.crc32(str(i).encode()) % 10:
@@ -148,7 +148,7 @@ def test_suffix_tree_against_brute_force(spark):
         assert any(len(s) == depth for s in states) and ((b"if", b"so", b"then") in states) == (depth > 1)
         want = {i: score(suffix_tree.tokens(t.encode())) for i, t in rows}
         for how in ({}, {"cache": 0, "most": 60}) if depth > 1 else ({"cache": 40},):
-            got = {r["doc_id"]: r["score"] for r in suffix_tree.score_documents(df, depth=depth, **how).collect()}
+            got = {r["doc_id"]: r["score"] for r in suffix_tree.score_documents(df, depth=depth, least_count=4, **how).collect()}
             assert all(math.isclose(got[i], want[i], rel_tol=1e-9) for i in want), (depth, how)
         words = [g[0] for g in count if len(g) == 1]
         for context in [(), (b"so",), (b"if", b"so", b"then"), (b"pair3", b"of3"), (b"never",)]:
