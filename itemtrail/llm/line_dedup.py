@@ -6,70 +6,53 @@ added or left out, once up to 19 words of the longer line and once more for each
 there.  Case and spacing are ignored.
 
 1. Each line is reduced to a 128-bit digest; equal digests are aggregated to their first place.
-2. Two lines one edit apart share their first or their last half of words, so distinct lines also
-   give four half keys; only lines that share a half key, in roles that can pair, go on.  This
-   loses no pair.
-3. Those lines emit every variant with one word left out as a hashed key: with its place, where two
-   lines that differ in that word meet, and without, where a line meets one that has a word more.
-   For each key only the earliest line is kept, so no group is ever expanded into pairs.
-4. The earliest partner of each line is verified by edit distance on the words themselves.
-
-5. Where more than one edit is allowed, the longer line of a pair is cut into one segment more than
-   its edits, so the other has one of them unchanged, moved by no more than the edits.  Lines look
-   up all their runs of words as long as segments; pairs that meet are verified on their words.
+2. A line is the bag of its neighbouring word pairs.  An edit touches at most two of a bag's pairs, so
+   two lines within e edits keep a variant in common when up to 2e pairs are left out of each.  Each
+   variant is keyed by the hash of its rarest pair; over all variants of a bag these are just its
+   2e + 1 rarest pairs, so the whole neighbourhood costs that many keys.  Rarity is the words' counts in
+   all documents, in hashed cells: any order would do, this one keeps common phrases from being keys.
+3. Only keys that different lines share go on.  Within a key, a line's earliest partner is sought whose
+   length and word-class histogram do not rule out so few edits.
+4. Partners are verified by edit distance on the words; a line whose partner fails looks on after it,
+   round by round, until it has one or none is left.  So no pair is lost, and no group of lines is ever
+   expanded into its pairs.
 
 Defined cases: lines without words always stay; a null text stays null; ties cannot occur,
 as a place is unique; repeated rows of an id count as one document; a row without an id is passed
-unchanged; an empty table gives an empty result; extra columns are ignored (``dedup_lines`` keeps
-them).
+unchanged; an empty table gives an empty result; extra columns of any name are ignored
+(``dedup_lines`` keeps them).
 """
 
 from __future__ import annotations
 
 import hashlib
 import struct
+import uuid
+from collections.abc import Iterator
+from functools import lru_cache
 
 import numpy as np
+import pyarrow as pa
 import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import AgedMemo, map_rows, stage
-from .suffix_tree import Marks, mix
+from .common import AgedMemo, map_rows, slices, stage
+from .suffix_tree import mix
 
 MIN_WORDS = 5
-#: Rows of (id, line) of candidate lines that may be broadcast to the scan; beyond, a shuffle.
-BROADCAST_ROWS = 500_000
-#: What a candidate line can be: one of equal length, the longer, or the shorter of a pair.
-SAME, LONGER, WHOLE = 1, 2, 4
+#: Keys of eight bytes that may be broadcast; beyond, the join is a shuffle.
+BROADCAST_KEYS = 1_000_000
+#: Cells of word counts, and of a line's histogram of word classes.
+CELLS, CLASSES = 1 << 16, 32
 
 
 def line_words(line: bytes) -> list[bytes]:
     return line.lower().split()
 
 
-def digest(words: list[bytes], place: bytes = b"") -> tuple[int, int]:
-    return struct.unpack("<qq", xxhash.xxh3_128_digest(place + b" ".join(words)))
-
-
-def half_keys(words: list[bytes]) -> list[int]:
-    """Keys of the first and last half, for a partner as long or longer, and for a shorter one."""
-    out, n = [], len(words)
-    for m in (n, n - 1):
-        p = m // 2
-        for side, part in ((b"<", words[:p]), (b">", words[n - (m - p) :])):
-            h = xxhash.xxh3_64_intdigest(b"%d%b" % (m, side) + b" ".join(part))
-            out.append(h - (1 << 64) if h >> 63 else h)
-    return out
-
-
-def within_one_edit(a: list, b: list) -> bool:
-    if len(a) > len(b):
-        a, b = b, a
-    if len(b) - len(a) > 1:
-        return False
-    i = next((k for k, (x, y) in enumerate(zip(a, b, strict=False)) if x != y), len(a))
-    return a[i + 1 :] == b[i + 1 :] if len(a) == len(b) else a[i:] == b[i + 1 :]
+def digest(words: list[bytes]) -> tuple[int, int]:
+    return struct.unpack("<qq", xxhash.xxh3_128_digest(b" ".join(words)))
 
 
 def edits(n: int) -> int:
@@ -77,8 +60,13 @@ def edits(n: int) -> int:
     return max(1, n // 10)
 
 
-#: From so many words a line may have more than one edit, and its segments are that long.
-LONG, SEGMENTS = 20, range(6, 11)
+@lru_cache(None)
+def most_edits(n: int) -> int:
+    """Edits allowed to a line of n words and any partner, also a longer one."""
+    longer = n
+    while longer + 1 - n <= edits(longer + 1):
+        longer += 1
+    return edits(longer)
 
 
 def within_edits(a: list, b: list, most: int) -> bool:
@@ -103,271 +91,256 @@ def within_edits(a: list, b: list, most: int) -> bool:
     return False
 
 
-def cut(n: int) -> list[tuple[int, int]]:
-    """Start and length of the segments of a line of n words."""
-    m = edits(n) + 1
-    at = [k * n // m for k in range(m + 1)]
-    return [(x, y - x) for x, y in zip(at, at[1:], strict=False)]
-
-
-def _run_keys(hashes: np.ndarray) -> dict[int, np.ndarray]:
-    """Keys of the runs of words from each place on, by length; runs that leave the array are left out."""
-    out, acc = {}, np.zeros(len(hashes), np.uint64)
-    for k in range(min(SEGMENTS[-1], len(hashes))):
-        part = hashes[k:]
-        turn = part << np.uint64(6 * k + 1) | part >> np.uint64(63 - 6 * k)
-        acc = acc[: len(part)] ^ turn
-        if k + 1 in SEGMENTS:
-            out[k + 1] = mix((acc ^ np.uint64(k + 1)).view(np.int64)).view(np.int64)
-    return out
-
-
-def _hashed(lines: list[list[bytes]], memo: AgedMemo) -> np.ndarray:
-    return np.array([memo[w] for ws in lines for w in ws], np.uint64)
+def near(a: list, b: list) -> bool:
+    return within_edits(a, b, edits(max(len(a), len(b))))
 
 
 def _memo() -> AgedMemo:
     return AgedMemo(lambda w: xxhash.xxh64_intdigest(w, 7), 200_000)
 
 
-def _lines(docs: DataFrame, min_words: int) -> DataFrame:
-    """doc_id, line, hi, lo, first (of its digest in the document), half keys (null if short), n (words), segments (keys, null if short)."""
+def _texts(docs: DataFrame) -> DataFrame:
+    return docs.where(F.col("doc_id").isNotNull() & F.col("text").isNotNull()).select(F.col("doc_id").cast("long").alias("doc_id"), "text")
 
-    def each():
-        memo = _memo()
 
-        def f(columns):
-            out = {k: [] for k in ("doc_id", "line", "hi", "lo", "first", "halves", "n", "segments")}
-            long, rows = [], []
+def _lines(docs: DataFrame) -> DataFrame:
+    """doc_id, line, hi, lo, first (of its digest in the document), n (words); and cell, c: words of a task by hash cell."""
+    schema = pa.schema([("doc_id", pa.int64()), ("line", pa.int32()), ("hi", pa.int64()), ("lo", pa.int64()), ("first", pa.bool_()), ("n", pa.int32()), ("cell", pa.int32()), ("c", pa.int64())])
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        memo, cells = _memo(), np.zeros(CELLS, np.int64)
+        for columns in slices(batches):
+            out, flat = [], []
             for doc_id, text in zip(*columns, strict=True):
                 seen = set()
                 for k, line in enumerate(text.split(b"\n")):
                     words = line_words(line)
                     if not words:
                         continue
-                    hi, lo = digest(words)
-                    first = (hi, lo) not in seen
-                    seen.add((hi, lo))
-                    for name, x in zip(out, (doc_id, k, hi, lo, first, half_keys(words) if first and len(words) >= min_words else None, len(words), None), strict=True):
-                        out[name].append(x)
-                    if first and len(words) >= max(LONG, min_words):
-                        long.append(words)
-                        rows.append(len(out["n"]) - 1)
-            keys, at = _run_keys(_hashed(long, memo)), 0
-            for words, row in zip(long, rows, strict=True):
-                out["segments"][row] = [keys[size][at + x] for x, size in cut(len(words))]
-                at += len(words)
-            return out
-
-        return f
-
-    some = docs.where(F.col("doc_id").isNotNull() & F.col("text").isNotNull()).select(F.col("doc_id").cast("long").alias("doc_id"), "text")
-    return map_rows(some, each, "doc_id long, line int, hi long, lo long, first boolean, halves array<long>, n int, segments array<long>")
-
-
-def _small(df: DataFrame, what: str, most: int) -> DataFrame:
-    """df staged, marked for broadcast only if it has at most ``most`` rows."""
-    df = stage(df, what)
-    return F.broadcast(df) if df.count() <= most else df
-
-
-def _variants(texts: DataFrame) -> DataFrame:
-    """Hashed keys of candidate lines: kind 0 with the place left out, 1 a variant, 2 the line."""
+                    d = digest(words)
+                    out.append((doc_id, k, *d, d not in seen, len(words), None, None))
+                    seen.add(d)
+                    flat += map(memo.__getitem__, words)
+            np.add.at(cells, (np.array(flat, np.uint64) % np.uint64(CELLS)).astype(np.int64), 1)
+            if out:
+                yield pa.RecordBatch.from_arrays([pa.array(x, t.type) for x, t in zip(zip(*out, strict=True), schema, strict=True)], schema=schema)
+        at = np.flatnonzero(cells)
+        none = [None] * len(at)
+        yield pa.RecordBatch.from_arrays([*(pa.array(none, t.type) for t in list(schema)[:6]), pa.array(at, pa.int32()), pa.array(cells[at])], schema=schema)
+
+    return _texts(docs).mapInArrow(run, "doc_id long, line int, hi long, lo long, first boolean, n int, cell int, c long")
+
+
+def variant_keys(hashes: np.ndarray, sizes: np.ndarray, rarity: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Keys of the deletion neighbourhoods of lines, given the hashes of all their words: line, key."""
+    cell = rarity[(hashes % np.uint64(CELLS)).astype(np.int64)]
+    of = np.repeat(np.arange(len(sizes)), sizes)
+    pair = np.flatnonzero(of[1:] == of[:-1])
+    key = mix(hashes[pair + 1].view(np.int64), hashes[pair])
+    rank = (cell[pair] + cell[pair + 1]) << np.uint64(52) | key >> np.uint64(12)
+    owner = of[pair]
+    order = np.lexsort((rank, owner))
+    owner, key = owner[order], key[order]
+    starts = np.searchsorted(owner, np.arange(len(sizes)))
+    place = np.arange(len(owner)) - starts[owner]
+    most = np.array([2 * most_edits(int(n)) + 1 for n in sizes], np.int64)
+    keep = place < most[owner]
+    return owner[keep], key[keep].view(np.int64)
+
+
+def histograms(hashes: np.ndarray, sizes: np.ndarray) -> np.ndarray:
+    """For each line how many of its words fall in each class, at most 255."""
+    of = np.repeat(np.arange(len(sizes)), sizes)
+    at = of * CLASSES + (hashes >> np.uint64(59)).astype(np.int64)
+    return np.minimum(np.bincount(at, minlength=len(sizes) * CLASSES), 255).astype(np.uint8).reshape(-1, CLASSES)
+
+
+def _keyed(docs: DataFrame, rarity: np.ndarray, min_words: int) -> DataFrame:
+    """doc_id, line, hi, lo, n, shape (histogram), keys of the lines that are first of their digest in a document."""
 
     def each():
-        def f(columns):
-            out = {k: [] for k in ("doc_id", "line", "kind", "v1", "v2")}
-            for doc_id, line, text, roles in zip(*columns, strict=True):
-                words = line_words(text)
-                keys = {(2, digest(words))} if roles & WHOLE else set()
-                for k in range(len(words) if roles & (SAME | LONGER) else 0):
-                    rest = words[:k] + words[k + 1 :]
-                    if roles & LONGER:
-                        keys.add((1, digest(rest)))
-                    if roles & SAME:
-                        keys.add((0, digest(rest, b"%d " % k)))
-                for kind, (v1, v2) in keys:
-                    for name, x in zip(out, (doc_id, line, kind, v1, v2), strict=True):
-                        out[name].append(x)
-            return out
-
-        return f
-
-    return map_rows(texts, each, "doc_id long, line int, kind int, v1 long, v2 long")
-
-
-def _candidate_texts(docs: DataFrame, wanted: DataFrame, min_words: int) -> DataFrame:
-    """doc_id, line, text, roles of the wanted (doc_id, hi) lines."""
+        memo = _memo()
 
-    def each():
         def f(columns):
-            out = {"doc_id": [], "line": [], "text": [], "roles": []}
-            for doc_id, text, his in zip(*columns, strict=True):
-                left = {x["hi"]: x["roles"] for x in his}
+            out = {k: [] for k in ("doc_id", "line", "hi", "lo", "n")}
+            flat = []
+            for doc_id, text in zip(*columns, strict=True):
+                seen = set()
                 for k, line in enumerate(text.split(b"\n")):
                     words = line_words(line)
-                    if len(words) >= min_words and (roles := left.pop(digest(words)[0], 0)):  # only its first place
-                        for name, x in zip(out, (doc_id, k, b" ".join(words), roles), strict=True):
-                            out[name].append(x)
+                    if len(words) < min_words or (d := digest(words)) in seen:
+                        continue
+                    seen.add(d)
+                    flat += map(memo.__getitem__, words)
+                    for name, x in zip(out, (doc_id, k, *d, len(words)), strict=True):
+                        out[name].append(x)
+            sizes, hashes = np.array(out["n"], np.int64), np.array(flat, np.uint64)
+            owner, key = variant_keys(hashes, sizes, rarity)
+            out["shape"] = [x.tobytes() for x in histograms(hashes, sizes)]
+            out["keys"] = np.split(key, np.cumsum(np.bincount(owner, minlength=len(sizes)))[:-1]) if len(sizes) else []
             return out
 
         return f
 
-    per_doc = stage(wanted.groupBy("doc_id").agg(F.collect_list(F.struct("hi", "roles")).alias("his"), F.count(F.lit(1)).alias("n")), "wanted")
-    small = (per_doc.agg(F.sum("n")).first()[0] or 0) <= BROADCAST_ROWS
-    side = per_doc.select("doc_id", "his")
-    some = docs.where(F.col("text").isNotNull()).select(F.col("doc_id").cast("long").alias("doc_id"), "text")
-    joined = some.join(F.broadcast(side) if small else side, "doc_id").select("doc_id", "text", "his")
-    return map_rows(joined, each, "doc_id long, line int, text string, roles int")
-
-
-def near_lines(docs: DataFrame, firsts: DataFrame, min_words: int = MIN_WORDS) -> DataFrame:
-    """hi, lo of first lines with an earlier line within one edit, and that line's place."""
-    keyed = firsts.select("hi", "lo", "doc_id", F.posexplode("halves").alias("at", "half")).withColumn("long", F.col("at") >= 2)
-    # a half key joins lines of its length, and lines of its length with lines one word longer
-    counts = keyed.groupBy("half").agg(F.count_if(~F.col("long")).alias("n"), F.count_if("long").alias("n_long")).where("n > 1 or (n > 0 and n_long > 0)")
-    met = keyed.join(_small(counts, "half-keys", BROADCAST_ROWS), "half")
-    role = F.when(F.col("long"), F.when(F.col("n") > 0, LONGER).otherwise(0)).otherwise(F.when(F.col("n") > 1, SAME).otherwise(0) + F.when(F.col("n_long") > 0, WHOLE).otherwise(0))
-    wanted = met.withColumn("roles", role).groupBy("doc_id", "hi", "lo").agg(F.bit_or("roles").alias("roles")).where("roles > 0")
-    texts = stage(_candidate_texts(docs, wanted, min_words).dropDuplicates(["doc_id", "line"]), "candidates")
-    variants = stage(_variants(texts), "variants")
-    at = F.struct("doc_id", "line")
-    groups = (
-        variants.withColumn("sub", F.col("kind") == 0).groupBy("sub", "v1", "v2")
-        .agg(F.count(F.lit(1)).alias("n"), F.min(at).alias("any"), F.min(F.when(F.col("kind") == 1, at)).alias("longer"), F.min(F.when(F.col("kind") == 2, at)).alias("whole"))
-        .where("n > 1").drop("n")
-    )
-    met = variants.withColumn("sub", F.col("kind") == 0).join(_small(groups, "variant-groups", BROADCAST_ROWS // 2), ["sub", "v1", "v2"])
-    partner = F.when(F.col("kind") == 0, F.col("any")).when(F.col("kind") == 1, F.col("whole")).otherwise(F.col("longer"))
-    earlier = met.select("doc_id", "line", partner.alias("p")).where(F.col("p") < at)
-    first = earlier.groupBy("doc_id", "line").agg(F.min("p").alias("p")).select("doc_id", "line", F.col("p.doc_id").alias("p_doc"), F.col("p.line").alias("p_line"))
-    texts = texts.drop("roles")
-    own = texts.withColumnRenamed("text", "own")
-    other = texts.select(F.col("doc_id").alias("p_doc"), F.col("line").alias("p_line"), F.col("text").alias("other"))
-    pairs = first.join(own, ["doc_id", "line"]).join(other, ["p_doc", "p_line"]).select("doc_id", "line", "p_doc", "p_line", "own", "other")
-
-    def each():
-        def f(columns):
-            rows = [r[:4] + (*digest(r[4].split(b" ")),) for r in zip(*columns, strict=True) if within_one_edit(r[4].split(b" "), r[5].split(b" "))]
-            return {k: [r[i] for r in rows] for i, k in enumerate(("doc_id", "line", "p_doc", "p_line", "hi", "lo"))}
-
-        return f
-
-    return map_rows(pairs, each, "doc_id long, line int, p_doc long, p_line int, hi long, lo long").select("hi", "lo", "p_doc", "p_line")
-
-
-def _probes(docs: DataFrame, marks: Marks) -> DataFrame:
-    """hi, lo, n, at, key of the runs of long lines that may be a segment."""
-
-    def each():
-        memo = _memo()
-
-        def f(columns):
-            lines, ids = [], []
-            for (text,) in zip(*columns, strict=True):
-                seen = set()
-                for line in text.split(b"\n"):
-                    words = line_words(line)
-                    if len(words) >= LONG - edits(LONG) and (d := digest(words)) not in seen:
-                        seen.add(d)
-                        lines.append(words)
-                        ids.append(d)
-            sizes = np.array([len(ws) for ws in lines], np.int64)
-            ids, starts = np.array(ids, np.int64).reshape(-1, 2), np.cumsum(sizes) - sizes
-            of, found = np.repeat(np.arange(len(lines)), sizes), []
-            for size, keys in _run_keys(_hashed(lines, memo)).items():
-                at = np.flatnonzero(marks(keys))
-                at = at[of[at] == of[at + size - 1]]
-                found.append((of[at], at, keys[at]))
-            line, at, key = (np.concatenate(x) for x in zip(*found, strict=True)) if found else (np.zeros(0, np.int64),) * 3
-            return {"hi": ids[line, 0], "lo": ids[line, 1], "n": sizes[line].astype(np.int32), "at": (at - starts[line]).astype(np.int32), "key": key}
-
-        return f
+    return map_rows(_texts(docs), each, "doc_id long, line int, hi long, lo long, n int, shape binary, keys array<long>")
 
-    return map_rows(docs.where(F.col("doc_id").isNotNull() & F.col("text").isNotNull()).select("text"), each, "hi long, lo long, n int, at int, key long")
 
+def _partners(members: DataFrame) -> DataFrame:
+    """line of a key's group -> its earliest partner after ``after`` that the shapes do not rule out.
 
-def _first_texts(docs: DataFrame, wanted: DataFrame) -> DataFrame:
-    """hi, lo, text of the wanted (hi, lo, doc_id) lines."""
-    per_doc = wanted.groupBy("doc_id").agg(F.collect_set("hi").alias("his"))
-    some = docs.where(F.col("text").isNotNull()).select(F.col("doc_id").cast("long").alias("doc_id"), "text")
+    members: key, rank place columns doc_id, line, hi, n, shape, open, after_doc, after_line.  Groups come sorted by
+    place; of a group only places, lengths and shapes are held.
+    """
+    found = pa.schema([("doc_id", pa.int64()), ("line", pa.int32()), ("p_doc", pa.int64()), ("p_line", pa.int32())])
+
+    def group(doc, line, hi, n, shape, open_, after_doc, after_line) -> tuple[np.ndarray, np.ndarray]:
+        size = len(n)
+        bound = np.maximum(1, np.maximum.outer(n, n) // 10) if size <= 64 else None
+        got = np.full(size, -1)
+        todo = np.flatnonzero(open_)
+        for j in range(size - 1):
+            todo = todo[(todo > j) & (got[todo] < 0)]
+            if not len(todo):
+                break
+            may = bound[j, todo] if bound is not None else np.maximum(1, np.maximum(n[j], n[todo]) // 10)
+            ok = (np.abs(n[todo] - n[j]) <= may) & (hi[todo] != hi[j])
+            ok &= (after_doc[todo] < doc[j]) | ((after_doc[todo] == doc[j]) & (after_line[todo] < line[j]))
+            at = todo[ok]
+            if len(at):
+                apart = np.abs(shape[at].astype(np.int16) - shape[j].astype(np.int16)).sum(1)
+                got[at[apart <= 2 * may[ok]]] = j
+        at = np.flatnonzero(got >= 0)
+        return at, got[at]
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held: list[pa.RecordBatch] = []
+
+        def solve(table: pa.Table) -> Iterator[pa.RecordBatch]:
+            key, doc, line, hi, n, open_, after_doc, after_line = (table.column(c).to_numpy() for c in ("key", "doc_id", "line", "hi", "n", "open", "after_doc", "after_line"))
+            shape = np.frombuffer(b"".join(table.column("shape").to_pylist()), np.uint8).reshape(-1, CLASSES)
+            ends = np.append(np.flatnonzero(key[1:] != key[:-1]) + 1, len(key))
+            rows = []
+            for a, b in zip(np.append(0, ends[:-1]).tolist(), ends.tolist(), strict=True):
+                at, to = group(*(x[a:b] for x in (doc, line, hi, n, shape, open_, after_doc, after_line)))
+                if len(at):
+                    rows.append(np.stack([doc[a + at], line[a + at], doc[a + to], line[a + to]]))
+            if rows:
+                yield pa.RecordBatch.from_arrays([pa.array(x, t.type) for x, t in zip(np.concatenate(rows, 1), found, strict=True)], schema=found)
+
+        for batch in batches:
+            if held and batch.num_rows and batch.column(0)[batch.num_rows - 1] != held[-1].column(0)[held[-1].num_rows - 1]:
+                key = batch.column(0).to_numpy()
+                cut = int(np.searchsorted(key != held[-1].column(0)[-1].as_py(), True)) if key[0] == held[-1].column(0)[-1].as_py() else 0
+                yield from solve(pa.Table.from_batches([*held, batch.slice(0, cut)]).combine_chunks())
+                held = [batch.slice(cut)]
+            elif batch.num_rows:
+                held.append(batch)
+        if held:
+            yield from solve(pa.Table.from_batches(held).combine_chunks())
+
+    dealt = members.repartition("key").sortWithinPartitions("key", "doc_id", "line")
+    return dealt.mapInArrow(run, "doc_id long, line int, p_doc long, p_line int")
+
+
+def _wanted_texts(docs: DataFrame, wanted: DataFrame) -> DataFrame:
+    """doc_id, line, words (text) of the wanted (doc_id, line) lines."""
+    per_doc = wanted.groupBy("doc_id").agg(F.collect_set("line").alias("lines"))
 
     def each():
         def f(columns):
-            out = {"hi": [], "lo": [], "text": []}
-            for text, his in zip(*columns, strict=True):
-                left = set(his)
-                for line in text.split(b"\n"):
-                    words = line_words(line)
-                    hi, lo = digest(words)
-                    if hi in left:
-                        left.discard(hi)
-                        for name, x in zip(out, (hi, lo, b" ".join(words)), strict=True):
+            out = {"doc_id": [], "line": [], "text": []}
+            for doc_id, text, wanted_lines in zip(*columns, strict=True):
+                lines = text.split(b"\n")
+                for k in wanted_lines:
+                    if k < len(lines):
+                        for name, x in zip(out, (doc_id, k, b" ".join(line_words(lines[k]))), strict=True):
                             out[name].append(x)
             return out
 
         return f
 
-    return map_rows(some.join(per_doc, "doc_id").select("text", "his"), each, "hi long, lo long, text string").dropDuplicates(["hi", "lo"])
-
-
-def near_long_lines(docs: DataFrame, firsts: DataFrame) -> DataFrame:
-    """hi, lo of first lines with an earlier line within the edits of the longer, where these are more than one, and that line's place."""
-    long = firsts.where(F.col("segments").isNotNull()).select("hi", "lo", "n", F.posexplode("segments").alias("k", "key"))
-    may = F.floor(F.col("i.n") / 10)
-    index = long.select("hi", "lo", "n", F.floor(F.col("k") * F.col("n") / (F.floor(F.col("n") / 10) + 1)).cast("int").alias("at"), "key")
-    probes = _probes(docs, Marks(long.select("key"))).distinct()
-    other = (F.col("i.hi") != F.col("p.hi")) | (F.col("i.lo") != F.col("p.lo"))
-    near = (F.col("i.n") >= F.col("p.n")) & (F.col("i.n") - F.col("p.n") <= may) & (F.abs(F.col("i.at") - F.col("p.at")) <= may)
-    met = index.alias("i").join(probes.alias("p"), (F.col("i.key") == F.col("p.key")) & other & near)
-    met = met.select(F.col("i.hi").alias("a_hi"), F.col("i.lo").alias("a_lo"), F.col("p.hi").alias("b_hi"), F.col("p.lo").alias("b_lo")).distinct()
-    met = stage(met, "long-pairs")
-    ends = met.select(F.col("a_hi").alias("hi"), F.col("a_lo").alias("lo")).unionByName(met.select(F.col("b_hi").alias("hi"), F.col("b_lo").alias("lo"))).distinct()
-    wanted = firsts.join(ends, ["hi", "lo"]).select("hi", "lo", "doc_id", "line")
-    texts = stage(_first_texts(docs, wanted).join(wanted, ["hi", "lo"]), "long-texts")
-    side = lambda s: texts.select(*[F.col(c).alias(f"{s}_{c}") for c in ("hi", "lo", "doc_id", "line", "text")])
-    pairs = met.join(side("a"), ["a_hi", "a_lo"]).join(side("b"), ["b_hi", "b_lo"]).select(*[f"{s}_{c}" for s in "ab" for c in ("hi", "lo", "doc_id", "line", "text")])
-
-    def each():
-        def f(columns):
-            out = {k: [] for k in ("hi", "lo", "p_doc", "p_line")}
-            for *a, own, b_hi, b_lo, b_doc, b_line, text in zip(*columns, strict=True):
-                x, y = own.split(b" "), text.split(b" ")
-                if within_edits(x, y, edits(len(x))):
-                    late, early = sorted((tuple(a), (b_hi, b_lo, b_doc, b_line)), key=lambda r: r[2:], reverse=True)
-                    for name, v in zip(out, late[:2] + early[2:], strict=True):
-                        out[name].append(v)
-            return out
-
-        return f
-
-    return map_rows(pairs, each, "hi long, lo long, p_doc long, p_line int")
+    joined = _texts(docs).join(per_doc, "doc_id").select("doc_id", "text", "lines")
+    return map_rows(joined, each, "doc_id long, line int, text string").dropDuplicates(["doc_id", "line"])
+
+
+def near_lines(docs: DataFrame, firsts: DataFrame, rarity: np.ndarray, min_words: int = MIN_WORDS) -> DataFrame:
+    """hi, lo of first lines with an earlier line within their edits, and that line's place."""
+    keyed = stage(_keyed(docs, rarity, min_words), "keyed-lines")
+    shared = keyed.select("hi", F.explode("keys").alias("key")).groupBy("key").agg(F.min("hi").alias("a"), F.max("hi").alias("b")).where("a <> b").select("key")
+    shared = stage(shared, "shared-keys")
+    keys = F.broadcast(shared) if shared.count() <= BROADCAST_KEYS else shared
+    members = keyed.select("doc_id", "line", "hi", "lo", "n", "shape", F.explode("keys").alias("key")).join(keys, "key")
+    # of equal lines the first stands for all
+    members = stage(members.join(firsts.select("doc_id", "line"), ["doc_id", "line"], "left_semi").dropDuplicates(["key", "doc_id", "line"]), "members")
+    texts, done, tried = None, None, None
+    while True:
+        rows = members.select("key", "doc_id", "line", "hi", "n", "shape")
+        if tried is None:
+            rows = rows.withColumns({"open": F.lit(True), "after_doc": F.lit(-(1 << 63)).cast("long"), "after_line": F.lit(-1)})
+        else:
+            rows = rows.join(tried.select("doc_id", "line", F.col("p_doc").alias("after_doc"), F.col("p_line").alias("after_line")), ["doc_id", "line"], "left")
+            rows = rows.select("key", "doc_id", "line", "hi", "n", "shape", F.col("after_doc").isNotNull().alias("open"), F.coalesce("after_doc", F.lit(0)).alias("after_doc"), F.coalesce("after_line", F.lit(0)).alias("after_line"))
+            # only keys of lines still open
+            rows = rows.join(members.join(tried.select("doc_id", "line"), ["doc_id", "line"], "left_semi").select("key").distinct(), "key", "left_semi").select(*rows.columns)
+        first = _partners(rows).groupBy("doc_id", "line").agg(F.min(F.struct("p_doc", "p_line")).alias("p")).select("doc_id", "line", "p.p_doc", "p.p_line")
+        first = stage(first, "partners")
+        if first.isEmpty():
+            break
+        ends = first.select("doc_id", "line").unionByName(first.select(F.col("p_doc").alias("doc_id"), F.col("p_line").alias("line"))).distinct()
+        if texts is not None:
+            ends = ends.join(texts, ["doc_id", "line"], "left_anti")
+        more = stage(_wanted_texts(docs, ends), "line-texts")
+        texts = more if texts is None else texts.unionByName(more)
+        own, other = texts.select("doc_id", "line", F.col("text").alias("own")), texts.select(F.col("doc_id").alias("p_doc"), F.col("line").alias("p_line"), F.col("text").alias("other"))
+        pairs = first.join(own, ["doc_id", "line"]).join(other, ["p_doc", "p_line"]).select("doc_id", "line", "p_doc", "p_line", "own", "other")
+
+        def each():
+            def f(columns):
+                names = ("doc_id", "line", "p_doc", "p_line")
+                out = dict(zip(names, columns, strict=False))
+                return out | {"good": [near(a.split(b" "), b.split(b" ")) for a, b in zip(*columns[4:], strict=True)]}
+
+            return f
+
+        judged = stage(map_rows(pairs, each, "doc_id long, line int, p_doc long, p_line int, good boolean"), "judged")
+        good = judged.where("good").select("doc_id", "line", "p_doc", "p_line")
+        done = good if done is None else done.unionByName(good)
+        tried = judged.where("not good")
+        if tried.isEmpty():
+            break
+    if done is None:
+        return firsts.where("false").select("hi", "lo", F.col("doc_id").alias("p_doc"), F.col("line").alias("p_line"))
+    return done.join(firsts, ["doc_id", "line"]).select("hi", "lo", "p_doc", "p_line")
 
 
 def dropped_lines(docs: DataFrame, min_words: int = MIN_WORDS) -> DataFrame:
     """doc_id, line, keep_doc, keep_line, near for each line that goes."""
-    lines = stage(_lines(docs, min_words), "lines")
-    distinct = lines.where("first").groupBy("hi", "lo").agg(F.min(F.struct("doc_id", "line")).alias("at"), F.first("halves").alias("halves"), F.first("n").alias("n"), F.first("segments").alias("segments"), F.count(F.lit(1)).alias("copies"))
-    distinct = distinct.select("hi", "lo", "at.doc_id", "at.line", "halves", "n", "segments", "copies")
-    firsts = stage(distinct, "first-lines")
-    near = near_lines(docs, firsts, min_words).unionByName(near_long_lines(docs, firsts))
-    near = near.groupBy("hi", "lo").agg(F.min(F.struct("p_doc", "p_line")).alias("p")).select("hi", "lo", "p.p_doc", "p.p_line")
+    staged = stage(_lines(docs), "lines")
+    lines = staged.where("cell is null")
+    rarity = np.zeros(CELLS, np.uint64)
+    for r in staged.where("cell is not null").groupBy("cell").agg(F.sum("c").alias("c")).collect():  # at most CELLS rows
+        rarity[r["cell"]] = r["c"].bit_length() * 16 + (r["c"] << 4 >> r["c"].bit_length())
+    # columns of fixed width, so that the counts stay in hash tables
+    copies = lines.where("first").groupBy("hi", "lo").agg(F.min("doc_id").alias("doc_id"), F.min_by("line", "doc_id").alias("line"), F.min_by("n", "doc_id").alias("n"), F.count(F.lit(1)).alias("copies"))
+    firsts = stage(copies, "first-lines")
+    found = stage(near_lines(docs, firsts, rarity, min_words), "near-lines")
     again = firsts.where("copies > 1").select("hi", "lo", F.col("doc_id").alias("first_doc"))
-    inside = lines.where("not first").select("hi", "lo", "doc_id").distinct()
+    inside = lines.where("not first").select("hi", "lo").distinct()
     # a line is looked at only if its digest has copies elsewhere, copies inside, or a near partner
-    marks = again.unionByName(inside.join(firsts.select("hi", "lo", F.col("doc_id").alias("first_doc")), ["hi", "lo"]).select("hi", "lo", "first_doc")).distinct()
-    known = marks.join(near, ["hi", "lo"], "full")
+    marks = again.unionByName(inside.join(firsts.select("hi", "lo", F.col("doc_id").alias("first_doc")), ["hi", "lo"])).distinct()
+    known = marks.join(found, ["hi", "lo"], "full")
     met = lines.select("doc_id", "line", "hi", "lo", "first").join(known, ["hi", "lo"])
     gone = F.col("p_doc").isNotNull() | (F.col("doc_id") != F.col("first_doc")) | ~F.col("first")
     return met.where(gone).select("doc_id", "line", F.coalesce("p_doc", "first_doc").alias("keep_doc"), "p_line", F.col("p_doc").isNotNull().alias("near"))
 
 
-def _marked(docs: DataFrame, min_words: int) -> DataFrame:
-    """The documents with arrays of the places that go and of the documents that keep them."""
-    gone = dropped_lines(docs, min_words).groupBy(F.col("doc_id").alias("_of")).agg(
-        F.collect_set("line").alias("_gone"), F.collect_set("keep_doc").alias("_keep"), F.count_if("near").alias("_near")
+def _marked(docs: DataFrame, min_words: int) -> tuple[DataFrame, list[str]]:
+    """The documents and, under names that no column has, the places that go, who keeps them, how many are near."""
+    of, *names = (f"{x}_{uuid.uuid4().hex}" for x in ("of", "gone", "keep", "near"))
+    gone = dropped_lines(docs, min_words).groupBy(F.col("doc_id").alias(of)).agg(
+        F.collect_set("line").alias(names[0]), F.collect_set("keep_doc").alias(names[1]), F.count_if("near").alias(names[2])
     )
-    return docs.join(gone, docs["doc_id"] == gone["_of"], "left").drop("_of")
+    return docs.join(gone, F.col("doc_id").cast("long") == F.col(of), "left").drop(of), names
 
 
 def without(text: bytes | None, gone) -> bytes | None:
@@ -379,44 +352,40 @@ def without(text: bytes | None, gone) -> bytes | None:
 
 def report(docs: DataFrame, min_words: int = MIN_WORDS) -> DataFrame:
     """One row a document: n_lines, n_dropped, n_near, keep_ids, text_sha256 of what is left."""
-    own = _marked(docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text"), min_words).select("doc_id", "text", "_gone", "_keep", "_near")
+    marked, names = _marked(docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text"), min_words)
 
     def each():
         def f(columns):
-            ids, texts, gone, keep, near = columns
+            ids, texts, gone, keep, near_of = columns
             return {
                 "doc_id": ids,
                 "n_lines": [0 if not t else t.count(b"\n") + 1 for t in texts],
                 "n_dropped": [len(g or ()) for g in gone],
-                "n_near": [n or 0 for n in near],
+                "n_near": [n or 0 for n in near_of],
                 "keep_ids": [sorted(k or ()) for k in keep],
                 "text_sha256": [hashlib.sha256(without(t, g) or b"").hexdigest() for t, g in zip(texts, gone, strict=True)],
             }
 
         return f
 
-    return map_rows(own, each, "doc_id long, n_lines long, n_dropped long, n_near long, keep_ids array<long>, text_sha256 string")
+    return map_rows(marked.select("doc_id", "text", *names), each, "doc_id long, n_lines long, n_dropped long, n_near long, keep_ids array<long>, text_sha256 string")
 
 
-def dedup_lines(docs: DataFrame, min_words: int = MIN_WORDS, least_left: float = 0.2) -> DataFrame:
+def dedup_lines(docs: DataFrame, min_words: int = MIN_WORDS) -> DataFrame:
     """The documents without those lines, columns as they were and n_chars following the text.
 
-    A document of whose words no more than ``least_left`` is left, being a copy of others, goes.
+    Every row stays, also one of which no line is left.
     """
     columns, schema = docs.columns, docs.schema
-    marked = _marked(docs, min_words).select(*[F.col(f"`{c}`") for c in columns], "_gone")
+    marked, names = _marked(docs, min_words)
+    marked = marked.select(*[F.col(f"`{c}`") for c in columns], names[0])
     k = columns.index("text")
 
     def each():
         def f(values):
             *values, gone = values
-            keep = []
-            for i, (t, g) in enumerate(zip(values[k], gone, strict=True)):
-                new = without(t, g)
-                if not g or len(new.split()) > least_left * len(t.split()):
-                    values[k][i] = new
-                    keep.append(i)
-            return {c: [v[i] for i in keep] for c, v in zip(columns, values, strict=True)}
+            values[k] = [without(t, g) for t, g in zip(values[k], gone, strict=True)]
+            return dict(zip(columns, values, strict=True))
 
         return f
 

@@ -254,7 +254,7 @@ def test_line_dedup(spark, docs, empty):
         for line in (t or "").encode().split(b"\n"):
             w = line_dedup.line_words(line)
             if len(w) >= 5:
-                gone[i] += any(line_dedup.within_one_edit(w, x) for x in seen)
+                gone[i] += any(line_dedup.near(w, x) for x in seen)
                 seen.append(w)
     got = {r["doc_id"]: r for r in line_dedup.report(df).collect()}
     assert {i: r["n_dropped"] for i, r in got.items()} == {i: gone[i] for i, _ in rows}
