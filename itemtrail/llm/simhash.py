@@ -6,17 +6,20 @@ Distinct fingerprints only: copies of a text share one.  With at most ``d`` diff
 stay small.  Each trie, a sorted array of fingerprints whose nodes are ranges, is joined with
 itself: node pairs are walked together, the differing bits of their prefixes accumulate, a pair
 over the budget is pruned with all below it, and so is a pair whose leaves are known to be linked.
-A hot trie is split by its next bits into pairs of subtries within the budget, one group each.
+A hot trie is dealt again by its remaining bits: of ``PARTS`` parts of them at least ``PARTS - d`` agree,
+so each choice of that many is a smaller trie; and again, until no group is hot, which ends as the
+distinct fingerprints that agree in all but a few bits are few.
 A task returns links that span its components, never all pairs; components are then joined
 by alternating stars.  The result equals that of comparing all pairs.
 
 Defined cases: null or empty text has fingerprint zero and is linked like any other; fewer words
 than a shingle make one shingle of all; repeated rows have one fingerprint; an empty table gives an
-empty result; extra columns are ignored.
+empty result; a row without an id is the smallest of its component; extra columns are ignored.
 """
 
 from __future__ import annotations
 
+import uuid
 from collections.abc import Iterator
 from itertools import combinations
 
@@ -30,9 +33,12 @@ from pyspark.sql.types import _parse_datatype_string
 
 from .common import documents, map_rows, stage
 from .components import components
+from .suffix_tree import mix
 
 SHINGLE, SEED, MAX_BITS = 4, 42, 4
-HOT, SPLIT_BITS = 8192, 5
+HOT, PARTS = 8192, 6
+#: Hot groups, rows of four numbers, that may be broadcast.
+BROADCAST_GROUPS = 200_000
 _FRONTIER = 1 << 16
 
 
@@ -181,66 +187,89 @@ def join_tries(keys: np.ndarray, starts: list[tuple[int, int, int, int]], budget
     return labels.of
 
 
+def parts_of(order: list[int], fixed: int, path: int, budget: int) -> tuple[list[list[int]], list[tuple[int, ...]]]:
+    """The parts of the bits that a group's path leaves open, and the choices of parts that may agree."""
+    own = list(combinations(range(PARTS), PARTS - budget))
+    rest, steps = order[fixed:], []
+    while path:
+        steps.append(path % 32 - 1)
+        path //= 32
+    cut = lambda bits: [bits[len(bits) * k // PARTS : len(bits) * (k + 1) // PARTS] for k in range(PARTS)]
+    for c in reversed(steps):
+        parts = cut(rest)
+        rest = [b for k in range(PARTS) if k not in own[c] for b in parts[k]]
+    return cut(rest), own
+
+
+def bits_at(fps: np.ndarray, bits: list[int]) -> np.ndarray:
+    out = np.zeros(len(fps), np.uint64)
+    for b in bits:
+        out = out << np.uint64(1) | fps >> np.uint64(63 - b) & np.uint64(1)
+    return out
+
+
 def links(distinct: DataFrame, n: int, budget: int = MAX_BITS, hot: int = HOT) -> DataFrame:
     """Edges u, v between fingerprints that span the components of each trie."""
     tries = blocks_for(n, budget)
     spread = F.explode(F.array(*[F.struct(F.lit(t).alias("t"), _key(F.col("fp"), key).alias("key")) for t, (key, _) in enumerate(tries)]))
-    routed = distinct.select("fp", spread.alias("r")).select("fp", "r.t", "r.key")
-    sizes = routed.groupBy("t", "key").agg(F.count(F.lit(1)).alias("n")).where(F.col("n") > 1)
-    big = {(r["t"], r["key"]) for r in sizes.where(F.col("n") > hot).limit(100_000).collect()} if n > hot else set()
-    # at most tries * n / hot hot groups exist; past 100,000 of them the rest stay unsplit, whole
-    subs = 1 << SPLIT_BITS
-    near = [[(min(a, b), max(a, b)) for b in range(subs) if (a ^ b).bit_count() <= budget] for a in range(subs)]
-    orders = [o for _, o in tries]
+    # p: the parts chosen on the way, as digits; q: hash of the bits there
+    groups = distinct.select("fp", spread.alias("r")).select("fp", "r.t", "r.key", F.lit(0).cast("long").alias("p"), F.lit(0).cast("long").alias("q"))
+    orders, place = [o for _, o in tries], ["t", "key", "p", "q"]
+    dealt = to_arrow_schema(_parse_datatype_string("fp long, t int, key long, p long, q long"))
 
     def deal(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            fp, t, key = (c.to_numpy(zero_copy_only=False) for c in batch.columns)
-            rows: list[tuple] = []
-            for f, i, k in zip(fp.tolist(), t.tolist(), key.tolist(), strict=True):
-                if (i, k) in big:
-                    order = orders[i]
-                    at, u = len(tries[i][0]), f & 0xFFFFFFFFFFFFFFFF
-                    a = 0
-                    for b in order[at : at + SPLIT_BITS]:
-                        a = a << 1 | u >> (63 - b) & 1
-                    rows += [(f, i, k, p, q) for p, q in near[a]]
-                else:
-                    rows.append((f, i, k, -1, -1))
-            cols = list(zip(*rows, strict=True)) or [[]] * 5
-            yield pa.RecordBatch.from_arrays([pa.array(c, x.type) for c, x in zip(cols, dealt, strict=True)], schema=dealt)
-
-    dealt = to_arrow_schema(_parse_datatype_string("fp long, t int, key long, p int, q int"))
-    groups = routed.mapInArrow(deal, "fp long, t int, key long, p int, q int") if big else routed.withColumns({"p": F.lit(-1), "q": F.lit(-1)})
+            fp, t, key, p, q = (c.to_numpy(zero_copy_only=False) for c in batch.columns)
+            for i, path in np.unique(np.stack([t.astype(np.int64), p]), axis=1).T.tolist():
+                own = np.flatnonzero((t == i) & (p == path))
+                parts, choices = parts_of(orders[i], len(tries[i][0]), path, budget)
+                fps = fp[own].astype(np.int64).view(np.uint64)
+                for c, choice in enumerate(choices):
+                    at = bits_at(fps, [b for k in choice for b in parts[k]])
+                    sub = mix(at.view(np.int64), q[own].astype(np.int64).view(np.uint64)).view(np.int64)
+                    yield pa.RecordBatch.from_arrays([pa.array(x, y.type) for x, y in zip((fp[own], t[own], key[own], np.full(len(own), path * 32 + c + 1), sub), dealt, strict=True)], schema=dealt)
+
+    cold = None
+    while n > hot:
+        sizes = stage(groups.groupBy(*place).agg(F.count(F.lit(1)).alias("n")).where(F.col("n") > hot).select(*place), "hot-tries")
+        some = sizes.count()
+        if not some:
+            break
+        sizes = F.broadcast(sizes) if some <= BROADCAST_GROUPS else sizes
+        rest = groups.join(sizes, place, "left_anti").select("fp", *place)
+        cold = rest if cold is None else cold.unionByName(rest)
+        again = groups.join(sizes, place, "left_semi").select("fp", *place).mapInArrow(deal, "fp long, t int, key long, p long, q long")
+        groups = stage(again, "dealt-tries")
+    groups = groups if cold is None else cold.unionByName(groups)
     found = to_arrow_schema(_parse_datatype_string("u long, v long"))
 
     def solve(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         parts, held = [], 0
         for batch in batches:
+            if not batch.num_rows:
+                continue
+            last = lambda b: [b.column(k)[b.num_rows - 1].as_py() for k in range(1, 5)]
             # groups come sorted, so all but the last group of what is held are whole
-            parts.append(batch)
-            held += batch.num_rows
-            if held >= 200_000:
-                table = pa.Table.from_batches(parts).combine_chunks()
-                ids = [table.column(c).to_numpy() for c in ("t", "key", "p", "q")]
-                same = np.logical_and.reduce([c == c[-1] for c in ids])
-                cut = int(np.flatnonzero(~same)[-1]) + 1 if not same.all() else 0
-                if cut:
-                    yield from solve_table(table.slice(0, cut))
-                parts = table.slice(cut).to_batches()
-                held = sum(p.num_rows for p in parts)
+            if held >= 200_000 and last(batch) != last(parts[-1]):
+                before = last(parts[-1])
+                cut = int(np.logical_and.reduce([batch.column(k + 1).to_numpy() == x for k, x in enumerate(before)]).sum())
+                yield from solve_table(pa.Table.from_batches([*parts, batch.slice(0, cut)]).combine_chunks())
+                parts, held = [batch.slice(cut)], batch.num_rows - cut
+            else:
+                parts.append(batch)
+                held += batch.num_rows
         if held:
-            yield from solve_table(pa.Table.from_batches(parts))
+            yield from solve_table(pa.Table.from_batches(parts).combine_chunks())
 
     def solve_table(table: pa.Table) -> Iterator[pa.RecordBatch]:
         fp = table.column("fp").to_numpy().astype(np.int64).view(np.uint64)
-        ids = np.stack([table.column(c).to_numpy().astype(np.int64) for c in ("t", "key", "p", "q")], 1)
+        ids = np.stack([table.column(c).to_numpy().astype(np.int64) for c in place], 1)
         for t in np.unique(ids[:, 0]):
             own = np.flatnonzero(ids[:, 0] == t)
             group = ids[own]
             ends = np.append(np.flatnonzero((group[1:] != group[:-1]).any(1)) + 1, len(own))
             begin = np.append(0, ends[:-1])
-            plain = group[begin, 2] < 0
+            plain = group[begin, 2] == 0
             keys = permute(fp[own], orders[t])
             if plain.any():
                 # all whole groups at once: a group is a range of the sorted keys
@@ -251,13 +280,9 @@ def links(distinct: DataFrame, n: int, budget: int = MAX_BITS, hot: int = HOT) -
                 e = np.append(np.flatnonzero(top[1:] != top[:-1]) + 1, len(mine)) if len(mine) else np.array([], np.int64)
                 s = np.append(0, e[:-1]) if len(e) else e
                 yield from emit(mine, [(a, b, a, b) for a, b in zip(s.tolist(), e.tolist(), strict=True)], orders[t])
-            for g in np.flatnonzero(~plain):
+            for g in np.flatnonzero(~plain & (ends - begin > 1)):
                 mine = np.sort(keys[begin[g] : ends[g]])
-                p, q = group[begin[g], 2], group[begin[g], 3]
-                low = np.uint64(64 - len(tries[t][0]) - SPLIT_BITS)
-                sub = ((mine >> low) & np.uint64(subs - 1)).astype(np.int64)
-                cut = int((sub == p).sum())
-                yield from emit(mine, [(0, len(mine), 0, len(mine))] if p == q else [(0, cut, cut, len(mine))] if 0 < cut < len(mine) else [], orders[t])
+                yield from emit(mine, [(0, len(mine), 0, len(mine))], orders[t])
 
     def emit(keys: np.ndarray, starts: list, order: list[int]) -> Iterator[pa.RecordBatch]:
         if not starts:
@@ -268,7 +293,7 @@ def links(distinct: DataFrame, n: int, budget: int = MAX_BITS, hot: int = HOT) -
             u, v = restore(keys[other], order).view(np.int64), restore(keys[label[other]], order).view(np.int64)
             yield pa.RecordBatch.from_arrays([pa.array(u), pa.array(v)], schema=found)
 
-    return groups.repartition("t", "key", "p", "q").sortWithinPartitions("t", "key", "p", "q").mapInArrow(solve, "u long, v long")
+    return groups.repartition(*place).sortWithinPartitions(*place).mapInArrow(solve, "u long, v long")
 
 
 def _key(fp, bits: list[int]):
@@ -301,6 +326,11 @@ def near_documents(docs: DataFrame) -> DataFrame:
 
 
 def keep_one(docs: DataFrame) -> DataFrame:
-    """Of each component the document with the smallest doc_id, all columns as they were."""
-    stay = near_components(docs).where(F.col("doc_id") == F.col("component_id")).select(F.col("doc_id").alias("stays")).distinct()
-    return docs.join(stay, docs["doc_id"] == stay["stays"], "left_semi")
+    """Of each component the document with the smallest doc_id, all columns as they were.
+
+    A row without an id cannot be named as a copy, so it stays.
+    """
+    known = docs.where(F.col("doc_id").isNotNull())
+    of = f"stays_{uuid.uuid4().hex}"
+    stay = near_components(known).where(F.col("doc_id") == F.col("component_id")).select(F.col("doc_id").alias(of)).distinct()
+    return known.join(stay, F.col("doc_id").cast("long") == F.col(of), "left_semi").unionByName(docs.where(F.col("doc_id").isNull()))
