@@ -6,10 +6,12 @@ continuation counts.  All n-grams of a model lie in sorted arrays of 64-bit hash
 probabilities; a score is found by binary search.  A text's cross-entropy under a model is the sum
 over its words divided by its letters and boundaries; the lowest wins.  The score is the calibrated
 posterior over languages, times a rejection factor that falls when even the best model's
-cross-entropy is far above what its own training words show.
+cross-entropy is above what texts of its language that the fit did not see show.
 
-The models are fitted on a bounded sample of labelled rows (``SAMPLE_ROWS``, chosen by hash), so
-their size is bounded whatever the data; prediction is a map over whole documents.
+The models are fitted on a bounded sample of labelled rows (``SAMPLE_ROWS``, the least by a hash of
+the row, so the same ones however the table is laid out); every ``KEPT``-th of them is kept from the
+counts and calibrates the rejection and how many symbols count as evidence.  Prediction is a map over
+whole documents.
 Defined cases: null text, or text without a letter, is ``und`` with score 0; without any training
 row every text is ``und``; repeated rows are predicted each; extra columns are ignored.
 """
@@ -25,7 +27,9 @@ from pyspark.sql import functions as F
 
 from .common import crc_mod, crc_mod_col, documents, map_rows
 
-ORDER, SAMPLE_ROWS, MAX_NGRAMS = 4, 2000, 200_000
+ORDER, SAMPLE_ROWS, KEPT = 4, 2000, 5
+#: Symbols that may count as evidence at most; the calibration picks one.
+EVIDENCE = (5, 10, 20, 30, 60)
 MEMO_WORDS = 300_000
 _NOT_LETTERS = re.compile(r"[\W\d_]+")
 _MUL = np.uint64(0x9E3779B97F4A7C15)
@@ -143,14 +147,39 @@ class KneserNey:
 
 class LanguageModels:
     def __init__(self, rows: list[tuple[str, str]]):
-        """rows: (lang, text)."""
-        by = defaultdict(Counter)
+        """rows: (lang, text).  A language with fewer than ``KEPT`` texts is calibrated on its own."""
+        by, kept, seen = defaultdict(Counter), [], Counter()
         for lang, text in rows:
-            by[lang].update(words_of(text))
+            seen[lang] += 1
+            if seen[lang] % KEPT:
+                by[lang].update(words_of(text))
+            else:
+                kept.append((lang, text))
         self.names = sorted(k for k, c in by.items() if c)
-        self.models = [KneserNey(Counter(dict(by[k].most_common(MAX_NGRAMS)))) for k in self.names]
-        # what the models' own words cost a symbol, for the rejection
-        self.usual = [sum(self._costs(list(by[k]))[:, i] * list(by[k].values())) / sum((len(w) + 1) * c for w, c in by[k].items()) for i, k in enumerate(self.names)]
+        self.models = [KneserNey(by[k]) for k in self.names]
+        self.limit, self.evidence = [float("inf")] * len(self.names), EVIDENCE[0]
+        self._calibrate(kept)
+
+    def _calibrate(self, kept: list[tuple[str, str]]) -> None:
+        measured = []
+        for lang, text in kept:
+            ws = words_of(text)
+            if lang in self.names and ws:
+                sizes = np.array([len(w) + 1 for w in ws])
+                measured.append((self.names.index(lang), self._costs(ws).sum(0) / sizes.sum(), sizes.sum()))
+        for i in range(len(self.names)):
+            own = [entropy[i] for k, entropy, _ in measured if k == i]
+            if own:
+                self.limit[i] = float(np.quantile(own, 0.95) + np.std(own))
+
+        def loss(most: int) -> float:
+            out = 0.0
+            for k, entropy, symbols in measured:
+                odds = -np.log(10) * (entropy - entropy.min()) * min(symbols, most)
+                out += np.log(np.exp(odds).sum()) - odds[k]
+            return out
+
+        self.evidence = min(EVIDENCE, key=loss) if measured else EVIDENCE[-2]
 
     def _costs(self, words: list[str]) -> np.ndarray:
         word, grams, reach = ngram_hashes(words)
@@ -188,20 +217,20 @@ class LanguageModels:
             sums = self.table[np.fromiter(map(self.at.__getitem__, ws), np.int64, len(ws))].sum(0, dtype=np.float64)
             entropy = sums[:-1] / sums[-1]
             best = int(entropy.argmin())
-            # calibrated: evidence counts for at most 30 symbols, so a score seldom is exactly 1
-            odds = np.exp(-np.log(10) * (entropy - entropy[best]) * min(sums[-1], 30))
-            excess = max(0.0, entropy[best] - 1.5 * self.usual[best])
+            odds = np.exp(-np.log(10) * (entropy - entropy[best]) * min(sums[-1], self.evidence))
+            excess = max(0.0, entropy[best] - self.limit[best])
             out.append((self.names[best], float(np.exp(-2 * excess) / odds.sum())))
         return out
 
 
 def sample(docs: DataFrame, rows: int = SAMPLE_ROWS) -> list[tuple[str, str]]:
-    """At most ``rows`` labelled training rows, chosen by a hash of the id."""
+    """The ``rows`` labelled training rows that come first by a hash of the row, in that order."""
     fit = docs.where(F.col("lang").isNotNull() & F.col("text").isNotNull() & (crc_mod_col("doc_id", 4) != 2))
+    by = F.xxhash64(F.col("doc_id").cast("long"), F.lit("language"))
     n = fit.count()
-    share = min(1.0, 1.2 * rows / max(n, 1))
-    chosen = fit.where(F.pmod(F.xxhash64(F.col("doc_id"), F.lit("language")), F.lit(1 << 20)) < int(share * (1 << 20)) + 1)
-    return [(r[0], r[1]) for r in chosen.select("lang", "text").limit(rows).collect()]
+    share = min(1.0, 1.2 * rows / max(n, 1) + 100 / max(n, 1))
+    chosen = fit.select("lang", "text", by.alias("by")).where(F.pmod("by", F.lit(1 << 20)) < int(share * (1 << 20)) + 1)
+    return [(r[0], r[1]) for r in chosen.orderBy("by", "lang", "text").limit(rows).select("lang", "text").collect()]
 
 
 def identify(docs: DataFrame, models: LanguageModels) -> DataFrame:
