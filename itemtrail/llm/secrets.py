@@ -1,9 +1,9 @@
 """Secret scans: three base patterns and a token-efficiency test.
 
 A run of characters that a byte-level vocabulary can only spell in short tokens is close to random.
-Runs of 20 or more characters of ``[A-Za-z0-9+/_=-]`` holding a digit and both letters cases (or
-24 or more with a digit and a letter) are encoded; at most ``MAX_RATIO`` characters a token marks
-a secret, after known digests (pure hex or decimal), UUIDs and word-like identifiers are left out.
+Runs of 20 or more characters of ``[A-Za-z0-9+/_=-]``, whatever characters they hold, are encoded; at
+most ``MAX_RATIO`` characters a token marks a secret, after known digests (pure hex or decimal), UUIDs
+and identifiers made of words and short numbers are left out.
 Spans of the base patterns always stay; a found run is added only where it meets none of them.
 
 A map over documents without a shuffle.  Defined cases: null or empty text has no spans; repeated
@@ -57,9 +57,6 @@ def random_runs(text: str, bpe: ByteBPE, base: list[tuple[int, int, int]]) -> li
         at = i + len(w)
         for m in _RUN.finditer(w):
             run = m[0]
-            digit, upper, lower = (bool(re.search(x, run)) for x in ("[0-9]", "[A-Z]", "[a-z]"))
-            if not digit or not (upper and lower or len(run) >= 24 and (upper or lower)):
-                continue
             if _DIGEST.fullmatch(run) or _WORDLIKE.fullmatch(run):
                 continue
             s, e = i + m.start(), i + m.end()
