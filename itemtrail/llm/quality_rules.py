@@ -1,8 +1,8 @@
 """Quality rules by distribution divergence.
 
 A document's character-class histogram and its histogram over common words are compared with a
-reference for each language by the Jensen-Shannon distance (base 2, so 0 to 1).  The nearest
-language counts.  A text shorter than the guards is not judged by that histogram: a few words
+reference for each language by the Jensen-Shannon distance (base 2, so 0 to 1).  The language
+whose words are nearest counts, with its own classes.  A text shorter than the guards is not judged by that histogram: a few words
 say nothing about a distribution.  Beside that stand plain counts and the base rule on length and
 repetition.
 
@@ -24,23 +24,23 @@ from .common import documents, map_rows
 SYMBOLS = b"#*$%&|<>"
 CLASSES = ("lower", "upper", "digit", "space", "stop", "symbol", "other")
 
-# Shares of the character classes, and of the most common words (in percent of all
-# words), in running text of each language.
+# Shares of the character classes, rounded from good texts of each language, and of the most common
+# words (in percent of all words) in running text.
 REFERENCES = {
     "en": {
-        "classes": (0.803, 0.012, 0.002, 0.160, 0.022, 0.001, 0.000),
+        "classes": (0.795, 0.014, 0.001, 0.166, 0.023, 0.001, 0.000),
         "words": {"the": 6.0, "of": 3.2, "and": 2.7, "to": 2.6, "a": 2.2, "in": 2.0, "is": 1.2, "that": 1.1, "for": 1.0, "it": 0.9, "was": 0.8, "on": 0.8, "are": 0.7, "as": 0.7, "with": 0.7, "be": 0.6, "at": 0.6, "by": 0.6, "this": 0.5, "from": 0.5, "or": 0.4, "not": 0.4},
     },
     "fr": {
-        "classes": (0.803, 0.012, 0.002, 0.160, 0.022, 0.001, 0.000),
+        "classes": (0.798, 0.010, 0.001, 0.167, 0.023, 0.001, 0.000),
         "words": {"de": 5.0, "la": 3.0, "le": 2.5, "et": 2.3, "les": 2.0, "des": 1.8, "en": 1.5, "un": 1.2, "du": 1.2, "une": 1.1, "que": 1.0, "est": 0.9, "pour": 0.8, "qui": 0.8, "dans": 0.8, "par": 0.7, "sur": 0.6, "au": 0.6, "il": 0.6, "elle": 0.4, "avec": 0.4, "ou": 0.3},
     },
     "de": {
-        "classes": (0.813, 0.012, 0.002, 0.150, 0.022, 0.001, 0.000),
+        "classes": (0.811, 0.012, 0.001, 0.153, 0.022, 0.001, 0.000),
         "words": {"der": 3.5, "die": 3.3, "und": 2.8, "in": 1.8, "den": 1.3, "von": 1.2, "zu": 1.2, "das": 1.1, "mit": 1.0, "ein": 0.8, "eine": 0.8, "im": 0.8, "des": 0.8, "auf": 0.8, "ist": 0.7, "dem": 0.7, "als": 0.6, "auch": 0.6, "nicht": 0.6, "es": 0.5, "an": 0.5, "sich": 0.5},
     },
     "es": {
-        "classes": (0.803, 0.012, 0.002, 0.160, 0.022, 0.001, 0.000),
+        "classes": (0.803, 0.012, 0.001, 0.160, 0.023, 0.001, 0.000),
         "words": {"de": 5.5, "la": 3.5, "que": 2.7, "el": 2.6, "en": 2.4, "y": 2.2, "los": 1.5, "las": 1.1, "del": 1.1, "un": 1.0, "por": 0.9, "con": 0.9, "una": 0.8, "para": 0.8, "no": 0.8, "su": 0.7, "al": 0.6, "es": 0.6, "se": 0.6, "lo": 0.5, "como": 0.4, "o": 0.4},
     },
 }
@@ -78,23 +78,37 @@ class Judge:
             shares = [x / 100 for x in r["words"].values()]
             self.words.append((names, [*shares, 1 - sum(shares)]))
 
-    def class_distance(self, raw: bytes) -> float:
+    def distances(self, raw: bytes, words: list[bytes], chars: int) -> tuple[float | None, float | None]:
+        """To the classes and words of one language, the one whose words are nearest; null below a guard.
+
+        A text too short for its words is compared with the classes of the nearest language.
+        """
+        by_word = self.word_distances(words) if len(words) >= MIN_WORDS else None
+        if chars < MIN_CHARS:
+            return None, min(by_word) if by_word else None
+        by_class = self.class_distances(raw)
+        if by_word is None:
+            return min(by_class), None
+        at = by_word.index(min(by_word))
+        return by_class[at], by_word[at]
+
+    def class_distances(self, raw: bytes) -> list[float]:
         mapped = raw.translate(_CLASS_OF)
         counts = [mapped.count(bytes([k])) for k in range(len(CLASSES))]
         # bytes of one code point after the first say nothing new
         counts[0] -= len(raw) - len(raw.decode())
         total = sum(counts) or 1
         p = [c / total for c in counts]
-        return min(js_distance(p, q) for q in self.classes)
+        return [js_distance(p, q) for q in self.classes]
 
-    def word_distance(self, words: list[bytes]) -> float:
+    def word_distances(self, words: list[bytes]) -> list[float]:
         counts = Counter(w.lower().strip(b".,;:!?") for w in words)
         n = len(words) or 1
-        best = 1.0
+        out = []
         for names, q in self.words:
             p = [counts[w] / n for w in names]
-            best = min(best, js_distance([*p, max(0.0, 1 - sum(p))], q))
-        return best
+            out.append(js_distance([*p, max(0.0, 1 - sum(p))], q))
+        return out
 
 
 def counts(raw: bytes) -> tuple[list[bytes], int, int, int, int]:
@@ -129,8 +143,7 @@ def judge_documents(docs: DataFrame, references: dict = REFERENCES) -> DataFrame
             words, chars, symbols, dup, repeat = counts(raw)
             n = len(words)
             failed = n < 50 or 100 * repeat > 50 * n
-            by_class = judge.class_distance(raw) if chars >= MIN_CHARS else None
-            by_word = judge.word_distance(words) if n >= MIN_WORDS else None
+            by_class, by_word = judge.distances(raw, words, chars)
             kept = not failed and (by_class or 0) <= MAX_CLASS_DISTANCE and (by_word or 0) <= MAX_WORD_DISTANCE
             return doc_id, n, chars, symbols, dup, repeat, failed, kept, by_class, by_word
 
@@ -153,9 +166,10 @@ def keep_good(docs: DataFrame, references: dict = REFERENCES) -> DataFrame:
         def good(raw):
             words, chars, _, _, repeat = counts(raw)
             n = len(words)
-            if n < 50 or 100 * repeat > 50 * n or chars >= MIN_CHARS and judge.class_distance(raw) > MAX_CLASS_DISTANCE:
+            if n < 50 or 100 * repeat > 50 * n:
                 return False
-            return n < MIN_WORDS or judge.word_distance(words) <= MAX_WORD_DISTANCE
+            by_class, by_word = judge.distances(raw, words, chars)
+            return (by_class or 0) <= MAX_CLASS_DISTANCE and (by_word or 0) <= MAX_WORD_DISTANCE
 
         def f(values):
             keep = [good(x or b"") for x in values[k]]
