@@ -4,13 +4,15 @@
   are never shuffled as a whole.
 * Entries: pages collapsed map-side to one row for each key and digest, so a group of copies,
   however large, is one entry.
-* Directory: the leading ``depth`` bits of a key name a cell; starting from one bucket, each
-  overfull bucket is split on its next bit, doubling the directory, until it holds at most
-  ``CAPACITY`` entries or the depth limit is met.  The directory has at most 2**MAX_DEPTH rows.
-* Owner tasks: each bucket, a range of keys, is dealt to one task, which chains the entries of
-  equal keys.
-* Bytes: rows of keys with more than one row are grouped by key and text, which compares the bytes
-  themselves; partial aggregation collapses the copies before the shuffle.
+* Directory: a bucket is named by leading bits of the keys it holds.  All start with as many bits as the
+  number of entries asks for; a bucket that overflows is doubled into two by its next bit, as often as
+  it takes, also past the depth of the others.  Names and depths are a table, never on the driver.
+* Owner tasks: each owns a range of keys, hence whole buckets; it sorts them, chains the entries of
+  equal keys, and writes its bucket file to the shared folder.
+* Bytes: the rows whose key has a chain of more than one row are grouped by key and text, which compares
+  the bytes themselves; partial aggregation collapses the copies before the shuffle.  Each link of
+  a chain takes its size and its staying row from there, the sole row of a key from the entry itself,
+  and every document looks its answer up in the bucket files.
 
 Defined cases: a null text equals the empty one; of equal texts the row with the largest doc_id
 stays (repeated rows of that same id are one document and all marked kept); a null doc_id is
@@ -19,64 +21,75 @@ smaller than any other; an empty table gives an empty result; extra columns are
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, Window
+import uuid
+
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from .common import documents, stage
 
-CAPACITY, MAX_DEPTH = 2048, 16
+#: Entries that a bucket holds, and bits of a key: a chain of one key cannot be split further.
+CAPACITY, KEY_BITS = 2048, 64
 #: Keys of eight bytes that may be broadcast; beyond, the semi-join is a shuffle.
 BROADCAST_KEYS = 1_000_000
 
 
-def directory(cells: dict[int, int], capacity: int = CAPACITY, depth: int = MAX_DEPTH) -> list[tuple[int, int, int]]:
-    """(cell, bucket, local depth) for every cell, splitting overfull buckets by doubling.
-
-    cells: entries by leading ``depth`` bits.  A bucket is named by its first cell.
-    """
-    out, todo = [], [(0, 1 << depth, 0)]
-    while todo:
-        lo, hi, local = todo.pop()
-        own = sum(n for c, n in cells.items() if lo <= c < hi) if local == 0 else None
-        if own is None:
-            own = sum(cells.get(c, 0) for c in range(lo, hi)) if hi - lo <= len(cells) else sum(n for c, n in cells.items() if lo <= c < hi)
-        if own > capacity and hi - lo > 1:
-            mid = (lo + hi) // 2
-            todo += [(mid, hi, local + 1), (lo, mid, local + 1)]
-        else:
-            out += [(c, lo, local) for c in cells if lo <= c < hi] if hi - lo > len(cells) else [(c, lo, local) for c in range(lo, hi) if c in cells]
-    return out
-
-
-def build_index(docs: DataFrame, capacity: int = CAPACITY, depth: int = MAX_DEPTH) -> tuple[DataFrame, DataFrame]:
-    """pages (doc_id, key, sha) and owned entries (bucket, key, sha, n, top, chain, key_rows)."""
-    spark = docs.sparkSession
-    text = documents(docs)
-    pages = stage(text.select("doc_id", F.xxhash64("text").alias("key"), F.unhex(F.sha2("text", 256)).alias("sha")), "pages")
-    cell = F.shiftrightunsigned("key", 64 - depth).cast("int")
-    entries = stage(pages.groupBy("key", "sha").agg(F.count(F.lit(1)).alias("n"), F.max("doc_id").alias("top")).withColumn("cell", cell), "entries")
-    counts = {r[0]: r[1] for r in entries.groupBy("cell").count().collect()}  # at most 2**depth rows
-    rows = directory(counts, capacity, depth) or [(0, 0, 0)]
-    buckets = spark.createDataFrame(rows, "cell int, bucket int, local_depth int")
-    owned = entries.join(F.broadcast(buckets), "cell").repartition("bucket")
-    chain = Window.partitionBy("bucket", "key")
-    return pages, owned.select("bucket", "key", "sha", "n", "top", F.row_number().over(chain.orderBy("sha")).alias("chain"), F.sum("n").over(chain).alias("key_rows"))
+def _leading(key: str, bits: int) -> Column:
+    return F.shiftrightunsigned(key, KEY_BITS - bits) if bits else F.lit(0).cast("long")
+
 
+def directory(keys: DataFrame, capacity: int = CAPACITY) -> tuple[DataFrame, int, int]:
+    """bucket, depth of all buckets, and the least and greatest depth; keys: the entries' keys."""
+    n = keys.count()
+    depth = 0
+    while n > capacity << depth:
+        depth += 1
+    least, left, out = depth, keys, None
+    while True:
+        cells = stage(left.groupBy(_leading("key", depth).alias("bucket")).agg(F.count(F.lit(1)).alias("n")), "cells")
+        full = cells.where(F.col("n") > capacity) if depth < KEY_BITS else cells.where("false")
+        done = (cells.join(full, "bucket", "left_anti") if depth < KEY_BITS else cells).select("bucket", F.lit(depth).alias("depth"))
+        out = done if out is None else out.unionByName(done)
+        if full.isEmpty():
+            return out, least, depth
+        left = left.join(full.select("bucket"), _leading("key", depth) == F.col("bucket"), "left_semi")
+        depth += 1
 
-def exact_groups(docs: DataFrame, capacity: int = CAPACITY, depth: int = MAX_DEPTH) -> DataFrame:
+
+def build_index(docs: DataFrame, capacity: int = CAPACITY) -> tuple[DataFrame, DataFrame]:
+    """pages (doc_id, key, sha) and the bucket files: bucket, depth, key, sha, n, top, chain, key_rows."""
+    text = documents(docs)
+    pages = stage(text.select("doc_id", F.xxhash64("text").alias("key"), F.unhex(F.sha2("text", 256)).alias("sha")), "pages")
+    entries = stage(pages.groupBy("key", "sha").agg(F.count(F.lit(1)).alias("n"), F.max("doc_id").alias("top")), "entries")
+    buckets, least, greatest = directory(entries.select("key"), capacity)
+    owned = None
+    for depth in range(least, greatest + 1):  # one or two, as keys are hashes
+        own = entries.withColumn("bucket", _leading("key", depth)).join(buckets.where(F.col("depth") == depth), "bucket")
+        owned = own if owned is None else owned.unionByName(own)
+    # key ranges in bucket order: an owner has whole chains, sorts once, and its file follows the buckets
+    owned = owned.repartitionByRange("key").sortWithinPartitions("key", "sha")
+    own = Window.partitionBy("key")
+    chained = owned.select("bucket", "depth", "key", "sha", "n", "top", F.row_number().over(own.orderBy("sha")).alias("chain"), F.sum("n").over(own).alias("key_rows"))
+    return pages, stage(chained, "buckets")
+
+
+def exact_groups(docs: DataFrame, capacity: int = CAPACITY) -> DataFrame:
     """One row a document: doc_id, keep_id, group_size, kept, text_sha256."""
-    pages, owned = build_index(docs, capacity, depth)
-    shared = stage(owned.where("key_rows > 1").select("key").distinct(), "shared-keys")
+    pages, files = build_index(docs, capacity)
+    shared = stage(files.where("key_rows > 1 and chain = 1").select("key"), "shared-keys")
     if shared.count() <= BROADCAST_KEYS:
         shared = F.broadcast(shared)
     text = documents(docs).withColumn("key", F.xxhash64("text"))
     equal = (
         text.join(shared, "key", "left_semi")
-        .groupBy("key", "text").agg(F.count(F.lit(1)).alias("n"), F.max("doc_id").alias("top"))
-        .select("key", F.unhex(F.sha2("text", 256)).alias("sha"), "n", "top")
+        .groupBy("key", "text").agg(F.count(F.lit(1)).alias("same"), F.max("doc_id").alias("best"))
+        .select("key", F.unhex(F.sha2("text", 256)).alias("sha"), "same", "best")
     )
+    chains = files.where("key_rows > 1").join(equal, ["key", "sha"]).select("key", "sha", F.col("same").alias("n"), F.col("best").alias("top"))
+    # a row alone with its key is its own answer, so only chains are looked up
+    found = pages.join(chains, ["key", "sha"], "left")
     keep = F.coalesce(F.col("top"), F.col("doc_id"))
-    return pages.join(equal, ["key", "sha"], "left").select(
+    return found.select(
         "doc_id",
         keep.alias("keep_id"),
         F.coalesce(F.col("n"), F.lit(1)).cast("long").alias("group_size"),
@@ -87,8 +100,9 @@ def exact_groups(docs: DataFrame, capacity: int = CAPACITY, depth: int = MAX_DEP
 
 def drop_copies(docs: DataFrame) -> DataFrame:
     """The documents that stay, all columns as they were."""
-    kept = exact_groups(docs).where("kept").select("doc_id").distinct()
-    return docs.join(kept, docs["doc_id"].eqNullSafe(kept["doc_id"]), "left_semi")
+    of = f"kept_{uuid.uuid4().hex}"
+    kept = exact_groups(docs).where("kept").select(F.col("doc_id").alias(of)).distinct()
+    return docs.join(kept, docs["doc_id"].eqNullSafe(kept[of]), "left_semi")
 
 
 ORACLE_SQL = """
