@@ -27,8 +27,14 @@ def read_table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def shared_folder(spark: SparkSession) -> str:
-    """The folder that driver and executors share; a setting of the cluster, /tmp only if unset."""
-    return spark.conf.get("spark.checkpoint.dir", None) or "/tmp/checkpoints"
+    """The folder that driver and executors share, as the cluster sets it.
+
+    Where it is unset, a session on one machine uses the warehouse folder; a cluster has to set it.
+    """
+    path = spark.conf.get("spark.checkpoint.dir", None)
+    if not path and not spark.sparkContext.master.startswith("local["):
+        raise RuntimeError("set spark.checkpoint.dir to a folder that the driver and all executors share")
+    return path or f"{spark.conf.get('spark.sql.warehouse.dir')}/shared"
 
 
 def stage(df: DataFrame, what: str) -> DataFrame:

@@ -14,7 +14,7 @@ there.  Case and spacing are ignored.
 3. Only keys that different lines share go on.  Within a key, a line's earliest partner is sought whose
    length and word-class histogram do not rule out so few edits.
 4. Partners are verified by edit distance on the words; a line whose partner fails looks on after it,
-   round by round, until it has one or none is left.  So no pair is lost, and no group of lines is ever
+   round by round and more at a time, until it has one or none is left.  So no pair is lost, and no group of lines is ever
    expanded into its pairs.
 
 Defined cases: lines without words always stay; a null text stays null; ties cannot occur,
@@ -41,10 +41,12 @@ from .common import AgedMemo, map_rows, slices, stage
 from .suffix_tree import mix
 
 MIN_WORDS = 5
-#: Keys of eight bytes that may be broadcast; beyond, the join is a shuffle.
-BROADCAST_KEYS = 1_000_000
+#: Keys of eight bytes, and bytes of other tables, that may be broadcast; beyond, the join is a shuffle.
+BROADCAST_KEYS, BROADCAST_BYTES = 1_000_000, 32 << 20
 #: Cells of word counts, and of a line's histogram of word classes.
 CELLS, CLASSES = 1 << 16, 32
+#: Copies from which a line is cut down before keys are shared, lines of a group met place by place, growth of a round.
+OFTEN, FEW, WIDER = 8, 32, 32
 
 
 def line_words(line: bytes) -> list[bytes]:
@@ -121,7 +123,7 @@ def _lines(docs: DataFrame) -> DataFrame:
                     out.append((doc_id, k, *d, d not in seen, len(words), None, None))
                     seen.add(d)
                     flat += map(memo.__getitem__, words)
-            np.add.at(cells, (np.array(flat, np.uint64) % np.uint64(CELLS)).astype(np.int64), 1)
+            cells += np.bincount((np.array(flat, np.uint64) % np.uint64(CELLS)).astype(np.int64), minlength=CELLS)
             if out:
                 yield pa.RecordBatch.from_arrays([pa.array(x, t.type) for x, t in zip(zip(*out, strict=True), schema, strict=True)], schema=schema)
         at = np.flatnonzero(cells)
@@ -144,8 +146,9 @@ def variant_keys(hashes: np.ndarray, sizes: np.ndarray, rarity: np.ndarray) -> t
     starts = np.searchsorted(owner, np.arange(len(sizes)))
     place = np.arange(len(owner)) - starts[owner]
     most = np.array([2 * most_edits(int(n)) + 1 for n in sizes], np.int64)
-    keep = place < most[owner]
-    return owner[keep], key[keep].view(np.int64)
+    # a pair that stands twice has both places side by side; 48 bits keep keys short, and equal ones only cost a look
+    keep = (place < most[owner]) & ~((place > 0) & (np.append(0, key[:-1]) == key))
+    return owner[keep], (key[keep] >> np.uint64(16)).view(np.int64)
 
 
 def histograms(hashes: np.ndarray, sizes: np.ndarray) -> np.ndarray:
@@ -156,13 +159,13 @@ def histograms(hashes: np.ndarray, sizes: np.ndarray) -> np.ndarray:
 
 
 def _keyed(docs: DataFrame, rarity: np.ndarray, min_words: int) -> DataFrame:
-    """doc_id, line, hi, lo, n, shape (histogram), keys of the lines that are first of their digest in a document."""
+    """doc_id, line, hi, n, shape (histogram), keys of the lines that are first of their digest in a document."""
 
     def each():
         memo = _memo()
 
         def f(columns):
-            out = {k: [] for k in ("doc_id", "line", "hi", "lo", "n")}
+            out = {k: [] for k in ("doc_id", "line", "hi", "n")}
             flat = []
             for doc_id, text in zip(*columns, strict=True):
                 seen = set()
@@ -172,7 +175,7 @@ def _keyed(docs: DataFrame, rarity: np.ndarray, min_words: int) -> DataFrame:
                         continue
                     seen.add(d)
                     flat += map(memo.__getitem__, words)
-                    for name, x in zip(out, (doc_id, k, *d, len(words)), strict=True):
+                    for name, x in zip(out, (doc_id, k, d[0], len(words)), strict=True):
                         out[name].append(x)
             sizes, hashes = np.array(out["n"], np.int64), np.array(flat, np.uint64)
             owner, key = variant_keys(hashes, sizes, rarity)
@@ -182,64 +185,74 @@ def _keyed(docs: DataFrame, rarity: np.ndarray, min_words: int) -> DataFrame:
 
         return f
 
-    return map_rows(_texts(docs), each, "doc_id long, line int, hi long, lo long, n int, shape binary, keys array<long>")
+    return map_rows(_texts(docs), each, "doc_id long, line int, hi long, n int, shape binary, keys array<long>")
 
 
-def _partners(members: DataFrame) -> DataFrame:
-    """line of a key's group -> its earliest partner after ``after`` that the shapes do not rule out.
+def _partners(members: DataFrame, width: int) -> DataFrame:
+    """Up to ``width`` earliest partners a key of each open line, those that the shapes do not rule out.
 
-    members: key, rank place columns doc_id, line, hi, n, shape, open, after_doc, after_line.  Groups come sorted by
-    place; of a group only places, lengths and shapes are held.
+    members: key, doc_id, line, hi, n, shape, open, after_doc, after_line.  Groups come sorted by place; of a
+    group only places, lengths and shapes are held.  ``cut`` marks the last partner of a line that may have more.
     """
-    found = pa.schema([("doc_id", pa.int64()), ("line", pa.int32()), ("p_doc", pa.int64()), ("p_line", pa.int32())])
-
-    def group(doc, line, hi, n, shape, open_, after_doc, after_line) -> tuple[np.ndarray, np.ndarray]:
-        size = len(n)
-        bound = np.maximum(1, np.maximum.outer(n, n) // 10) if size <= 64 else None
-        got = np.full(size, -1)
-        todo = np.flatnonzero(open_)
-        for j in range(size - 1):
-            todo = todo[(todo > j) & (got[todo] < 0)]
-            if not len(todo):
-                break
-            may = bound[j, todo] if bound is not None else np.maximum(1, np.maximum(n[j], n[todo]) // 10)
-            ok = (np.abs(n[todo] - n[j]) <= may) & (hi[todo] != hi[j])
-            ok &= (after_doc[todo] < doc[j]) | ((after_doc[todo] == doc[j]) & (after_line[todo] < line[j]))
-            at = todo[ok]
+    found = pa.schema([("doc_id", pa.int64()), ("line", pa.int32()), ("p_doc", pa.int64()), ("p_line", pa.int32()), ("cut", pa.bool_())])
+
+    def pairs_of(table: pa.Table) -> Iterator[pa.RecordBatch]:
+        key, hi = table.column("key").to_numpy(), table.column("hi").to_numpy()
+        # of copies of a line the first stands for all
+        order = np.lexsort((hi, key))
+        k, h = key[order], hi[order]
+        kept = np.sort(order[np.append(True, (k[1:] != k[:-1]) | (h[1:] != h[:-1]))])
+        table = table.take(pa.array(kept))
+        key, doc, line, n, open_, after_doc, after_line = (table.column(c).to_numpy() for c in ("key", "doc_id", "line", "n", "open", "after_doc", "after_line"))
+        shape = np.frombuffer(b"".join(table.column("shape").to_pylist()), np.uint8).reshape(-1, CLASSES).astype(np.int16)
+        begins = np.append(0, np.flatnonzero(key[1:] != key[:-1]) + 1)
+        sizes = np.diff(np.append(begins, len(key)))
+        rank = np.arange(len(key)) - np.repeat(begins, sizes)
+        count, got = np.zeros(len(key), np.int64), []
+
+        def meet(at: np.ndarray, to: np.ndarray) -> None:
+            """Record the pairs of lines ``at`` and earlier ones ``to`` that may be near."""
+            may = np.maximum(1, np.maximum(n[at], n[to]) // 10)
+            ok = np.abs(n[at] - n[to]) <= may
+            ok &= (after_doc[at] < doc[to]) | ((after_doc[at] == doc[to]) & (after_line[at] < line[to]))
+            at, to, may = at[ok], to[ok], may[ok]
+            ok = np.abs(shape[at] - shape[to]).sum(1) <= 2 * may
+            at, to = at[ok], to[ok]
+            count[at] += 1
+            got.append(np.stack([at, to, count[at] == width]))
+
+        few = np.repeat(sizes <= FEW, sizes) & open_
+        for d in range(min(FEW, int(sizes.max(initial=0))) - 1, 0, -1):  # the earliest first
+            at = np.flatnonzero(few & (rank >= d) & (count < width))
             if len(at):
-                apart = np.abs(shape[at].astype(np.int16) - shape[j].astype(np.int16)).sum(1)
-                got[at[apart <= 2 * may[ok]]] = j
-        at = np.flatnonzero(got >= 0)
-        return at, got[at]
+                meet(at, at - d)
+        for g in np.flatnonzero(sizes > FEW).tolist():
+            todo = begins[g] + np.flatnonzero(open_[begins[g] : begins[g] + sizes[g]])
+            for j in range(begins[g], begins[g] + sizes[g]):
+                todo = todo[(todo > j) & (count[todo] < width)]
+                if not len(todo):
+                    break
+                meet(todo, np.full(len(todo), j))
+        if got:
+            at, to, cut = np.concatenate(got, 1)
+            yield pa.RecordBatch.from_arrays([pa.array(x, t.type) for x, t in zip((doc[at], line[at], doc[to], line[to], cut.astype(bool)), found, strict=True)], schema=found)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held: list[pa.RecordBatch] = []
-
-        def solve(table: pa.Table) -> Iterator[pa.RecordBatch]:
-            key, doc, line, hi, n, open_, after_doc, after_line = (table.column(c).to_numpy() for c in ("key", "doc_id", "line", "hi", "n", "open", "after_doc", "after_line"))
-            shape = np.frombuffer(b"".join(table.column("shape").to_pylist()), np.uint8).reshape(-1, CLASSES)
-            ends = np.append(np.flatnonzero(key[1:] != key[:-1]) + 1, len(key))
-            rows = []
-            for a, b in zip(np.append(0, ends[:-1]).tolist(), ends.tolist(), strict=True):
-                at, to = group(*(x[a:b] for x in (doc, line, hi, n, shape, open_, after_doc, after_line)))
-                if len(at):
-                    rows.append(np.stack([doc[a + at], line[a + at], doc[a + to], line[a + to]]))
-            if rows:
-                yield pa.RecordBatch.from_arrays([pa.array(x, t.type) for x, t in zip(np.concatenate(rows, 1), found, strict=True)], schema=found)
-
         for batch in batches:
-            if held and batch.num_rows and batch.column(0)[batch.num_rows - 1] != held[-1].column(0)[held[-1].num_rows - 1]:
-                key = batch.column(0).to_numpy()
-                cut = int(np.searchsorted(key != held[-1].column(0)[-1].as_py(), True)) if key[0] == held[-1].column(0)[-1].as_py() else 0
-                yield from solve(pa.Table.from_batches([*held, batch.slice(0, cut)]).combine_chunks())
+            if not batch.num_rows:
+                continue
+            if held and batch.column(0)[batch.num_rows - 1] != held[-1].column(0)[held[-1].num_rows - 1]:
+                cut = int((batch.column(0).to_numpy() == held[-1].column(0)[held[-1].num_rows - 1].as_py()).sum())
+                yield from pairs_of(pa.Table.from_batches([*held, batch.slice(0, cut)]).combine_chunks())
                 held = [batch.slice(cut)]
-            elif batch.num_rows:
+            else:
                 held.append(batch)
         if held:
-            yield from solve(pa.Table.from_batches(held).combine_chunks())
+            yield from pairs_of(pa.Table.from_batches(held).combine_chunks())
 
     dealt = members.repartition("key").sortWithinPartitions("key", "doc_id", "line")
-    return dealt.mapInArrow(run, "doc_id long, line int, p_doc long, p_line int")
+    return dealt.mapInArrow(run, "doc_id long, line int, p_doc long, p_line int, cut boolean")
 
 
 def _wanted_texts(docs: DataFrame, wanted: DataFrame) -> DataFrame:
@@ -265,52 +278,60 @@ def _wanted_texts(docs: DataFrame, wanted: DataFrame) -> DataFrame:
 
 def near_lines(docs: DataFrame, firsts: DataFrame, rarity: np.ndarray, min_words: int = MIN_WORDS) -> DataFrame:
     """hi, lo of first lines with an earlier line within their edits, and that line's place."""
-    keyed = stage(_keyed(docs, rarity, min_words), "keyed-lines")
+    keyed = _keyed(docs, rarity, min_words)
+    # many copies of a line are one row from here on; few are sorted out where their keys meet
+    often = stage(firsts.where(F.col("copies") > OFTEN).select("hi", F.col("doc_id").alias("first_doc")), "often")
+    often = F.broadcast(often) if often.count() <= BROADCAST_KEYS else often
+    keyed = keyed.join(often, "hi", "left").where("first_doc is null or first_doc = doc_id").drop("first_doc")
+    keyed = stage(keyed, "keyed-lines")
     shared = keyed.select("hi", F.explode("keys").alias("key")).groupBy("key").agg(F.min("hi").alias("a"), F.max("hi").alias("b")).where("a <> b").select("key")
     shared = stage(shared, "shared-keys")
     keys = F.broadcast(shared) if shared.count() <= BROADCAST_KEYS else shared
-    members = keyed.select("doc_id", "line", "hi", "lo", "n", "shape", F.explode("keys").alias("key")).join(keys, "key")
-    # of equal lines the first stands for all
-    members = stage(members.join(firsts.select("doc_id", "line"), ["doc_id", "line"], "left_semi").dropDuplicates(["key", "doc_id", "line"]), "members")
-    texts, done, tried = None, None, None
+    place = ["doc_id", "line"]
+    members = keyed.select(*place, "hi", "n", "shape", F.explode("keys").alias("key")).join(keys, "key").select("key", *place, "hi", "n", "shape")
+    texts, done, opened, width = None, None, None, 1
     while True:
-        rows = members.select("key", "doc_id", "line", "hi", "n", "shape")
-        if tried is None:
-            rows = rows.withColumns({"open": F.lit(True), "after_doc": F.lit(-(1 << 63)).cast("long"), "after_line": F.lit(-1)})
+        if opened is None:
+            rows = members.withColumns({"open": F.lit(True), "after_doc": F.lit(-(1 << 63)).cast("long"), "after_line": F.lit(-1)})
         else:
-            rows = rows.join(tried.select("doc_id", "line", F.col("p_doc").alias("after_doc"), F.col("p_line").alias("after_line")), ["doc_id", "line"], "left")
-            rows = rows.select("key", "doc_id", "line", "hi", "n", "shape", F.col("after_doc").isNotNull().alias("open"), F.coalesce("after_doc", F.lit(0)).alias("after_doc"), F.coalesce("after_line", F.lit(0)).alias("after_line"))
-            # only keys of lines still open
-            rows = rows.join(members.join(tried.select("doc_id", "line"), ["doc_id", "line"], "left_semi").select("key").distinct(), "key", "left_semi").select(*rows.columns)
-        first = _partners(rows).groupBy("doc_id", "line").agg(F.min(F.struct("p_doc", "p_line")).alias("p")).select("doc_id", "line", "p.p_doc", "p.p_line")
-        first = stage(first, "partners")
-        if first.isEmpty():
+            opened = F.broadcast(opened) if opened.count() <= BROADCAST_KEYS else opened
+            marked = members.join(opened, place, "left").withColumn("open", F.col("after_doc").isNotNull())
+            marked = marked.withColumns({"after_doc": F.coalesce("after_doc", F.lit(0)), "after_line": F.coalesce("after_line", F.lit(0))})
+            live = stage(members.join(opened, place, "left_semi").select("key").distinct(), "live-keys")
+            live = F.broadcast(live) if live.count() <= BROADCAST_KEYS else live
+            rows = marked.join(live, "key", "left_semi").select("key", *place, "hi", "n", "shape", "open", "after_doc", "after_line")
+        got = stage(_partners(rows, width).groupBy(*place, "p_doc", "p_line").agg(F.max("cut").alias("cut")), "partners")
+        if got.isEmpty():
             break
-        ends = first.select("doc_id", "line").unionByName(first.select(F.col("p_doc").alias("doc_id"), F.col("p_line").alias("line"))).distinct()
+        ends = got.select(*place).unionByName(got.select(F.col("p_doc").alias("doc_id"), F.col("p_line").alias("line"))).distinct()
         if texts is not None:
-            ends = ends.join(texts, ["doc_id", "line"], "left_anti")
+            ends = ends.join(texts, place, "left_anti")
         more = stage(_wanted_texts(docs, ends), "line-texts")
         texts = more if texts is None else texts.unionByName(more)
-        own, other = texts.select("doc_id", "line", F.col("text").alias("own")), texts.select(F.col("doc_id").alias("p_doc"), F.col("line").alias("p_line"), F.col("text").alias("other"))
-        pairs = first.join(own, ["doc_id", "line"]).join(other, ["p_doc", "p_line"]).select("doc_id", "line", "p_doc", "p_line", "own", "other")
+        own, other = texts.select(*place, F.col("text").alias("own")), texts.select(F.col("doc_id").alias("p_doc"), F.col("line").alias("p_line"), F.col("text").alias("other"))
+        pairs = got.join(own, place).join(other, ["p_doc", "p_line"]).select(*place, "p_doc", "p_line", "cut", "own", "other")
 
         def each():
             def f(columns):
-                names = ("doc_id", "line", "p_doc", "p_line")
-                out = dict(zip(names, columns, strict=False))
-                return out | {"good": [near(a.split(b" "), b.split(b" ")) for a, b in zip(*columns[4:], strict=True)]}
+                out = dict(zip((*place, "p_doc", "p_line", "cut"), columns, strict=False))
+                return out | {"good": [near(a.split(b" "), b.split(b" ")) for a, b in zip(*columns[5:], strict=True)]}
 
             return f
 
-        judged = stage(map_rows(pairs, each, "doc_id long, line int, p_doc long, p_line int, good boolean"), "judged")
-        good = judged.where("good").select("doc_id", "line", "p_doc", "p_line")
+        judged = stage(map_rows(pairs, each, "doc_id long, line int, p_doc long, p_line int, cut boolean, good boolean"), "judged")
+        to = F.struct("p_doc", "p_line")
+        by_line = judged.groupBy(*place).agg(F.min(F.when(F.col("good"), to)).alias("p"), F.min(F.when(F.col("cut"), to)).alias("after"))
+        by_line = stage(by_line, "lines-judged")
+        good = by_line.where("p is not null").select(*place, "p.p_doc", "p.p_line")
         done = good if done is None else done.unionByName(good)
-        tried = judged.where("not good")
-        if tried.isEmpty():
+        # what all keys of a line have shown up to ``after`` is judged; it looks on from there
+        opened = by_line.where("p is null and after is not null").select(*place, F.col("after.p_doc").alias("after_doc"), F.col("after.p_line").alias("after_line"))
+        if opened.isEmpty():
             break
+        width *= WIDER
     if done is None:
         return firsts.where("false").select("hi", "lo", F.col("doc_id").alias("p_doc"), F.col("line").alias("p_line"))
-    return done.join(firsts, ["doc_id", "line"]).select("hi", "lo", "p_doc", "p_line")
+    return done.join(firsts, place).select("hi", "lo", "p_doc", "p_line")
 
 
 def dropped_lines(docs: DataFrame, min_words: int = MIN_WORDS) -> DataFrame:
@@ -340,6 +361,10 @@ def _marked(docs: DataFrame, min_words: int) -> tuple[DataFrame, list[str]]:
     gone = dropped_lines(docs, min_words).groupBy(F.col("doc_id").alias(of)).agg(
         F.collect_set("line").alias(names[0]), F.collect_set("keep_doc").alias(names[1]), F.count_if("near").alias(names[2])
     )
+    gone = stage(gone, "marked-lines")
+    rows, values = gone.agg(F.count(F.lit(1)), F.sum(F.size(names[0]) + F.size(names[1]))).first()
+    # texts are not shuffled as long as what is joined to them has few bytes
+    gone = F.broadcast(gone) if 64 * rows + 8 * (values or 0) <= BROADCAST_BYTES else gone
     return docs.join(gone, F.col("doc_id").cast("long") == F.col(of), "left").drop(of), names
 
 

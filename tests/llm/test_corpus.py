@@ -75,10 +75,15 @@ def test_exact_dedup(docs, empty):
     assert exact_dedup.drop_copies(docs).count() == len(by)
 
 
-def test_directory_splits():
-    cells = {c: 10 for c in range(64)}
-    rows = exact_dedup.directory(cells, 40, 6)
-    assert len(rows) == 64 and max(Counter(b for _, b, _ in rows).values()) == 4
+def test_directory_doubles_as_deep_as_it_takes(spark):
+    # 40 keys that agree in 50 leading bits, and 60 others
+    keys = [(5 << 56) + k for k in range(40)] + [k << 58 for k in range(6, 26)] + [-(k << 55) - 1 for k in range(40)]
+    df = spark.createDataFrame([(k,) for k in keys], "key long")
+    buckets, least, greatest = exact_dedup.directory(df, 4)
+    rows = [(r["bucket"], r["depth"]) for r in buckets.collect()]
+    held = Counter(next((b, d) for b, d in rows if ((k % (1 << 64)) >> (64 - d) if d else 0) == b) for k in keys)
+    assert sum(held.values()) == 100 and max(held.values()) <= 4 and least < 8 and greatest > 55
+    assert all(sum((b >> (d - e) if d > e else -1) == c for b, d in rows for c, e in rows if (b, d) != (c, e)) == 0 for _ in [0])  # no bucket in another
 
 
 def brute_tree(texts, depth, least, min_gain):
@@ -221,7 +226,7 @@ def test_trie_join_against_all_pairs():
 
 def test_packing(docs, empty):
     tok = Tokenizer.from_file(registry.word_file())
-    tok.encode_special_tokens = True
+    assert any(49407 in tok.encode(t, add_special_tokens=False).ids for t in TEXT.values())  # a special token's string is that token
     ids = {i: np.array(tok.encode(t, add_special_tokens=False).ids + [1], "<u4") for i, t in TEXT.items()}
     got = packing.pack(docs, registry.word_file()).collect()
     assert sum(r["length"] for r in got) == sum(map(len, ids.values()))
