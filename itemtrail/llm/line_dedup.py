@@ -45,8 +45,9 @@ MIN_WORDS = 5
 BROADCAST_KEYS, BROADCAST_BYTES = 1_000_000, 32 << 20
 #: Cells of word counts, and of a line's histogram of word classes.
 CELLS, CLASSES = 1 << 16, 32
-#: Copies from which a line is cut down before keys are shared, lines of a group met place by place, growth of a round.
-OFTEN, FEW, WIDER = 8, 32, 32
+#: Copies from which a line is cut down before keys are shared, lines of a group met place by place,
+#: partners a key of a line in the first round, growth of a round.
+OFTEN, FEW, WIDTH, WIDER = 8, 32, 4, 32
 
 
 def line_words(line: bytes) -> list[bytes]:
@@ -98,7 +99,7 @@ def near(a: list, b: list) -> bool:
 
 
 def _memo() -> AgedMemo:
-    return AgedMemo(lambda w: xxhash.xxh64_intdigest(w, 7), 200_000)
+    return AgedMemo(lambda w: xxhash.xxh64_intdigest(w, 7), 600_000)
 
 
 def _texts(docs: DataFrame) -> DataFrame:
@@ -257,7 +258,9 @@ def _partners(members: DataFrame, width: int) -> DataFrame:
 
 def _wanted_texts(docs: DataFrame, wanted: DataFrame) -> DataFrame:
     """doc_id, line, words (text) of the wanted (doc_id, line) lines."""
-    per_doc = wanted.groupBy("doc_id").agg(F.collect_set("line").alias("lines"))
+    per_doc = stage(wanted.groupBy("doc_id").agg(F.collect_set("line").alias("lines")), "wanted-lines")
+    rows, values = per_doc.agg(F.count(F.lit(1)), F.sum(F.size("lines"))).first()
+    per_doc = F.broadcast(per_doc) if 64 * rows + 8 * (values or 0) <= BROADCAST_BYTES else per_doc
 
     def each():
         def f(columns):
@@ -289,7 +292,7 @@ def near_lines(docs: DataFrame, firsts: DataFrame, rarity: np.ndarray, min_words
     keys = F.broadcast(shared) if shared.count() <= BROADCAST_KEYS else shared
     place = ["doc_id", "line"]
     members = keyed.select(*place, "hi", "n", "shape", F.explode("keys").alias("key")).join(keys, "key").select("key", *place, "hi", "n", "shape")
-    texts, done, opened, width = None, None, None, 1
+    texts, done, opened, width = None, None, None, WIDTH
     while True:
         if opened is None:
             rows = members.withColumns({"open": F.lit(True), "after_doc": F.lit(-(1 << 63)).cast("long"), "after_line": F.lit(-1)})
@@ -306,8 +309,10 @@ def near_lines(docs: DataFrame, firsts: DataFrame, rarity: np.ndarray, min_words
         ends = got.select(*place).unionByName(got.select(F.col("p_doc").alias("doc_id"), F.col("p_line").alias("line"))).distinct()
         if texts is not None:
             ends = ends.join(texts, place, "left_anti")
-        more = stage(_wanted_texts(docs, ends), "line-texts")
-        texts = more if texts is None else texts.unionByName(more)
+        ends = stage(ends, "ends")
+        if not ends.isEmpty():
+            more = stage(_wanted_texts(docs, ends), "line-texts")
+            texts = more if texts is None else texts.unionByName(more)
         own, other = texts.select(*place, F.col("text").alias("own")), texts.select(F.col("doc_id").alias("p_doc"), F.col("line").alias("p_line"), F.col("text").alias("other"))
         pairs = got.join(own, place).join(other, ["p_doc", "p_line"]).select(*place, "p_doc", "p_line", "cut", "own", "other")
 
