@@ -252,7 +252,8 @@ def _partners(members: DataFrame, width: int) -> DataFrame:
         if held:
             yield from pairs_of(pa.Table.from_batches(held).combine_chunks())
 
-    dealt = members.repartition("key").sortWithinPartitions("key", "doc_id", "line")
+    # by a hash of the key: after a join on the key itself the exchange is left out, and a skewed join's split parts would part a group
+    dealt = members.repartition(F.xxhash64("key")).sortWithinPartitions("key", "doc_id", "line")
     return dealt.mapInArrow(run, "doc_id long, line int, p_doc long, p_line int, cut boolean")
 
 

@@ -293,7 +293,8 @@ def links(distinct: DataFrame, n: int, budget: int = MAX_BITS, hot: int = HOT) -
             u, v = restore(keys[other], order).view(np.int64), restore(keys[label[other]], order).view(np.int64)
             yield pa.RecordBatch.from_arrays([pa.array(u), pa.array(v)], schema=found)
 
-    return groups.repartition(*place).sortWithinPartitions(*place).mapInArrow(solve, "u long, v long")
+    # by a hash of the place: after a join on the place itself the exchange would be left out, and a skewed join parts groups
+    return groups.repartition(F.xxhash64(*place)).sortWithinPartitions(*place).mapInArrow(solve, "u long, v long")
 
 
 def _key(fp, bits: list[int]):
