@@ -38,3 +38,16 @@ def trie(v: DataFrame) -> DataFrame:
 
 def visit_cube(v: DataFrame, *dims: str) -> DataFrame:
     return v.cube(*dims).agg(F.grouping_id().alias("grp"), F.count(F.lit(1)).alias("n"))
+
+
+def list_intersections(v: DataFrame) -> DataFrame:
+    """loc, t_in, next_loc, next_in, n_items of stays that share tags, by intersecting tag lists of neighbouring places.
+
+    What a plain group-by has to do for want of links: every pair of stays, the later begun first after
+    the earlier ended, is intersected.  For small tables only; the path design never does it.
+    """
+    stays = tag_list_stays(v)
+    a = stays.select("loc", "t_in", "t_out", "tags")
+    b = stays.select(F.col("loc").alias("next_loc"), F.col("t_in").alias("next_in"), F.col("tags").alias("next_tags"))
+    met = a.join(b, F.col("next_in") > F.col("t_out")).withColumn("n_items", F.size(F.array_intersect("tags", "next_tags")))
+    return met.where("n_items > 0").select("loc", "t_in", "next_loc", "next_in", F.col("n_items").cast("long").alias("n_items"))

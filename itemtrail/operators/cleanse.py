@@ -19,13 +19,12 @@ def visits(readings: DataFrame, tie: tuple[str, ...] = ("loc",), leave: str = "l
 
     leave: ``last_read`` (latest reading at the place) or ``next_arrival`` (the next visit's t_in).
     open_tail: the last visit of a tag has a null t_out.  max_gap with gap_of(previous, ts): a
-    longer absence starts a new visit.
+    longer absence starts a new visit.  A null place is a place of its own, unlike any other.
     """
     if leave not in ("last_read", "next_arrival"):
         raise ValueError(leave)
     own = Window.partitionBy("tag").orderBy("ts", *tie)
-    last = F.lag("loc").over(own)
-    change = last.isNull() | (last != F.col("loc"))
+    change = (F.row_number().over(own) == 1) | ~F.lag("loc").over(own).eqNullSafe(F.col("loc"))
     if max_gap is not None:
         change = change | (gap_of(F.lag("ts").over(own), F.col("ts")) > max_gap)
     marked = readings.withColumn("change", change.cast("int")).withColumn("run", F.sum("change").over(own))

@@ -19,6 +19,7 @@ class PathCuboid:
     nodes: DataFrame
     tag_leaf: DataFrame
     info: DataFrame | None = None  # tag and its dimensions
+    facts: DataFrame | None = None  # gid, leaf, dims, n and aggregates of each measure
 
     @property
     def stays(self) -> DataFrame:
@@ -37,40 +38,47 @@ class PathCuboid:
 def number_siblings(nodes: DataFrame) -> DataFrame:
     """nodes with ``ord``: the place among siblings by (loc, t_in, t_out), from 0.
 
-    The root may have more children than fit one task, so they are numbered in two phases: ranges
-    of the order, each counted by itself, shifted by what the ranges before it hold.  Deeper
-    siblings are bounded by a bundle's branching and take a window on the parent.
+    Any parent may have more children than fit one task, so all are numbered in two phases: ranges
+    of (parent, order), each counted by itself; a parent that spans ranges is shifted by what the ranges
+    before hold of it.  A range has at most two such parents, so the shifts are few.
     """
     order = ["loc", "t_in", "t_out"]
-    deep = nodes.where("depth > 1").withColumn("ord", F.row_number().over(Window.partitionBy("parent").orderBy(*order)) - 1)
-    top = nodes.where("depth = 1").repartitionByRange("parent", *order)
-    top = stage(top.withColumn("range", F.spark_partition_id()), "root-children")
-    counts = top.groupBy("parent", "range").agg(F.count(F.lit(1)).alias("n"))
-    before = counts.withColumn("before", F.coalesce(F.sum("n").over(Window.partitionBy("parent").orderBy("range").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)))
-    local = top.withColumn("k", F.row_number().over(Window.partitionBy("parent", "range").orderBy(*order)) - 1)
-    wide = local.join(F.broadcast(before.select("parent", "range", "before")), ["parent", "range"])  # one row a range
-    return deep.unionByName(wide.withColumn("ord", (F.col("k") + F.col("before")).cast("int")).select(*deep.columns))
+    ranged = nodes.repartitionByRange("parent", *order)
+    ranged = stage(ranged.withColumn("range", F.spark_partition_id()), "ranged-nodes")
+    counts = ranged.groupBy("parent", "range").agg(F.count(F.lit(1)).alias("n"))
+    wide = counts.join(counts.groupBy("parent").agg(F.count(F.lit(1)).alias("spans")).where("spans > 1"), "parent")
+    before = wide.withColumn("before", F.coalesce(F.sum("n").over(Window.partitionBy("parent").orderBy("range").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)))
+    local = ranged.withColumn("k", F.row_number().over(Window.partitionBy("parent", "range").orderBy(*order)) - 1)
+    shifted = local.join(F.broadcast(before.select("parent", "range", "before")), ["parent", "range"], "left")  # at most two rows a range
+    return shifted.withColumn("ord", (F.col("k") + F.coalesce("before", F.lit(0))).cast("int")).drop("range", "k", "before")
 
 
 def label(nodes: DataFrame, start: int = 0) -> DataFrame:
     """nodes with dotted labels ``gid``: the sibling numbers of all stages below the root ``0``."""
-    nodes = stage(nodes, "bundles")  # read three times below
+    nodes = stage(nodes, "bundles")
     numbered = stage(number_siblings(nodes), "numbered").withColumn("ord", F.col("ord") + F.when(F.col("depth") == 1, F.lit(start)).otherwise(0))
-    ords = numbered.select(F.col("digest").alias("up"), F.col("ord").alias("up_ord"))
-    steps = numbered.select("digest", F.posexplode("above").alias("at", "up")).join(ords, "up")
-    named = steps.groupBy("digest").agg(F.sort_array(F.collect_list(F.struct("at", "up_ord"))).alias("s"))
-    gid = F.concat(F.lit("0."), F.array_join(F.transform("s", lambda x: x["up_ord"].cast("string")), "."))
-    return numbered.join(named.select("digest", gid.alias("gid")), "digest")
+    named = prefix.climb(numbered, F.col("ord"), ".")
+    return numbered.join(named.select("digest", F.concat(F.lit("0."), "text").alias("gid")), "digest")
 
 
-def build(v: DataFrame, info: DataFrame | None = None, key: str = "tag", weight: str | None = None, start: int = 0) -> PathCuboid:
-    """One scan of the visits; everything after works on the staged, much smaller node table."""
-    staged = prefix.stages(v, key, weight)
-    staged = stage(staged, "stages")
+def build(v: DataFrame, info: DataFrame | None = None, key: str = "tag", weight: str | None = None, start: int = 0, level=None, measures: tuple[str, ...] = ()) -> PathCuboid:
+    """The cuboid of visits and item information at a level; everything after one scan of the visits works on what it staged.
+
+    level: a ``measures.Lift`` of places, times and dimensions, after which stages at one place are merged.
+    measures: numeric columns of the visits, kept for each bundle, leaf and info record in ``facts``.
+    """
+    if level is not None:
+        v, info = level.visits(v, key, weight, measures), level.information(info)
+    staged = stage(prefix.stages(v, key, weight, extra=measures), "stages")
     nodes = stage(label(prefix.nodes(staged, weight), start), "nodes")
     leaf = staged.where("last").select(key, *([weight] if weight else []), "digest")
-    tag_leaf = leaf.join(nodes.select("digest", "gid"), "digest").drop("digest")
-    return PathCuboid(nodes, tag_leaf, info)
+    tag_leaf = stage(leaf.join(nodes.select("digest", "gid"), "digest").drop("digest"), "tag-leaf")
+    facts = None
+    if measures:
+        from .measures import node_facts
+
+        facts = stage(node_facts(staged, nodes, tag_leaf, info, measures, key), "facts")
+    return PathCuboid(nodes, tag_leaf, info, facts)
 
 
 def links(nodes: DataFrame, tag_leaf: DataFrame, key: str = "tag") -> DataFrame:
@@ -108,11 +116,47 @@ def expand(c: PathCuboid, gids: DataFrame) -> DataFrame:
     return leaves.join(gids.select("gid").distinct(), "gid").select("gid", "tag")
 
 
-def compact_links(nodes: DataFrame) -> DataFrame:
-    """gid, kept: chains of single children shrink to their lowest bundle; labels stay as they are."""
-    branches = nodes.groupBy("parent").agg(F.count(F.lit(1)).alias("n_children")).withColumnRenamed("parent", "digest")
-    marked = nodes.join(branches, "digest", "left").select("gid", (F.coalesce("n_children", F.lit(0)) != 1).alias("branch"), (F.col("n_ends") > 0).alias("ends"))
-    return marked.select("gid", (F.col("branch") | F.col("ends")).alias("kept"))
+def compact_links(nodes: DataFrame, tag_leaf: DataFrame, key: str = "tag") -> DataFrame:
+    """As ``links``, but chains of single children shrink to their lowest bundle; labels stay as they are.
+
+    A bundle is kept if it branches or items end there; each kept one hangs below the nearest kept
+    one above it, and a leaf of one tag is that tag.
+    """
+    children = nodes.groupBy("parent").agg(F.count(F.lit(1)).alias("n_children")).withColumnRenamed("parent", "digest")
+    marked = nodes.join(children, "digest", "left")
+    kept = stage(marked.where("coalesce(n_children, 0) <> 1 or n_ends > 0").select("gid", "n_items", "n_ends"), "kept-bundles")
+    above = kept.select(F.col("gid").alias("child"), F.explode(L.ancestors(F.col("gid"))).alias("gid")).join(kept.select("gid"), "gid", "left_semi")
+    lowest = above.groupBy("child").agg(F.max_by("gid", F.length("gid")).alias("gid"))
+    single = (F.col("n_items") == 1) & (F.col("n_ends") == 1)
+    tags = tag_leaf.select("gid", F.col(key).cast("string").alias("tag"))
+    down = kept.select(F.col("gid").alias("child"), single.alias("single")).join(lowest, "child", "left").withColumn("gid", F.coalesce("gid", F.lit("0")))
+    nodes_down = down.where(~F.col("single")).select("gid", "child", F.lit("node").alias("kind"))
+    ones = down.where("single").join(tags.withColumnRenamed("gid", "child"), "child").select("gid", F.col("tag").alias("child"), F.lit("tag").alias("kind"))
+    inner = kept.where("n_ends > 0 and n_ends < n_items")
+    stop = inner.select("gid", F.concat(F.lit("s"), "gid").alias("child"), F.lit("stop").alias("kind"))
+    ends = tags.join(kept.where(~single).select("gid", (F.col("n_ends") < F.col("n_items")).alias("goes_on")), "gid")
+    own = ends.select(F.when(F.col("goes_on"), F.concat(F.lit("s"), "gid")).otherwise(F.col("gid")).alias("gid"), F.col("tag").alias("child"), F.lit("tag").alias("kind"))
+    return nodes_down.unionByName(ones).unionByName(stop).unionByName(own)
+
+
+def collapse_tree(nodes: DataFrame) -> DataFrame:
+    """gid, into: the bundle that stands for each one when bundles at their parent's place merge with it.
+
+    The whole run of bundles at one place is one after it, from the earliest entry to the latest
+    leaving; found on the labels, in one step, for runs of any length.
+    """
+    parent = nodes.select(F.col("gid").alias("up"), F.col("loc").alias("up_loc"))
+    heads = nodes.withColumn("up", L.parent(F.col("gid"))).join(parent, "up", "left")
+    heads = stage(heads.where("up_loc is null or up_loc <> loc").select("gid"), "run-heads")
+    above = nodes.select("gid", F.explode(L.ancestors(F.col("gid"), own=True)).alias("into")).join(heads.withColumnRenamed("gid", "into"), "into", "left_semi")
+    return above.groupBy("gid").agg(F.max_by("into", F.length("into")).alias("into"))
+
+
+def merged_tree(nodes: DataFrame) -> DataFrame:
+    """into, loc, t_in, t_out, n_items, n_merged of the tree after ``collapse_tree``."""
+    met = nodes.join(collapse_tree(nodes), "gid")
+    head = F.col("gid") == F.col("into")
+    return met.groupBy("into", "loc").agg(F.min("t_in").alias("t_in"), F.max("t_out").alias("t_out"), F.max(F.when(head, F.col("n_items"))).alias("n_items"), F.count(F.lit(1)).alias("n_merged"))
 
 
 def intervals(nodes: DataFrame) -> DataFrame:
@@ -127,8 +171,11 @@ def intervals(nodes: DataFrame) -> DataFrame:
     return placed.join(below, "gid").select("gid", "lo", (F.col("lo") + F.col("size") - 1).alias("hi"))
 
 
-def roll_up(c: PathCuboid, lift) -> PathCuboid:
-    """A higher cuboid from this one: a leaf fixes its tags' path, so one weighted path a leaf."""
+def roll_up(c: PathCuboid, lift, level=None) -> PathCuboid:
+    """A higher cuboid from this one: a leaf fixes its tags' path, so one weighted path a leaf.
+
+    level: a ``measures.Lift`` whose dimensions are applied to the information.
+    """
     from .paths import collapse
 
     leaves = c.tag_leaf.groupBy("gid").agg(F.count(F.lit(1)).alias("w")).withColumnRenamed("gid", "leaf")
@@ -136,4 +183,4 @@ def roll_up(c: PathCuboid, lift) -> PathCuboid:
     path = steps.join(c.nodes.select("gid", "loc", "t_in", "t_out"), "gid").drop("gid")
     up = build(collapse(lift(path), key="leaf", weight="w"), key="leaf", weight="w")
     moved = c.tag_leaf.withColumnRenamed("gid", "leaf").join(up.tag_leaf.select("leaf", "gid"), "leaf").select("tag", "gid")
-    return PathCuboid(up.nodes, moved, c.info)
+    return PathCuboid(up.nodes, moved, c.info if level is None else level.information(c.info))

@@ -39,3 +39,24 @@ def at(c: PathCuboid, loc: str, t0, t1) -> DataFrame:
 
 def cube(c: PathCuboid, *dims: str) -> DataFrame:
     return c.nodes.cube(*dims).agg(F.grouping_id().alias("grp"), F.sum("n_items").alias("n_items"))
+
+
+def drill_down(c: PathCuboid, places: DataFrame, times: Column) -> DataFrame:
+    """Stays of a finer cuboid behind a cell of a coarser one: its places (loc) and a condition on times."""
+    cell = c.nodes.join(places.select("loc"), "loc", "left_semi").where(times)
+    return cell.groupBy("loc", "t_in", "t_out").agg(F.count(F.lit(1)).alias("n_bundles"), F.sum("n_items").alias("n_items"))
+
+
+def from_to(c: PathCuboid, dim: str) -> DataFrame:
+    """origin, dest, dim, n_items: items that stood at one place and later at another, which counts by cell cannot give."""
+    ends = leaf_info_ends(c, dim)
+    steps = ends.select("leaf", dim, "n", F.explode(L.ancestors(F.col("leaf"), own=True)).alias("gid")).join(c.nodes.select("gid", "loc", "depth"), "gid")
+    a = steps.select("leaf", dim, "n", F.col("loc").alias("origin"), F.col("depth").alias("d1"))
+    b = steps.select("leaf", dim, F.col("loc").alias("dest"), F.col("depth").alias("d2"))
+    pairs = a.join(b, ["leaf", dim]).where("d1 < d2").select("leaf", dim, "n", "origin", "dest").distinct()
+    return pairs.groupBy("origin", "dest", dim).agg(F.sum("n").alias("n_items"))
+
+
+def leaf_info_ends(c: PathCuboid, *dims: str) -> DataFrame:
+    """leaf, dims, n: tags that end at each bundle, by item dimensions."""
+    return c.tag_leaf.join(c.info.select("tag", *dims), "tag").groupBy(F.col("gid").alias("leaf"), *dims).agg(F.count(F.lit(1)).alias("n"))

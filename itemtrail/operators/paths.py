@@ -9,9 +9,9 @@ from pyspark.sql import functions as F
 
 
 def lift(v: DataFrame, loc: Callable[[Column], Column] | DataFrame | None = None, time: Callable[[Column], Column] | None = None) -> DataFrame:
-    """Visits at a higher level.  loc: a column function, or a small table (loc, up) to broadcast."""
+    """Visits at a higher level.  loc: a column function, or a table (loc, up) that has every place."""
     if isinstance(loc, DataFrame):
-        v = v.join(F.broadcast(loc), "loc").withColumn("loc", F.col("up")).drop("up")
+        v = v.join(loc, "loc").withColumn("loc", F.col("up")).drop("up")
     elif loc is not None:
         v = v.withColumn("loc", loc(F.col("loc")))
     if time is not None:
@@ -20,12 +20,14 @@ def lift(v: DataFrame, loc: Callable[[Column], Column] | DataFrame | None = None
 
 
 def collapse(v: DataFrame, tie: tuple[str, ...] = ("t_out", "loc"), key: str = "tag", weight: str | None = None) -> DataFrame:
-    """Adjacent stages at one place become one: first t_in, last t_out; n_stages counts them."""
+    """Adjacent stages at one place become one: first t_in, last t_out; n_stages counts them.
+
+    A null place is a place of its own.
+    """
     own = Window.partitionBy(key).orderBy("t_in", *tie)
-    last = F.lag("loc").over(own)
-    run = F.sum((last.isNull() | (last != F.col("loc"))).cast("int")).over(own)
+    change = (F.row_number().over(own) == 1) | ~F.lag("loc").over(own).eqNullSafe(F.col("loc"))
     keep = [F.first(weight).alias(weight)] if weight else []
-    return v.withColumn("run", run).groupBy(key, "run").agg(F.first("loc").alias("loc"), F.min("t_in").alias("t_in"), F.max("t_out").alias("t_out"), F.count(F.lit(1)).alias("n_stages"), *keep).drop("run")
+    return v.withColumn("change", change.cast("int")).withColumn("run", F.sum("change").over(own)).groupBy(key, "run").agg(F.first("loc").alias("loc"), F.min("t_in").alias("t_in"), F.max("t_out").alias("t_out"), F.count(F.lit(1)).alias("n_stages"), *keep).drop("run")
 
 
 def drop_stages(v: DataFrame, unimportant: Column) -> DataFrame:

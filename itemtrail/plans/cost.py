@@ -5,17 +5,13 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..operators.cuboid import PathCuboid
+from ..operators.cuboid import PathCuboid, compact_links
 
 WIDTH, PAGE = 4, 4096  # bytes of an identifier and of a page
 
 
-def one(df: DataFrame, *cols):
-    return df.agg(*cols)
-
-
-def sizes(c: PathCuboid, v: DataFrame) -> DataFrame:
-    """design, n_rows, n_list_entries, n_bytes for raw visits, tag lists and path labels.
+def sizes(c: PathCuboid, v: DataFrame, compact: bool = False) -> DataFrame:
+    """design, n_rows, n_list_entries, n_bytes for raw visits, tag lists, path labels, and these with compact links.
 
     Every identifier, place, time, count and measure weighs WIDTH bytes.
     """
@@ -23,15 +19,14 @@ def sizes(c: PathCuboid, v: DataFrame) -> DataFrame:
     groups = v.groupBy("loc", "t_in", "t_out").agg(F.count(F.lit(1)).alias("n"))
     nomap = groups.agg(F.count(F.lit(1)).alias("n_rows"), F.sum("n").alias("n_list_entries")).select(F.lit("nomap").alias("design"), "n_rows", "n_list_entries", (F.col("n_rows") * 5 * WIDTH + F.col("n_list_entries") * WIDTH).alias("n_bytes"))
     merged = c.nodes.groupBy("loc", "t_in", "t_out").agg(F.count(F.lit(1)).alias("g")).agg(F.count(F.lit(1)).alias("n_rows"), F.sum("g").alias("labels"))
-    linked = link_units(c)
-    mapped = merged.crossJoin(linked).select(F.lit("map").alias("design"), "n_rows", (F.col("labels") + F.col("units")).alias("n_list_entries"), (F.col("n_rows") * 5 * WIDTH + (F.col("labels") + F.col("units")) * WIDTH).alias("n_bytes"))  # one row by one row
-    return raw.unionByName(nomap).unionByName(mapped)
+    # one row by one row
+    mapped = [merged.crossJoin(units).select(F.lit(name).alias("design"), "n_rows", (F.col("labels") + F.col("units")).alias("n_list_entries"), (F.col("n_rows") * 5 * WIDTH + (F.col("labels") + F.col("units")) * WIDTH).alias("n_bytes")) for name, units in (("map", link_units(c.links)), ("compact", link_units(compact_links(c.nodes, c.tag_leaf))))]
+    return raw.unionByName(nomap).unionByName(mapped[0]).unionByName(mapped[1]) if compact else raw.unionByName(nomap).unionByName(mapped[0])
 
 
-def link_units(c: PathCuboid) -> DataFrame:
+def link_units(links: DataFrame) -> DataFrame:
     """One row, units: a unit for each link key (the root's aside) and one for each child."""
-    l = c.links.where("gid <> '0'")
-    return l.groupBy("gid").agg(F.count(F.lit(1)).alias("k")).agg((F.count(F.lit(1)) + F.sum("k")).alias("units"))
+    return links.where("gid <> '0'").groupBy("gid").agg(F.count(F.lit(1)).alias("k")).agg((F.count(F.lit(1)) + F.sum("k")).alias("units"))
 
 
 def compression(size: DataFrame) -> DataFrame:

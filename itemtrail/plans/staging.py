@@ -1,14 +1,38 @@
-"""Intermediate tables in the folder that driver and executors share, so lost executors cost no recompute."""
+"""Intermediate and kept tables in the folder that driver and executors share, so lost executors cost no recompute."""
 
 from __future__ import annotations
 
+import atexit
 import uuid
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, SparkSession
+
+
+def shared_folder(spark: SparkSession) -> str:
+    """As the cluster sets it; where it is unset, a session on one machine uses the warehouse folder."""
+    path = spark.conf.get("spark.checkpoint.dir", None)
+    if not path and not spark.sparkContext.master.startswith("local["):
+        raise RuntimeError("set spark.checkpoint.dir to a folder that the driver and all executors share")
+    return path or f"{spark.conf.get('spark.sql.warehouse.dir')}/shared"
 
 
 def stage(df: DataFrame, what: str) -> DataFrame:
-    spark = df.sparkSession
-    path = f"{spark.conf.get('spark.checkpoint.dir', None) or '/tmp/checkpoints'}/{what}-{uuid.uuid4().hex}"
+    """df written as Parquet and reread; the files go when the driver ends."""
+    path = f"{shared_folder(df.sparkSession)}/{what}-{uuid.uuid4().hex}"
     df.write.parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
+    atexit.register(remove, df.sparkSession, path)
+    return df.sparkSession.read.schema(df.schema).parquet(path)
+
+
+def remove(spark: SparkSession, path: str) -> None:
+    try:
+        at = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+        at.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(at, True)
+    except Exception:  # the session may be gone by now; the cluster's own cleaning then applies
+        pass
+
+
+def bytes_of(spark: SparkSession, path: str) -> int:
+    """Bytes of all files below a path, asked of the file system that holds it."""
+    at = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+    return at.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).getContentSummary(at).getLength()

@@ -8,9 +8,9 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from .functions import labels as L
-from .operators import baselines, cleanse, cuboid, growth, mining, olap, paths, pathquery, prefix
+from .operators import baselines, cleanse, cuboid, growth, measures, mining, olap, paths, pathquery, prefix
 from .operators.pathquery import PathQuery, Stage
-from .plans import cost, lattice, planner
+from .plans import cost, lattice, pages, planner, warehouse
 from .sources import fixtures as fx
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
@@ -71,15 +71,16 @@ def _labels(v: str, depth: int) -> str:
 
 
 def _conv(spark, sf_dir):
-    return cuboid.build(fx.conversation_visits(spark, sf_dir))
+    return warehouse.kept(spark, "conversations", sf_dir, make=lambda: cuboid.build(fx.conversation_visits(spark, sf_dir)))
 
 
-def _synth(spark, sf_dir, shared=False):
-    return cuboid.build(fx.synth_visits(spark, sf_dir, shared=shared), fx.synth_info(spark, sf_dir))
+def _synth(spark, sf_dir, shared=False, vector="c"):
+    sizes = fx.BULKINESS[vector]
+    return warehouse.kept(spark, f"synth-{vector}", sf_dir, shared, make=lambda: cuboid.build(fx.synth_visits(spark, sf_dir, sizes, shared=shared), fx.synth_info(spark, sf_dir, sizes)))
 
 
 def _orders(spark, sf_dir):
-    return cuboid.build(fx.order_region_visits(spark, sf_dir), fx.order_info(spark, sf_dir))
+    return warehouse.kept(spark, "orders", sf_dir, make=lambda: cuboid.build(fx.order_region_visits(spark, sf_dir), fx.order_info(spark, sf_dir)))
 
 
 def _event_visits(spark, sf_dir):
@@ -196,15 +197,14 @@ def info_rollup(spark, sf_dir):
 
 
 def _by_text(nodes: DataFrame) -> DataFrame:
-    own = nodes.select("digest", "depth", "n_items", F.posexplode("above").alias("at", "up"))
-    names = nodes.select(F.col("digest").alias("up"), F.concat_ws("", "loc", F.lit("@"), F.col("t_in").cast("string"), F.lit("-"), F.col("t_out").cast("string")).alias("s"))
-    joined = own.join(names, "up").groupBy("digest", "depth", "n_items").agg(F.sort_array(F.collect_list(F.struct("at", "s"))).alias("p"))
-    return joined.select(F.array_join(F.transform("p", lambda x: x["s"]), ">").alias("path_text"), F.col("depth").cast("long").alias("depth"), "n_items")
+    own = F.concat_ws("", "loc", F.lit("@"), F.col("t_in").cast("string"), F.lit("-"), F.col("t_out").cast("string"))
+    named = prefix.climb(nodes, own, ">")
+    return nodes.join(named, "digest").select(F.col("text").alias("path_text"), F.col("depth").cast("long").alias("depth"), "n_items")
 
 
 @query(f"SELECT path path_text, depth, count(*) n_items FROM {_node_paths(CONV)} p GROUP BY 1, 2")
 def path_nodes_conversations(spark, sf_dir):
-    return _by_text(prefix.nodes(prefix.stages(fx.conversation_visits(spark, sf_dir))))
+    return _by_text(_conv(spark, sf_dir).nodes)
 
 
 @query(f"SELECT path path_text, CAST(depth AS INTEGER) depth, count(*) n_items FROM {_node_paths(CONV)} p GROUP BY 1, 2")
@@ -214,7 +214,7 @@ def path_nodes_by_level(spark, sf_dir):
 
 @query(f"SELECT path path_text, depth, count(*) n_items FROM {_node_paths('(SELECT tag, loc, t_in, t_out FROM ' + REGION_YEARS + ' y)')} p GROUP BY 1, 2")
 def path_nodes_orders(spark, sf_dir):
-    return _by_text(prefix.nodes(prefix.stages(fx.order_region_visits(spark, sf_dir))))
+    return _by_text(_orders(spark, sf_dir).nodes)
 
 
 @query(f"SELECT gid, loc, t_in, t_out, n_items FROM {_labels(CONV, 8)} l")
@@ -278,32 +278,203 @@ _UNITS = f"(SELECT (SELECT count(*) FROM {_MAP} a WHERE depth > 1) + (SELECT cou
 UNION ALL SELECT 'nomap', count(*), CAST(sum(n) AS BIGINT), CAST(count(*) * 20 + sum(n) * 4 AS BIGINT) FROM (SELECT count(*) n FROM {SYNTH} v GROUP BY loc, t_in, t_out) x
 UNION ALL SELECT 'map', m.n_rows, m.g + u.units, m.n_rows * 20 + (m.g + u.units) * 4 FROM (SELECT count(*) n_rows, CAST(sum(g) AS BIGINT) g FROM (SELECT count(*) g FROM {_MAP} k GROUP BY loc, t_in, t_out) y) m, {_UNITS} u""")
 def cuboid_sizes(spark, sf_dir):
-    v = fx.synth_visits(spark, sf_dir)
-    return cost.sizes(cuboid.build(v), v)
+    return cost.sizes(_synth(spark, sf_dir), fx.synth_visits(spark, sf_dir))
 
 
 @query(f"SELECT units FROM {_UNITS} u")
 def storage_units(spark, sf_dir):
-    return cost.link_units(_synth(spark, sf_dir))
+    return cost.link_units(_synth(spark, sf_dir).links)
 
 
-@query()
+def _sizes_sql(v: str) -> str:
+    """design, n_bytes of raw visits, tag lists, labels with links, and labels with compact links; all paths equally long."""
+    return f"""(WITH p AS MATERIALIZED (SELECT * FROM {_node_paths(v)} x), n AS (SELECT path, any_value(loc) loc, any_value(t_in) t_in, any_value(t_out) t_out, any_value(depth) depth, count(*) n FROM p GROUP BY path),
+ last AS (SELECT max(depth) d FROM p), kids AS (SELECT a.path, count(DISTINCT b.path) kids FROM p a JOIN p b ON a.tag = b.tag AND b.depth = a.depth + 1 GROUP BY a.path),
+ k AS MATERIALIZED (SELECT n.path, n.depth, n.n, n.depth = (SELECT d FROM last) ends FROM n LEFT JOIN kids ON n.path = kids.path WHERE coalesce(kids, 0) <> 1),
+ top AS (SELECT p.tag, min(p.depth) d FROM p JOIN k ON p.path = k.path GROUP BY p.tag), lowest AS (SELECT count(DISTINCT k.path) c FROM k JOIN p ON p.path = k.path JOIN top ON top.tag = p.tag WHERE p.depth = top.d),
+ raw AS (SELECT count(*) * 16 b FROM p), stays AS (SELECT count(*) r, sum(c) e FROM (SELECT count(*) c FROM p GROUP BY loc, t_in, t_out) y),
+ mapped AS (SELECT sum(g) g FROM (SELECT count(*) g FROM n GROUP BY loc, t_in, t_out) z), tags AS (SELECT count(DISTINCT tag) t FROM p),
+ plain AS (SELECT (SELECT count(*) FROM n WHERE depth > 1) + (SELECT count(*) FROM n) + (SELECT t FROM tags) u),
+ compact AS (SELECT count(*) - (SELECT c FROM lowest) + coalesce(sum(CASE WHEN ends AND n > 1 THEN n ELSE 0 END), 0) + count(*) - coalesce(sum(CASE WHEN ends AND n = 1 THEN 1 ELSE 0 END), 0) u FROM k)
+ SELECT 'raw' design, CAST(b AS BIGINT) n_bytes FROM raw UNION ALL SELECT 'nomap', CAST(r * 20 + e * 4 AS BIGINT) FROM stays
+ UNION ALL SELECT 'map', CAST(r * 20 + (g + u) * 4 AS BIGINT) FROM stays, mapped, plain UNION ALL SELECT 'compact', CAST(r * 20 + (g + u) * 4 AS BIGINT) FROM stays, mapped, compact)"""
+
+
+def _saved_sql(v: str, column: str, value: str) -> str:
+    return f"SELECT {value} AS {column}, s.design, s.n_bytes, round(1 - s.n_bytes / r.n_bytes, 6) saved FROM {_sizes_sql(v)} s, (SELECT count(*) * 16 n_bytes FROM {v} y) r"
+
+
+def _sizes_of(c: cuboid.PathCuboid, v: DataFrame) -> DataFrame:
+    return cost.compression(cost.sizes(c, v, compact=True).select("design", "n_bytes"))
+
+
+@query(" UNION ALL ".join(_saved_sql(fx.synth_sql(sizes, shared=True), "vector", f"'{name}'") for name, sizes in fx.BULKINESS.items()))
 def compression_by_bulkiness(spark, sf_dir):
     out = None
     for name, sizes in fx.BULKINESS.items():
-        v = fx.synth_visits(spark, sf_dir, sizes)
-        one = cost.compression(cost.sizes(cuboid.build(v), v)).withColumn("vector", F.lit(name))
+        one = _sizes_of(_synth(spark, sf_dir, True, name), fx.synth_visits(spark, sf_dir, sizes, shared=True)).withColumn("vector", F.lit(name))
         out = one if out is None else out.unionByName(one)
     return out
 
 
-@query()
+def _part_sql(v: str, parts: int) -> str:
+    return f"(SELECT * FROM {v} q WHERE tag < (SELECT count(*) // {parts} FROM orders))"
+
+
+@query(" UNION ALL ".join(_saved_sql(_part_sql(SYNTH_SHARED, k), "parts", str(k)) for k in (20, 5, 2, 1)))
+def compression_by_size(spark, sf_dir):
+    """The designs' sizes over a twentieth, a fifth, a half and all of the visits."""
+    v, n, out = fx.synth_visits(spark, sf_dir, shared=True), fx.table(spark, sf_dir, "orders").count(), None
+    for k in (20, 5, 2, 1):
+        part = v.where(F.col("tag") < n // k)
+        c = _synth(spark, sf_dir, True) if k == 1 else warehouse.kept(spark, f"synth-part-{k}", sf_dir, make=lambda part=part: cuboid.build(part))
+        one = _sizes_of(c, part).withColumn("parts", F.lit(k))
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
+LEVELS = (0, 1, 2, 3)
+MINUTES = (1, 60, 1440, 10080)
+
+
+def _zone(level: int) -> str:
+    """The place at a level, in SQL that both engines read: nation, region, zone, anywhere."""
+    return {1: "r_name", 2: "CASE WHEN n_regionkey <= 1 THEN 'upstream' WHEN n_regionkey = 2 THEN 'midstream' ELSE 'retail' END", 3: "'*'"}[level]
+
+
+def _level_sql(level: int) -> str:
+    if not level:
+        return SYNTH_SHARED
+    m = MINUTES[level]
+    lifted = f"(SELECT tag, {_zone(level)} loc, t_in // {m} t_in, t_out // {m} t_out FROM {SYNTH_SHARED} s JOIN nation ON n_name = s.loc JOIN region ON n_regionkey = r_regionkey)"
+    return f"(SELECT tag, loc, t_in, t_out FROM {_collapsed(lifted, 't_in, t_out, loc')} w)"
+
+
+def _lift(spark, sf_dir, level: int) -> measures.Lift:
+    n, r = fx.table(spark, sf_dir, "nation"), fx.table(spark, sf_dir, "region")
+    places = n.join(r, n["n_regionkey"] == r["r_regionkey"]).select(F.col("n_name").alias("loc"), F.expr(_zone(level)).alias("up"))
+    return measures.Lift(places, lambda t: F.floor(t / MINUTES[level]), {"product": (lambda c: F.floor(c / 10**level)) if level < 3 else None})
+
+
+def _at_level(spark, sf_dir, level: int, direct: bool = False) -> cuboid.PathCuboid:
+    """The level's cuboid: from the base cuboid, or directly from the visits; kept either way."""
+    if not level:
+        return _synth(spark, sf_dir, True)
+    if direct:
+        return warehouse.kept(spark, f"synth-direct-{level}", sf_dir, make=lambda: cuboid.build(fx.synth_visits(spark, sf_dir, shared=True), fx.synth_info(spark, sf_dir), level=_lift(spark, sf_dir, level)))
+    return warehouse.kept(spark, f"synth-level-{level}", sf_dir, make=lambda: cuboid.roll_up(_synth(spark, sf_dir, True), lambda v: paths.lift(v, _lift(spark, sf_dir, level).loc, _lift(spark, sf_dir, level).time), _lift(spark, sf_dir, level)))
+
+
+@query(" UNION ALL ".join(_saved_sql(_level_sql(k), "level", str(k)).replace(f"(SELECT count(*) * 16 n_bytes FROM {_level_sql(k)} y)", f"(SELECT count(*) * 16 n_bytes FROM {SYNTH_SHARED} y)") for k in LEVELS))
 def compression_by_level(spark, sf_dir):
-    c = _synth(spark, sf_dir, shared=True)
+    """Sizes at four levels of places, times and products, against the raw visits at level 0."""
+    raw = fx.synth_visits(spark, sf_dir, shared=True).agg((F.count(F.lit(1)) * 16).alias("raw_bytes"))
+    out = None
+    for k in LEVELS:
+        c = _at_level(spark, sf_dir, k)
+        size = cost.sizes(c, cuboid.reconstruct(c), compact=True)
+        one = size.crossJoin(F.broadcast(raw)).select(F.lit(k).alias("level"), "design", "n_bytes", F.round(1 - F.col("n_bytes") / F.col("raw_bytes"), 6).alias("saved"))  # raw is one row
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
+@query(" UNION ALL ".join(f"SELECT {k} AS level, count(*) stay_rows, CAST(sum(g) AS BIGINT) labels, CAST(sum(n) AS BIGINT) n_items FROM (SELECT count(*) g, sum(n) n FROM (SELECT path, loc, t_in, t_out, count(*) n FROM {_node_paths(_level_sql(k))} p GROUP BY 1, 2, 3, 4) a GROUP BY loc, t_in, t_out) b" for k in LEVELS))
+def stay_rows_by_level(spark, sf_dir):
+    out = None
+    for k in LEVELS:
+        one = cuboid.stay_rows(_at_level(spark, sf_dir, k).nodes).agg(F.count(F.lit(1)).alias("stay_rows"), F.sum("n_bundles").alias("labels"), F.sum("n_items").alias("n_items")).withColumn("level", F.lit(k))
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
+@query(" UNION ALL ".join(f"SELECT {k} AS level, loc, t_in, t_out, count(*) n_bundles, CAST(sum(n) AS BIGINT) n_items FROM (SELECT path, loc, t_in, t_out, count(*) n FROM {_node_paths(_level_sql(k))} p GROUP BY 1, 2, 3, 4) x GROUP BY 1, 2, 3, 4" for k in (1, 2, 3)))
+def direct_levels(spark, sf_dir):
+    """Each level built from the visits; the same as by roll-up."""
+    out = None
+    for k in (1, 2, 3):
+        one = cuboid.stay_rows(_at_level(spark, sf_dir, k, direct=True).nodes).withColumn("level", F.lit(k))
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
+@query()
+def build_times(spark, sf_dir):
+    """level, source, seconds of building each level from the visits and from the level below; a measurement, so without SQL."""
+    from time import perf_counter
+
+    v, info = fx.synth_visits(spark, sf_dir, shared=True), fx.synth_info(spark, sf_dir)
+    below, rows = _synth(spark, sf_dir, True), []
+    for k in (1, 2, 3):
+        level = _lift(spark, sf_dir, k)
+        began = perf_counter()
+        cuboid.build(v, info, level=level)
+        rows.append((k, "visits", perf_counter() - began))
+        step = _lift(spark, sf_dir, k) if k == 1 else _step(spark, sf_dir, k)
+        began = perf_counter()
+        below = cuboid.roll_up(below, lambda x, step=step: paths.lift(x, step.loc, step.time), step)
+        rows.append((k, "level below", perf_counter() - began))
+    return spark.createDataFrame(rows, "level int, source string, seconds double")
+
+
+def _step(spark, sf_dir, k: int) -> measures.Lift:
+    """From level k - 1 to k."""
+    n, r = fx.table(spark, sf_dir, "nation"), fx.table(spark, sf_dir, "region")
+    places = n.join(r, n["n_regionkey"] == r["r_regionkey"]).select(F.expr(_zone(k - 1)).alias("loc"), F.expr(_zone(k)).alias("up")).distinct()
+    return measures.Lift(places, lambda t: F.floor(t / (MINUTES[k] // MINUTES[k - 1])), {"product": (lambda c: F.floor(c / 10)) if k < 3 else None})
+
+
+# --- page reads
+
+
+def _io_sql(sizes: tuple[int, ...], parts: int = 1) -> str:
+    """design, mean_pages of the random path queries, matched on tags and path texts."""
+    p = _node_paths(_part_sql(fx.synth_sql(sizes), parts))
+    return f"""(WITH p AS MATERIALIZED (SELECT * FROM {p} x), np AS (SELECT least(1000, count(*)) np FROM part), base AS (SELECT count(*) // 20 b FROM orders),
+ t0 AS (SELECT i qid, (i * 7919) % b tag, 2 + i % 3 k FROM range({pages.N_QUERIES}) r(i), base),
+ picked AS (SELECT DISTINCT qid, tag, k, (qid + j) % 4 + 1 stage FROM t0, range(3) r(j) WHERE j < k - 1 UNION SELECT qid, tag, k, 5 FROM t0),
+ qp AS MATERIALIZED (SELECT qid, k, CASE WHEN qid % 5 = 0 THEN k + 1 - r ELSE r END pos, loc, t_in FROM (SELECT c.*, p.loc, p.t_in, row_number() OVER (PARTITION BY qid ORDER BY stage) r FROM picked c JOIN p ON p.tag = c.tag AND p.depth = c.stage) a),
+ q AS MATERIALIZED (SELECT t0.qid, t0.k, t0.tag // {sizes[0]} % np + CASE WHEN t0.qid % 7 = 0 THEN 1 ELSE 0 END product, qp.t_in - {pages.AROUND} a, qp.t_in + {pages.AROUND} z FROM t0 JOIN qp ON qp.qid = t0.qid AND qp.pos = t0.k, np),
+ n AS MATERIALIZED (SELECT path, any_value(loc) loc, any_value(t_in) t_in, count(*) n FROM p GROUP BY path), s AS MATERIALIZED (SELECT loc, t_in, t_out, count(*) n FROM p GROUP BY 1, 2, 3),
+ place AS (SELECT qid, sum(ceil(coalesce(v, 0) * 8 / 4096)) v, sum(ceil(coalesce(g, 0) * 4 / 4096)) g FROM qp LEFT JOIN (SELECT loc, count(*) v FROM p GROUP BY 1) x ON x.loc = qp.loc LEFT JOIN (SELECT loc, count(*) g FROM n GROUP BY 1) y ON y.loc = qp.loc GROUP BY qid),
+ times AS (SELECT qid, ceil((SELECT count(*) FROM p WHERE t_in BETWEEN a AND z) * 8 / 4096) v, ceil((SELECT count(*) FROM n WHERE t_in BETWEEN a AND z) * 4 / 4096) g FROM q),
+ prod AS (SELECT qid, ceil(coalesce(c, 0) * 8 / 4096) c FROM q LEFT JOIN (SELECT CAST(o_orderkey AS BIGINT) // {sizes[0]} % np product, count(*) c FROM orders, np GROUP BY 1) x ON x.product = q.product),
+ hit AS MATERIALIZED (SELECT qp.qid, qp.pos, qp.k, p.* FROM qp JOIN p ON p.loc = qp.loc JOIN q ON q.qid = qp.qid WHERE qp.pos < qp.k OR p.t_in BETWEEN q.a AND q.z),
+ good AS MATERIALIZED (SELECT qid, tag FROM (SELECT *, lag(t_in) OVER (PARTITION BY qid, tag ORDER BY pos) before FROM hit) x GROUP BY qid, tag, k HAVING count(*) = k AND bool_and(coalesce(t_in > before, true))),
+ rec AS MATERIALIZED (SELECT h.* FROM hit h JOIN good g ON g.qid = h.qid AND g.tag = h.tag JOIN q ON q.qid = h.qid, np WHERE h.tag // {sizes[0]} % np = q.product),
+ raw AS (SELECT qid, least(count(*), (SELECT ceil(count(*) * 16 / 4096) FROM p)) m FROM rec GROUP BY qid),
+ lists AS (SELECT qid, least(count(*), (SELECT ceil(count(*) * 20 / 4096) FROM s)) + sum(ceil(n * 4 / 4096)) m FROM (SELECT DISTINCT r.qid, s.* FROM rec r JOIN s ON s.loc = r.loc AND s.t_in = r.t_in AND s.t_out = r.t_out) x GROUP BY qid),
+ ends AS (SELECT x.qid, ceil(sum(n.n) * 4 / 4096) u FROM (SELECT DISTINCT h.qid, h.path FROM hit h JOIN good g ON g.qid = h.qid AND g.tag = h.tag WHERE h.pos = h.k) x JOIN n ON n.path = x.path GROUP BY x.qid),
+ st AS (SELECT qid, count(*) c FROM (SELECT DISTINCT h.qid, loc, t_in, t_out FROM hit h JOIN good g ON g.qid = h.qid AND g.tag = h.tag WHERE h.pos = 1 OR h.pos = h.k) x GROUP BY qid),
+ map AS (SELECT st.qid, least(st.c, (SELECT ceil(count(*) * 20 / 4096) FROM s)) + u m FROM st JOIN ends ON ends.qid = st.qid)
+ SELECT 'raw' design, round(avg(place.v + times.v + prod.c + coalesce(m, 0)), 6) mean_pages FROM place JOIN times ON times.qid = place.qid JOIN prod ON prod.qid = place.qid LEFT JOIN raw ON raw.qid = place.qid
+ UNION ALL SELECT 'nomap', round(avg(place.v + times.v + prod.c + coalesce(m, 0)), 6) FROM place JOIN times ON times.qid = place.qid JOIN prod ON prod.qid = place.qid LEFT JOIN lists ON lists.qid = place.qid
+ UNION ALL SELECT 'map', round(avg(place.g + times.g + coalesce(m, 0)), 6) FROM place JOIN times ON times.qid = place.qid LEFT JOIN map ON map.qid = place.qid)"""
+
+
+def _io(spark, sf_dir, vector: str, parts: int = 1) -> DataFrame:
+    sizes = fx.BULKINESS[vector]
+    n, products = fx.table(spark, sf_dir, "orders").count(), min(1000, fx.table(spark, sf_dir, "part").count())
+    v, info = fx.synth_visits(spark, sf_dir, sizes).where(F.col("tag") < n // parts), fx.synth_info(spark, sf_dir, sizes)
+    c = _synth(spark, sf_dir, False, vector) if parts == 1 else warehouse.kept(spark, f"synth-read-{parts}", sf_dir, make=lambda: cuboid.build(v, info))
+    q, places = pages.random_queries(spark, v, n // 20, sizes[0], products)
+    return pages.mean_reads(pages.reads(v, c, info, q, places))
+
+
+@query(" UNION ALL ".join(f"SELECT {k} AS parts, design, mean_pages FROM {_io_sql(fx.BULKINESS['c'], k)} z" for k in (5, 2, 1)))
+def io_by_size(spark, sf_dir):
+    """Mean pages of 100 random path queries over a fifth, a half and all of the visits."""
+    out = None
+    for k in (5, 2, 1):
+        one = _io(spark, sf_dir, "c", k).withColumn("parts", F.lit(k))
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
+@query(" UNION ALL ".join(f"SELECT '{k}' AS vector, design, mean_pages FROM {_io_sql(sizes)} z" for k, sizes in fx.BULKINESS.items()))
+def io_by_bulkiness(spark, sf_dir):
     out = None
-    for level, minutes in enumerate((1, 60, 1440, 10080)):
-        up = c if level == 0 else cuboid.roll_up(c, lambda v, m=minutes: paths.lift(v, time=lambda t: F.floor(t / m)))
-        one = cuboid.stay_rows(up.nodes).agg(F.count(F.lit(1)).alias("stay_rows"), F.sum("n_bundles").alias("labels")).withColumn("level", F.lit(level))
+    for k in fx.BULKINESS:
+        one = _io(spark, sf_dir, k).withColumn("vector", F.lit(k))
         out = one if out is None else out.unionByName(one)
     return out
 
@@ -486,17 +657,6 @@ def random_path_suite(spark, sf_dir):
     return spark.range(N_QUERIES).select(F.col("id").alias("qid")).join(m, "qid", "left").select(F.col("qid").alias("query_id"), F.coalesce("n_items", F.lit(0)).alias("n_items"), F.coalesce("sum_transit", F.lit(0)).alias("sum_transit"))
 
 
-@query(f"""SELECT n_nationkey::BIGINT query_id, CAST(ceil(raw * 8 / 4096) AS BIGINT) raw_pages, CAST(ceil(nomap * 8 / 4096) AS BIGINT) nomap_pages, CAST(ceil(labels * 4 / 4096) AS BIGINT) map_pages
-FROM (SELECT loc, count(*) raw FROM {SYNTH} v GROUP BY loc) a JOIN (SELECT loc, count(*) nomap FROM (SELECT DISTINCT loc, t_in, t_out, tag FROM {SYNTH} v) x GROUP BY loc) b ON a.loc = b.loc JOIN (SELECT loc, count(*) labels FROM {_MAP} m GROUP BY loc) c ON c.loc = a.loc JOIN nation ON n_name = a.loc""")
-def io_pages_model(spark, sf_dir):
-    """Index pages that one stage predicate on each place reads in the three designs."""
-    v, c = fx.synth_visits(spark, sf_dir), _synth(spark, sf_dir)
-    raw = v.groupBy("loc").agg(F.count(F.lit(1)).alias("raw"))
-    labels = c.nodes.groupBy("loc").agg(F.count(F.lit(1)).alias("labels"))
-    nation = fx.table(spark, sf_dir, "nation").select(F.col("n_nationkey").cast("long").alias("query_id"), F.col("n_name").alias("loc"))
-    return raw.join(labels, "loc").join(F.broadcast(nation), "loc").select("query_id", cost.pages(F.col("raw"), 8).alias("raw_pages"), cost.pages(F.col("raw"), 8).alias("nomap_pages"), cost.pages(F.col("labels"), 4).alias("map_pages"))
-
-
 _FIRST_LAST = f"(SELECT tag, max(CASE WHEN k = 1 THEN loc END) || '>' || max(CASE WHEN k = 2 THEN loc END) path, CAST(max(CASE WHEN k = 1 THEN t_in END) AS BIGINT) AS \"year\" FROM (SELECT *, row_number() OVER (PARTITION BY tag ORDER BY run) k FROM {REGION_YEARS} r) x GROUP BY tag HAVING count(*) >= 2)"
 
 
@@ -521,14 +681,25 @@ def defect_lift(spark, sf_dir):
 @query(f"SELECT loc, count(*) n_visits FROM {SYNTH} v GROUP BY loc")
 def incremental_union(spark, sf_dir):
     v = fx.synth_visits(spark, sf_dir)
-    c = growth.append_union(cuboid.build(v.where("t_in % 8000 < 4000")), v.where("t_in % 8000 >= 4000"))
+    half = warehouse.kept(spark, "synth-half", sf_dir, make=lambda: cuboid.build(v.where("t_in % 8000 < 4000")))
+    c = growth.append_union(half, v.where("t_in % 8000 >= 4000"))
     return c.nodes.groupBy("loc").agg(F.sum("n_items").alias("n_visits"))
 
 
 @query(f"SELECT tag, loc, t_in, t_out FROM {CONV} v")
 def incremental_linked(spark, sf_dir):
     v = fx.conversation_visits(spark, sf_dir)
-    return cuboid.reconstruct(growth.append_linked(cuboid.build(v.where("t_in <= 1")), v.where("t_in > 1")))
+    first = warehouse.kept(spark, "conversations-first", sf_dir, make=lambda: cuboid.build(v.where("t_in <= 1")))
+    return cuboid.reconstruct(growth.append_linked(first, v.where("t_in > 1"), high_water=1))
+
+
+@query(f"SELECT path path_text, depth, count(*) n_items FROM {_node_paths(CONV)} p GROUP BY 1, 2")
+def incremental_nodes(spark, sf_dir):
+    """Bundles after two linked appends, with their counts: those of one build over all visits."""
+    v = fx.conversation_visits(spark, sf_dir)
+    c = warehouse.kept(spark, "conversations-first", sf_dir, make=lambda: cuboid.build(v.where("t_in <= 1")))
+    c = growth.append_linked(growth.append_linked(c, v.where("t_in = 2")), v.where("t_in > 2"))
+    return _by_text(c.nodes)
 
 
 @query(f"SELECT loc, t_in, faded, count(*) n FROM (SELECT CASE WHEN year(ts) < 1996 THEN region ELSE loc END loc, CASE WHEN year(ts) < 1996 THEN date_trunc('year', ts) ELSE date_trunc('month', ts) END t_in, year(ts) < 1996 faded FROM {ORDERS} o) x GROUP BY 1, 2, 3")
@@ -582,9 +753,95 @@ def frequent_segments(spark, sf_dir):
     return mining.frequent_segments(_event_visits(spark, sf_dir), 3, 10)
 
 
-@query("SELECT event_type AS level, count(*) n FROM events GROUP BY 1 ORDER BY 2 DESC, 1 LIMIT 3")
+# --- the kept store of cuboids
+
+QUERY_LOG = "(SELECT CAST(least(user_id % 5, 3) AS VARCHAR) || '.' || CAST(least(user_id % 7, 3) AS VARCHAR) || '.0' AS level FROM events)"
+
+
+def _log(spark, sf_dir) -> DataFrame:
+    """A log of asked levels, one for each event, by the user that asks."""
+    u = F.col("user_id")
+    return fx.table(spark, sf_dir, "events").select(F.concat_ws(".", F.least(u % 5, F.lit(3)).cast("string"), F.least(u % 7, F.lit(3)).cast("string"), F.lit("0")).alias("level"))
+
+
+@query(f"SELECT level, count(*) n FROM {QUERY_LOG} l GROUP BY 1 ORDER BY 2 DESC, 1 LIMIT 3")
 def popular_levels(spark, sf_dir):
-    return lattice.popular(fx.table(spark, sf_dir, "events").select(F.col("event_type").alias("level")), 3)
+    return lattice.popular(_log(spark, sf_dir), 3)
+
+
+def _warehouse(spark, sf_dir, name: str) -> tuple[warehouse.Warehouse, object]:
+    """A store with the base cuboid over places and times, and how to roll it up."""
+    from .plans.staging import shared_folder
+    from uuid import uuid4
+
+    w = warehouse.Warehouse(spark, f"{shared_folder(spark)}/warehouse-{name}-{uuid4().hex}")
+    base = lattice.Level()
+    w.lattice.add(base, 1 << 62, _synth(spark, sf_dir, True))
+
+    def roll(c, source, level):
+        up = _lift(spark, sf_dir, level.loc).loc if level.loc and not source.loc else _step_places(spark, sf_dir, source.loc, level.loc) if level.loc != source.loc else None
+        k = MINUTES[level.time] // MINUTES[source.time]
+        return cuboid.roll_up(c, lambda v: paths.lift(v, up, (lambda t: F.floor(t / k)) if k > 1 else None))
+
+    return w, roll
+
+
+def _step_places(spark, sf_dir, a: int, b: int) -> DataFrame:
+    n, r = fx.table(spark, sf_dir, "nation"), fx.table(spark, sf_dir, "region")
+    return n.join(r, n["n_regionkey"] == r["r_regionkey"]).select(F.expr(_zone(a)).alias("loc"), F.expr(_zone(b)).alias("up")).distinct()
+
+
+def _popular_sql(level: str) -> str:
+    loc, time, _ = (int(x) for x in level.split("."))
+    place = _zone(loc) if loc else "s.loc"
+    lifted = f"(SELECT tag, {place} loc, t_in // {MINUTES[time]} t_in, t_out // {MINUTES[time]} t_out FROM {SYNTH_SHARED} s JOIN nation ON n_name = s.loc JOIN region ON n_regionkey = r_regionkey)"
+    v = f"(SELECT tag, loc, t_in, t_out FROM {_collapsed(lifted, 't_in, t_out, loc')} w)"
+    return f"SELECT '{level}' AS level, count(*) stay_rows, CAST(sum(n) AS BIGINT) n_items FROM (SELECT count(*) n FROM {v} p GROUP BY loc, t_in, t_out) b"
+
+
+@query(" UNION ALL ".join(_popular_sql(f"{a}.{b}.0") for a, b in ((1, 1), (2, 1), (3, 3))))
+def materialised_levels(spark, sf_dir):
+    """Levels kept in ascending order, each from the nearest cuboid that was kept before it."""
+    w, roll = _warehouse(spark, sf_dir, "levels")
+    out = None
+    for level in (lattice.Level(1, 1), lattice.Level(2, 1), lattice.Level(3, 3)):
+        c = w.at(level, roll)
+        one = cuboid.stay_rows(c.nodes).agg(F.count(F.lit(1)).alias("stay_rows"), F.sum("n_items").alias("n_items")).withColumn("level", F.lit(level.name))
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
+@query("SELECT * FROM (VALUES ('1.1.0', '0.0.0'), ('2.2.0', '1.1.0'), ('3.3.0', '2.2.0')) x(level, source)")
+def nearest_levels(spark, sf_dir):
+    """Which kept cuboid answers a level: the smallest that is not above it."""
+    w, roll = _warehouse(spark, sf_dir, "nearest")
+    rows = []
+    for level in (lattice.Level(1, 1), lattice.Level(2, 2), lattice.Level(3, 3)):
+        rows.append((level.name, w.lattice.source_for(level).name))
+        w.at(level, roll)
+    return spark.createDataFrame(rows, "level string, source string")
+
+
+@query(f"SELECT s.loc, count(*) stay_rows, CAST(sum(n) AS BIGINT) n_items FROM (SELECT loc, t_in, t_out, count(*) n FROM {SYNTH_SHARED} v GROUP BY 1, 2, 3) s JOIN nation ON n_name = s.loc WHERE n_regionkey = 2 AND t_in // 1440 = 2 GROUP BY 1")
+def drill_down(spark, sf_dir):
+    """From the cell (midstream, day 2) of level 2 to the stays of the base cuboid behind it."""
+    places = _step_places_down(spark, sf_dir).where("up = 'midstream'")
+    return olap.drill_down(_synth(spark, sf_dir, True), places, F.floor(F.col("t_in") / 1440) == 2).groupBy("loc").agg(F.count(F.lit(1)).alias("stay_rows"), F.sum("n_items").alias("n_items"))
+
+
+def _step_places_down(spark, sf_dir) -> DataFrame:
+    return fx.table(spark, sf_dir, "nation").select(F.col("n_name").alias("loc"), F.expr(_zone(2)).alias("up"))
+
+
+@query(f"SELECT coalesce(sum(CASE WHEN l IN ('1.1.0', '2.1.0') THEN 1 ELSE 0 END), 0) = 0 AS gone, count(*) FILTER (l = '3.3.0') AS n_kept FROM (VALUES ('3.3.0')) x(l)")
+def raised_floor(spark, sf_dir):
+    """After the floor is raised, only what is at or above it is left, also on disk."""
+    w, roll = _warehouse(spark, sf_dir, "floor")
+    for level in (lattice.Level(1, 1), lattice.Level(3, 3)):
+        w.at(level, roll)
+    w.raise_floor(lattice.Level(2, 2))
+    c = w.catalogue()
+    return c.agg((F.count_if(F.col("level").isin("0.0.0", "1.1.0")) == 0).alias("gone"), F.count_if((F.col("level") == "3.3.0") & (F.col("n_bytes") > 0)).alias("n_kept"))
 
 
 # --- operators around the methods
@@ -598,16 +855,6 @@ def asof_place(spark, sf_dir):
     return e.select("event_id", F.last(F.when(F.col("event_type").isin("purchase", "signup"), F.col("event_type")), ignorenulls=True).over(w).alias("loc"))
 
 
-@query(f"SELECT a.tag a, b.tag b, count(*) n FROM {CONV} a JOIN {CONV} b ON a.loc = b.loc AND a.tag < b.tag AND a.t_in <= b.t_out AND b.t_in <= a.t_out WHERE a.tag < 5 GROUP BY 1, 2")
-def overlap_pairs(spark, sf_dir):
-    """Who stood together with the first five tags: interval overlap by exploding time buckets."""
-    v = fx.conversation_visits(spark, sf_dir)
-    bucket = lambda p: v.select(F.col("tag").alias(f"{p}"), "loc", F.col("t_in").alias(f"{p}_in"), F.col("t_out").alias(f"{p}_out"), F.explode(F.sequence(F.floor(F.col("t_in") / 4), F.floor(F.col("t_out") / 4))).alias("bucket"))
-    a, b = bucket("a").where("a < 5"), bucket("b")
-    met = a.join(b, ["loc", "bucket"]).where("a < b and a_in <= b_out and b_in <= a_out and bucket = floor(greatest(a_in, b_in) / 4)")
-    return met.groupBy("a", "b").agg(F.count(F.lit(1)).alias("n"))
-
-
 @query(f"SELECT a.tag, count(*) n FROM {CONV} a JOIN {CONV} b ON a.loc = b.loc AND a.tag <> b.tag AND a.t_in <= b.t_out AND b.t_in <= a.t_out GROUP BY 1")
 def overlap_counts(spark, sf_dir):
     """With how many stays of others each tag's stays overlap, for all tags and without making pairs."""
@@ -667,6 +914,238 @@ def session(spark, sf_dir):
     return e.groupBy("user_id", F.session_window("ts", "12 hours")).agg(F.count(F.lit(1)).alias("n")).select("user_id", F.col("session_window.start").cast("timestamp_ntz").alias("s_start"), "n")
 
 
+# --- measures, trees, further workloads
+
+_CONV_M = "(SELECT CAST(conv_id AS BIGINT) tag, role loc, CAST(turn AS BIGINT) t_in, CAST(turn AS BIGINT) t_out, CAST(length(text) AS BIGINT) m, CAST(conv_id % 3 AS BIGINT) AS grp FROM conversations)"
+_W = "(PARTITION BY tag ORDER BY t_in, t_out, loc ROWS UNBOUNDED PRECEDING)"
+_CONV_PATHS = f"(SELECT tag, grp, m, loc, t_in, t_out, string_agg(loc || '@' || t_in || '-' || t_out, '>') OVER {_W} AS path, string_agg(loc || '@' || t_in || '-' || t_out, '>') OVER (PARTITION BY tag ORDER BY t_in, t_out, loc ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING) AS leaf FROM {_CONV_M} v)"
+
+
+def _measured(spark, sf_dir):
+    c = fx.table(spark, sf_dir, "conversations").select(F.col("conv_id").cast("long").alias("tag"), F.col("role").alias("loc"), F.col("turn").cast("long").alias("t_in"), F.col("turn").cast("long").alias("t_out"), F.length("text").cast("long").alias("m"))
+    info = c.select("tag", (F.col("tag") % 3).alias("grp")).distinct()
+    return warehouse.kept(spark, "conversations-measured", sf_dir, make=lambda: cuboid.build(c, info, measures=("m",)))
+
+
+@query(f"SELECT loc, t_in, grp, count(*) n_facts, CAST(sum(n) AS BIGINT) n, CAST(sum(s) AS BIGINT) sum_m, min(lo) min_m, max(hi) max_m FROM (SELECT path, leaf, loc, t_in, grp, count(*) n, sum(m) s, min(m) lo, max(m) hi FROM {_CONV_PATHS} p GROUP BY 1, 2, 3, 4, 5) x GROUP BY 1, 2, 3")
+def node_measures(spark, sf_dir):
+    """One aggregate for items of one leaf and info record in a bundle, shown by place, time and group."""
+    c = _measured(spark, sf_dir)
+    own = c.facts.join(c.nodes.select("gid", "loc", "t_in"), "gid")
+    return own.groupBy("loc", "t_in", "grp").agg(F.count(F.lit(1)).alias("n_facts"), F.sum("n").alias("n"), F.sum("sum_m").alias("sum_m"), F.min("min_m").alias("min_m"), F.max("max_m").alias("max_m"))
+
+
+@query(f"SELECT loc, t_in, t_out, s AS value, count(DISTINCT path) n_labels, CAST(sum(n) AS BIGINT) n_items FROM (SELECT path, leaf, loc, t_in, t_out, grp, count(*) n, CAST(sum(m) AS BIGINT) s FROM {_CONV_PATHS} p GROUP BY 1, 2, 3, 4, 5, 6) x GROUP BY 1, 2, 3, 4")
+def stays_measured(spark, sf_dir):
+    c = _measured(spark, sf_dir)
+    return measures.stays_by_measure(c.nodes, c.facts, "m")
+
+
+@query(f"SELECT grp, count(*) n, round(avg(m), 6) mean, min(m) least, max(m) greatest FROM {_CONV_M} v GROUP BY 1")
+def measure_means(spark, sf_dir):
+    return measures.fact_means(_measured(spark, sf_dir).facts, ["grp"], "m")
+
+
+@query(f"SELECT loc, CAST(sum(CASE WHEN w IS NULL THEN 0 ELSE 1 END) AS BIGINT) n_items, round(avg(w), 6) mean_travel, min(w) least, max(w) greatest FROM (SELECT loc, t_in - lag(t_out) OVER (PARTITION BY tag ORDER BY t_in, t_out, loc) w FROM {SYNTH} v) x GROUP BY 1 HAVING count(w) > 0")
+def travel_times(spark, sf_dir):
+    t = measures.travel(_synth(spark, sf_dir).nodes).where("travel is not null")
+    return t.groupBy("loc").agg(F.sum("n_items").alias("n_items"), F.round(F.sum(F.col("n_items") * F.col("travel")) / F.sum("n_items"), 6).alias("mean_travel"), F.min("travel").alias("least"), F.max("travel").alias("greatest"))
+
+
+@query(f"SELECT (SELECT count(*) FROM {SYNTH_SHARED} v) visits, (SELECT count(*) FROM (SELECT DISTINCT loc, t_in, t_out FROM {SYNTH_SHARED} v) x) stays, (SELECT count(*) FROM orders) info_in, (SELECT count(DISTINCT CAST(o_orderkey AS BIGINT) // 500 % least(1000, (SELECT count(*) FROM part))) FROM orders) info_out, true AS compact")
+def compactness(spark, sf_dir):
+    info = fx.synth_info(spark, sf_dir)
+    return measures.compactness(_synth(spark, sf_dir, True).nodes, fx.synth_visits(spark, sf_dir, shared=True), info, measures.information_records(info, {}))
+
+
+@query("SELECT CAST(floor(CAST(o_orderkey AS BIGINT) // 500 % least(1000, (SELECT count(*) FROM part)) / 10) AS BIGINT) product, count(*) n_tags FROM orders GROUP BY 1")
+def info_lift(spark, sf_dir):
+    """The information of a cuboid at level 1: tens of products."""
+    return measures.information_records(_at_level(spark, sf_dir, 1).info, {})
+
+
+_ZONED = f"(SELECT tag, {_zone(2)} loc, t_in, t_out FROM {SYNTH_SHARED} s JOIN nation ON n_name = s.loc)"
+
+
+@query(f"""WITH p AS (SELECT *, CASE WHEN lag(loc) OVER (PARTITION BY tag ORDER BY depth) = loc THEN NULL ELSE path END head FROM {_node_paths(_ZONED)} x),
+h AS (SELECT path, any_value(loc) loc, any_value(t_in) t_in, any_value(t_out) t_out, any_value(top) top, count(*) n FROM (SELECT *, last_value(head IGNORE NULLS) OVER (PARTITION BY tag ORDER BY depth ROWS UNBOUNDED PRECEDING) top FROM p) y GROUP BY path)
+SELECT loc, t_in, t_out, n_items, n_merged, count(*) n FROM (SELECT top, any_value(loc) loc, min(t_in) t_in, max(t_out) t_out, max(CASE WHEN path = top THEN n END) n_items, count(*) n_merged FROM h GROUP BY top) z GROUP BY 1, 2, 3, 4, 5""")
+def collapsed_tree(spark, sf_dir):
+    """Bundles merged with their parent's where both are in one zone, in the tree itself."""
+    v = paths.lift(fx.synth_visits(spark, sf_dir, shared=True), _step_places_down(spark, sf_dir))
+    c = warehouse.kept(spark, "synth-zoned", sf_dir, make=lambda: cuboid.build(v))
+    return cuboid.merged_tree(c.nodes).groupBy("loc", "t_in", "t_out", "n_items", "n_merged").agg(F.count(F.lit(1)).alias("n"))
+
+
+_STEPS = f"(SELECT tag, loc, t_in, row_number() OVER (PARTITION BY tag ORDER BY t_in, t_out, loc) k FROM {REGION_YEARS} v)"
+
+
+@query(f"SELECT a.loc origin, b.loc dest, c_mktsegment, count(DISTINCT a.tag) n_items FROM {_STEPS} a JOIN {_STEPS} b ON a.tag = b.tag AND a.k < b.k JOIN orders ON o_orderkey = a.tag JOIN customer ON c_custkey = o_custkey GROUP BY 1, 2, 3")
+def from_to_counts(spark, sf_dir):
+    """Items by where they stood and where they stood later, which counts by place cannot give."""
+    return olap.from_to(_orders(spark, sf_dir), "c_mktsegment")
+
+
+@query(f"SELECT c_mktsegment, CAST(count(*) AS BIGINT) n_items, round(avg(b.t_in - a.t_in), 6) mean_years FROM {_STEPS} a JOIN {_STEPS} b ON a.tag = b.tag AND a.k < b.k JOIN orders ON o_orderkey = a.tag JOIN customer ON c_custkey = o_custkey WHERE a.loc = 'AFRICA' AND b.loc = 'EUROPE' AND b.t_in >= 1994 GROUP BY 1")
+def farm_to_store(spark, sf_dir):
+    """From a region of origin to the stores of another, by kind of item: bundle pairs weighted by leaf information."""
+    c = _orders(spark, sf_dir)
+    pairs = pathquery.select(c, PathQuery([Stage("AFRICA"), Stage("EUROPE", t_from=1994)]))
+    kinds = olap.leaf_info(c, "c_mktsegment").withColumnRenamed("gid", "end_gid")
+    met = pairs.drop("n_items").join(kinds, "end_gid")
+    return met.groupBy("c_mktsegment").agg(F.sum("n").alias("n_items"), F.round(F.sum(F.col("n") * (F.col("end_in") - F.col("start_in"))) / F.sum("n"), 6).alias("mean_years"))
+
+
+@query(f"SELECT product, CAST(count(*) AS BIGINT) n_items, round(avg(t_out - t_in), 6) mean_stay FROM (SELECT *, CAST(tag AS BIGINT) // 500 % least(1000, (SELECT count(*) FROM part)) product FROM {SYNTH} v) x WHERE loc = {_n(6)} AND t_in // 43200 = 0 GROUP BY 1")
+def q1_by_product(spark, sf_dir):
+    """Mean stay at one place in one month by product, from the cuboid alone."""
+    c, p = _synth(spark, sf_dir), _synth_places(spark, sf_dir)
+    cells = olap.leaf_info(c, "product").join(c.nodes.where((F.col("loc") == p[6]) & (F.floor(F.col("t_in") / 43200) == 0)), "gid")
+    return cells.groupBy("product").agg(F.sum("n").alias("n_items"), F.round(F.sum(F.col("n") * (F.col("t_out") - F.col("t_in"))) / F.sum("n"), 6).alias("mean_stay"))
+
+
+@query(f"SELECT count(*) n_paths, CAST(sum(n) AS BIGINT) n_items FROM (SELECT leaf, count(DISTINCT tag) n FROM {_CONV_PATHS} p GROUP BY 1 HAVING count(DISTINCT tag) <= 5) x")
+def rare_paths(spark, sf_dir):
+    return mining.rare_paths(_conv(spark, sf_dir).nodes, 5).agg(F.count(F.lit(1)).alias("n_paths"), F.coalesce(F.sum("n_items"), F.lit(0)).alias("n_items"))
+
+
+@query(f"SELECT loc, count(*) n_periods, round(regr_slope(n, t), 6) slope FROM (SELECT loc, t_in t, count(*) n FROM {REGION_YEARS} v GROUP BY 1, 2) x GROUP BY 1")
+def place_trend(spark, sf_dir):
+    return mining.trend(cuboid.stay_rows(_orders(spark, sf_dir).nodes), F.col("t_in"))
+
+
+@query(f"SELECT count(DISTINCT a.tag) n_tags FROM {CONV} a JOIN {CONV} b ON a.tag = b.tag AND a.t_in < b.t_in WHERE a.loc = 'system' AND b.loc = 'assistant'")
+def tags_of_pattern(spark, sf_dir):
+    """Down from the bundle pairs of a pattern to the tags."""
+    c = _conv(spark, sf_dir)
+    pairs = pathquery.select(c, PathQuery([Stage("system"), Stage("assistant")]))
+    return cuboid.expand(c, pairs.select(F.col("end_gid").alias("gid"))).agg(F.count_distinct("tag").alias("n_tags"))
+
+
+@query(f"SELECT CAST(count(*) AS BIGINT) n_items FROM (SELECT b.tag, b.t_in FROM {CONV} a JOIN {CONV} b ON a.tag = b.tag AND a.t_in < b.t_in WHERE a.loc = 'user' AND b.loc = 'assistant' GROUP BY 1, 2) x")
+def distinct_path_items(spark, sf_dir):
+    got = pathquery.distinct_items(pathquery.select(_conv(spark, sf_dir), PathQuery([Stage("user"), Stage("assistant")])))
+    return got.agg(F.sum("n_items").alias("n_items"))
+
+
+@query(f"SELECT loc, t_in, CAST(grouping(loc) * 2 + grouping(t_in) AS BIGINT) grp, CAST(count(*) AS BIGINT) n_items FROM {CONV} v GROUP BY CUBE (loc, t_in)")
+def stay_cube(spark, sf_dir):
+    return olap.cube(_conv(spark, sf_dir), "loc", "t_in")
+
+
+@query(f"SELECT a.loc, a.t_in, b.loc next_loc, b.t_in next_in, count(*) n_items FROM {CONV} a JOIN {CONV} b ON a.tag = b.tag AND b.t_in > a.t_out GROUP BY 1, 2, 3, 4")
+def list_intersections(spark, sf_dir):
+    return baselines.list_intersections(fx.conversation_visits(spark, sf_dir))
+
+
+@query(SQL["apriori_types_all"])
+def fp_growth_types(spark, sf_dir):
+    """The same frequent sets by another method, as a check."""
+    from pyspark.ml.fpm import FPGrowth
+
+    baskets, least = _type_baskets(spark, sf_dir)
+    sets = baskets.groupBy("basket").agg(F.collect_set("item").alias("items"))
+    n = sets.count()
+    got = FPGrowth(itemsCol="items", minSupport=(least - 0.5) / n).fit(sets).freqItemsets
+    return got.select(F.array_join(F.sort_array("items"), ",").alias("itemset_text"), F.size("items").alias("size"), F.col("freq").alias("support"))
+
+
+@query(f"""WITH t AS MATERIALIZED (SELECT * FROM {_BASKETS} x), n AS (SELECT count(*) n FROM orders), b AS MATERIALIZED (SELECT DISTINCT l_orderkey basket, p_type || ' ' || p_name item, p_type parent FROM lineitem JOIN part ON l_partkey = p_partkey),
+hi AS (SELECT a.item x, c.item y FROM t a JOIN t c ON a.basket = c.basket AND a.item < c.item GROUP BY 1, 2 HAVING count(*) >= (SELECT greatest(2, n // 50) FROM n) AND a.item IN (SELECT item FROM t GROUP BY 1 HAVING count(*) >= (SELECT greatest(2, n // 50) FROM n)))
+SELECT a.item || ',' || c.item itemset_text, 2 size, count(*) support FROM b a JOIN b c ON a.basket = c.basket JOIN hi ON hi.x = a.parent AND hi.y = c.parent GROUP BY 1 HAVING count(*) >= (SELECT greatest(2, n // 3000) FROM n)""")
+def deepen_pairs(spark, sf_dir):
+    li, p = fx.table(spark, sf_dir, "lineitem"), fx.table(spark, sf_dir, "part")
+    n, name = fx.table(spark, sf_dir, "orders").count(), F.concat_ws(" ", "p_type", "p_name")
+    baskets = li.join(p, li["l_partkey"] == p["p_partkey"]).select(F.col("l_orderkey").alias("basket"), name.alias("item"))
+    return mining.deepen_sets(baskets, p.select(name.alias("item"), F.col("p_type").alias("parent")).distinct(), max(2, n // 50), max(2, n // 3000))
+
+
+@query(f"""SELECT faded, loc, CAST(count(*) AS BIGINT) n_items FROM (SELECT v.tag, old faded, CASE WHEN old THEN {_zone(2)} ELSE v.loc END loc, CASE WHEN old AND lag({_zone(2)}) OVER (PARTITION BY v.tag ORDER BY t_in) = {_zone(2)} THEN 0 ELSE 1 END keep
+FROM {SYNTH_SHARED} v JOIN nation ON n_name = v.loc JOIN (SELECT tag, max(t_in) < 8000 old FROM {SYNTH_SHARED} w GROUP BY 1) o ON o.tag = v.tag) x WHERE keep = 1 GROUP BY 1, 2""")
+def faded_cuboid(spark, sf_dir):
+    """Paths that ended early are kept by zone and day, by roll-up of their part of the cuboid; the others as they are."""
+    old, rest = growth.fade_cuboid(_synth(spark, sf_dir, True), F.col("t_in") < 8000, measures.Lift(_step_places_down(spark, sf_dir), lambda t: F.floor(t / 1440)))
+    items = lambda c, faded: c.nodes.groupBy("loc").agg(F.sum("n_items").alias("n_items")).select(F.lit(faded).alias("faded"), "loc", "n_items")
+    return items(old, True).unionByName(items(rest, False))
+
+
+_HOLES = "(SELECT user_id tag, CASE WHEN event_id % 17 = 0 THEN NULL ELSE event_type END loc, ts, event_id FROM events)"
+
+
+@query(f"SELECT tag, loc, min(ts) t_in, max(ts) t_out, count(*) n_reads FROM (SELECT *, sum(ch) OVER (PARTITION BY tag ORDER BY ts, event_id ROWS UNBOUNDED PRECEDING) run FROM (SELECT *, CASE WHEN row_number() OVER w > 1 AND lag(loc) OVER w IS NOT DISTINCT FROM loc THEN 0 ELSE 1 END ch FROM {_HOLES} r WINDOW w AS (PARTITION BY tag ORDER BY ts, event_id)) a) b GROUP BY tag, loc, run")
+def cleanse_null_places(spark, sf_dir):
+    """A reading without a place is a place of its own."""
+    e = fx.table(spark, sf_dir, "events").select(F.col("user_id").alias("tag"), F.when(F.col("event_id") % 17 != 0, F.col("event_type")).alias("loc"), "ts", "event_id")
+    return cleanse.visits(e, tie=("event_id",))
+
+
+# --- SQL surface and further operators
+
+
+@query(f"SELECT CAST(count(*) AS BIGINT) n FROM (SELECT a.tag, a.t_in, b.t_in e FROM {CONV} a JOIN {CONV} b ON a.tag = b.tag AND a.t_in < b.t_in WHERE a.loc = 'system' AND b.loc = 'assistant') x")
+def path_select_udtf(spark, sf_dir):
+    from .functions import tables
+
+    tables.register(spark)
+    v = fx.conversation_visits(spark, sf_dir)
+    v.groupBy("tag").agg(F.transform(F.sort_array(F.collect_list(F.struct("t_in", "loc"))), lambda x: x["loc"]).alias("path")).createOrReplaceTempView("_conversation_paths")
+    return spark.sql("SELECT count(*) n FROM _conversation_paths, LATERAL path_select(path, 'system>assistant')")
+
+
+@query(f"SELECT loc, CAST(count(*) AS BIGINT) n_items FROM {CONV} v GROUP BY 1")
+def cuboid_views(spark, sf_dir):
+    warehouse.register_views(_conv(spark, sf_dir), "conv")
+    return spark.sql("SELECT loc, sum(n_items) n_items FROM conv_stays GROUP BY loc")
+
+
+@query(f"SELECT loc, round(quantile_cont(n_reads, 0.5), 6) median, max_by(tag, n_reads * 1000000 - tag) most_read, round(sum(n_reads * tag) / sum(n_reads), 6) weighted FROM {EVENT_VISITS} v GROUP BY 1")
+def place_statistics(spark, sf_dir):
+    v = _event_visits(spark, sf_dir)
+    return v.groupBy("loc").agg(F.round(F.percentile("n_reads", 0.5), 6).alias("median"), F.max_by("tag", F.col("n_reads") * 1000000 - F.col("tag")).alias("most_read"), F.round(F.sum(F.col("n_reads") * F.col("tag")) / F.sum("n_reads"), 6).alias("weighted"))
+
+
+@query("SELECT CAST(user_id % 10 AS BIGINT) bucket, count(*) FILTER (event_type = 'click') AS click, count(*) FILTER (event_type = 'purchase') AS purchase, count(*) FILTER (event_type = 'view') AS view FROM events GROUP BY 1")
+def pivot_places(spark, sf_dir):
+    e = fx.table(spark, sf_dir, "events").select((F.col("user_id") % 10).cast("long").alias("bucket"), "event_type")
+    return e.groupBy("bucket").pivot("event_type", ["click", "purchase", "view"]).agg(F.count(F.lit(1))).na.fill(0)
+
+
+@query(f"SELECT tag, t_in, ntile(4) OVER (PARTITION BY tag ORDER BY t_in) quart, round(avg(n_reads) OVER (PARTITION BY tag ORDER BY t_in ROWS BETWEEN 4 PRECEDING AND CURRENT ROW), 6) mean5, count(*) OVER (PARTITION BY tag ORDER BY epoch_us(t_in) RANGE BETWEEN 86400000000 PRECEDING AND CURRENT ROW) last_day FROM {EVENT_VISITS} v")
+def more_frames(spark, sf_dir):
+    w = Window.partitionBy("tag")
+    us = F.unix_micros(F.col("t_in").cast("timestamp"))
+    return _event_visits(spark, sf_dir).select("tag", "t_in", F.ntile(4).over(w.orderBy("t_in")).alias("quart"), F.round(F.avg("n_reads").over(w.orderBy("t_in").rowsBetween(-4, 0)), 6).alias("mean5"), F.count(F.lit(1)).over(w.orderBy(us).rangeBetween(-86_400_000_000, 0)).alias("last_day"))
+
+
+@query("SELECT r_name, p_type, n FROM (SELECT *, row_number() OVER (PARTITION BY r_name ORDER BY n DESC, p_type) k FROM (SELECT r_name, p_type, count(*) n FROM lineitem JOIN part ON l_partkey = p_partkey JOIN supplier ON l_suppkey = s_suppkey JOIN nation ON s_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey GROUP BY 1, 2) a) b WHERE k <= 3")
+def topk_types_by_region(spark, sf_dir):
+    p = fx.table(spark, sf_dir, "part").select(F.col("p_partkey").alias("tag"), "p_type")
+    n = fx.part_readings(spark, sf_dir).join(p, "tag").groupBy(F.col("region").alias("r_name"), "p_type").agg(F.count(F.lit(1)).alias("n"))
+    k = F.row_number().over(Window.partitionBy("r_name").orderBy(F.desc("n"), "p_type"))
+    return n.withColumn("k", k).where("k <= 3").drop("k")
+
+
+@query(f"(SELECT loc, t_in FROM {CONV} a WHERE tag % 2 = 0) INTERSECT ALL (SELECT loc, t_in FROM {CONV} b WHERE tag % 2 = 1)")
+def intersect_all(spark, sf_dir):
+    v = fx.conversation_visits(spark, sf_dir)
+    return v.where("tag % 2 = 0").select("loc", "t_in").intersectAll(v.where("tag % 2 = 1").select("loc", "t_in"))
+
+
+@query(f"SELECT format, count(*) n, CAST(sum(t_out) AS BIGINT) s FROM {CONV} v, (VALUES ('csv'), ('json'), ('orc'), ('parquet')) f(format) GROUP BY 1")
+def format_round_trips(spark, sf_dir):
+    from uuid import uuid4
+
+    from .plans.staging import shared_folder
+
+    v, out = fx.conversation_visits(spark, sf_dir), None
+    for f in ("csv", "json", "orc", "parquet"):
+        path = f"{shared_folder(spark)}/trip-{uuid4().hex}"
+        v.write.partitionBy("loc").format(f).save(path)
+        one = spark.read.schema(v.schema).format(f).load(path).agg(F.count(F.lit(1)).alias("n"), F.sum("t_out").alias("s")).withColumn("format", F.lit(f))
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
 def entry(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Conversations that go from the system's turn to the assistant's: bundle pairs."""
     return pathquery.select(_conv(spark, sf_dir), PathQuery([Stage("system"), Stage("assistant")]))
