@@ -346,8 +346,8 @@ def _level_sql(level: int) -> str:
     if not level:
         return SYNTH_SHARED
     m = MINUTES[level]
-    lifted = f"(SELECT tag, {_zone(level)} loc, t_in // {m} t_in, t_out // {m} t_out FROM {SYNTH_SHARED} s JOIN nation ON n_name = s.loc JOIN region ON n_regionkey = r_regionkey)"
-    return f"(SELECT tag, loc, t_in, t_out FROM {_collapsed(lifted, 't_in, t_out, loc')} w)"
+    lifted = f"(SELECT tag, {_zone(level)} loc, t_in // {m} t_in, t_out // {m} t_out, t_in \"at\" FROM {SYNTH_SHARED} s JOIN nation ON n_name = s.loc JOIN region ON n_regionkey = r_regionkey)"
+    return "(SELECT tag, loc, t_in, t_out FROM " + _collapsed(lifted, 't_in, t_out, loc, "at"') + " w)"
 
 
 def _lift(spark, sf_dir, level: int) -> measures.Lift:
@@ -794,8 +794,8 @@ def _step_places(spark, sf_dir, a: int, b: int) -> DataFrame:
 def _popular_sql(level: str) -> str:
     loc, time, _ = (int(x) for x in level.split("."))
     place = _zone(loc) if loc else "s.loc"
-    lifted = f"(SELECT tag, {place} loc, t_in // {MINUTES[time]} t_in, t_out // {MINUTES[time]} t_out FROM {SYNTH_SHARED} s JOIN nation ON n_name = s.loc JOIN region ON n_regionkey = r_regionkey)"
-    v = f"(SELECT tag, loc, t_in, t_out FROM {_collapsed(lifted, 't_in, t_out, loc')} w)"
+    lifted = f"(SELECT tag, {place} loc, t_in // {MINUTES[time]} t_in, t_out // {MINUTES[time]} t_out, t_in \"at\" FROM {SYNTH_SHARED} s JOIN nation ON n_name = s.loc JOIN region ON n_regionkey = r_regionkey)"
+    v = "(SELECT tag, loc, t_in, t_out FROM " + _collapsed(lifted, 't_in, t_out, loc, "at"') + " w)"
     return f"SELECT '{level}' AS level, count(*) stay_rows, CAST(sum(n) AS BIGINT) n_items FROM (SELECT count(*) n FROM {v} p GROUP BY loc, t_in, t_out) b"
 
 
