@@ -6,13 +6,15 @@ added or left out, once up to 19 words of the longer line and once more for each
 there.  Case and spacing are ignored.
 
 1. Each line is reduced to a 128-bit digest; equal digests are aggregated to their first place.
-2. A line is the bag of its neighbouring word pairs.  An edit touches at most two of a bag's pairs, so
-   two lines within e edits keep a variant in common when up to 2e pairs are left out of each.  Each
-   variant is keyed by the hash of its rarest pair; over all variants of a bag these are just its
-   2e + 1 rarest pairs, so the whole neighbourhood costs that many keys.  Rarity is the words' counts in
+2. A line is the bag of its neighbouring word pairs.  An edit deletes one pair or two that stand side by
+   side, so two lines within e edits keep a variant in common when what e edits can delete is left out
+   of each.  Each variant is keyed by the hash of its rarest pair; over all variants of a bag these are
+   its rarest pairs up to the first that e edits cannot delete together with all rarer ones, e + 1 to
+   2e + 1 pairs, so the whole neighbourhood costs that many keys.  Rarity is the words' counts in
    all documents, in hashed cells: any order would do, this one keeps common phrases from being keys.
-3. Only keys that different lines share go on.  Within a key, a line's earliest partner is sought whose
-   length and word-class histogram do not rule out so few edits.
+3. Only keys that different lines share go on, by marks that let a few others pass, which then meet
+   nothing.  Within a key, a line's earliest partner is sought whose length and word-class histogram
+   do not rule out so few edits.
 4. Partners are verified by edit distance on the words; a line whose partner fails looks on after it,
    round by round and more at a time, until it has one or none is left.  So no pair is lost, and no group of lines is ever
    expanded into its pairs.
@@ -26,19 +28,20 @@ unchanged; an empty table gives an empty result; extra columns of any name are i
 from __future__ import annotations
 
 import hashlib
-import struct
 import uuid
 from collections.abc import Iterator
 from functools import lru_cache
+from itertools import repeat
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import AgedMemo, map_rows, slices, stage
-from .suffix_tree import mix
+from .common import map_rows, stage
+from .suffix_tree import Marks, mix
 
 MIN_WORDS = 5
 #: Keys of eight bytes, and bytes of other tables, that may be broadcast; beyond, the join is a shuffle.
@@ -48,16 +51,14 @@ CELLS, CLASSES = 1 << 16, 32
 #: Copies from which a line is cut down before keys are shared, lines of a group met place by place,
 #: partners a key of a line in the first round, growth of a round.
 OFTEN, FEW, WIDTH, WIDER = 8, 32, 4, 32
+#: Bytes of text handled at once, if they are more than one document's.
+SLICE_BYTES = 2 << 20
 
 
 def line_words(line: bytes) -> list[bytes]:
     return line.lower().split()
 
 
-def digest(words: list[bytes]) -> tuple[int, int]:
-    return struct.unpack("<qq", xxhash.xxh3_128_digest(b" ".join(words)))
-
-
 def edits(n: int) -> int:
     """Edits allowed to a pair of which the longer line has n words."""
     return max(1, n // 10)
@@ -98,58 +99,107 @@ def near(a: list, b: list) -> bool:
     return within_edits(a, b, edits(max(len(a), len(b))))
 
 
-def _memo() -> AgedMemo:
-    return AgedMemo(lambda w: xxhash.xxh64_intdigest(w, 7), 600_000)
-
-
 def _texts(docs: DataFrame) -> DataFrame:
     return docs.where(F.col("doc_id").isNotNull() & F.col("text").isNotNull()).select(F.col("doc_id").cast("long").alias("doc_id"), "text")
 
 
+def _slices(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[np.ndarray, pa.Array]]:
+    """Ids and texts of a few documents at once."""
+    for batch in batches:
+        ids, texts = batch.column(0).to_numpy(), batch.column(1)
+        ends = np.cumsum(pc.binary_length(texts).to_numpy(zero_copy_only=False), dtype=np.int64)
+        at = 0
+        while at < len(ids):
+            to = max(at + 1, int(np.searchsorted(ends, (ends[at - 1] if at else 0) + SLICE_BYTES, "right")))
+            yield ids[at:to], texts.slice(at, to - at)
+            at = to
+
+
+def _bytes(strings: pa.Array) -> np.ndarray:
+    """As bytes objects, made at once, which ``to_pylist`` does one by one."""
+    return strings.cast(pa.large_binary() if pa.types.is_large_string(strings.type) else pa.binary()).to_numpy(zero_copy_only=False)
+
+
+def _split(ids: np.ndarray, texts: pa.Array) -> tuple[dict[str, np.ndarray], np.ndarray]:
+    """The lines with words (doc_id, line, hi, lo, n, first of its digest in the document), and the hashes of all their words."""
+    of_doc = pc.split_pattern(texts, "\n")
+    counts = pc.list_value_length(of_doc).to_numpy(zero_copy_only=False).astype(np.int64)
+    line = np.arange(counts.sum()) - np.repeat(np.cumsum(counts) - counts, counts)
+    doc = np.repeat(np.arange(len(ids)), counts)
+    trimmed = pc.ascii_trim_whitespace(pc.ascii_lower(of_doc.flatten()))
+    some = pc.binary_length(trimmed).to_numpy(zero_copy_only=False) > 0
+    words = pc.ascii_split_whitespace(trimmed.filter(pa.array(some)))
+    plain = pc.binary_join(words, " ")
+    hi, lo = np.frombuffer(b"".join(map(xxhash.xxh3_128_digest, _bytes(plain))), "<i8").reshape(-1, 2).T
+    doc, line = doc[some], line[some]
+    order = np.lexsort((line, lo, hi, doc))
+    new = np.ones(len(order), bool)
+    a, b = order[1:], order[:-1]
+    new[1:] = (doc[a] != doc[b]) | (hi[a] != hi[b]) | (lo[a] != lo[b])
+    first = np.empty(len(order), bool)
+    first[order] = new
+    coded = words.flatten().dictionary_encode()
+    known = np.frombuffer(b"".join(map(xxhash.xxh64_digest, _bytes(coded.dictionary), repeat(7))), ">u8").astype(np.uint64)
+    n = pc.list_value_length(words).to_numpy(zero_copy_only=False).astype(np.int64)
+    return {"doc_id": ids[doc], "line": line, "hi": hi, "lo": lo, "n": n, "first": first}, known[coded.indices.to_numpy(zero_copy_only=False)]
+
+
 def _lines(docs: DataFrame) -> DataFrame:
     """doc_id, line, hi, lo, first (of its digest in the document), n (words); and cell, c: words of a task by hash cell."""
     schema = pa.schema([("doc_id", pa.int64()), ("line", pa.int32()), ("hi", pa.int64()), ("lo", pa.int64()), ("first", pa.bool_()), ("n", pa.int32()), ("cell", pa.int32()), ("c", pa.int64())])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        memo, cells = _memo(), np.zeros(CELLS, np.int64)
-        for columns in slices(batches):
-            out, flat = [], []
-            for doc_id, text in zip(*columns, strict=True):
-                seen = set()
-                for k, line in enumerate(text.split(b"\n")):
-                    words = line_words(line)
-                    if not words:
-                        continue
-                    d = digest(words)
-                    out.append((doc_id, k, *d, d not in seen, len(words), None, None))
-                    seen.add(d)
-                    flat += map(memo.__getitem__, words)
-            cells += np.bincount((np.array(flat, np.uint64) % np.uint64(CELLS)).astype(np.int64), minlength=CELLS)
-            if out:
-                yield pa.RecordBatch.from_arrays([pa.array(x, t.type) for x, t in zip(zip(*out, strict=True), schema, strict=True)], schema=schema)
+        cells = np.zeros(CELLS, np.int64)
+        for ids, texts in _slices(batches):
+            lines, hashes = _split(ids, texts)
+            cells += np.bincount((hashes & np.uint64(CELLS - 1)).astype(np.int64), minlength=CELLS)
+            rows = len(lines["n"])
+            yield pa.RecordBatch.from_arrays([pa.array(lines[t.name]).cast(t.type) if t.name in lines else pa.nulls(rows, t.type) for t in schema], schema=schema)
         at = np.flatnonzero(cells)
-        none = [None] * len(at)
-        yield pa.RecordBatch.from_arrays([*(pa.array(none, t.type) for t in list(schema)[:6]), pa.array(at, pa.int32()), pa.array(cells[at])], schema=schema)
+        yield pa.RecordBatch.from_arrays([*(pa.nulls(len(at), t.type) for t in list(schema)[:6]), pa.array(at, pa.int32()), pa.array(cells[at])], schema=schema)
 
     return _texts(docs).mapInArrow(run, "doc_id long, line int, hi long, lo long, first boolean, n int, cell int, c long")
 
 
+def prefix(places: list[int], most: int) -> int:
+    """How many of the places, taken in turn, until ``most`` edits cannot delete all taken.
+
+    Places side by side form runs, of which an edit deletes two places; a run's length stands at its ends.
+    """
+    runs, deleted = {}, 0
+    for j, p in enumerate(places):
+        if deleted > most:
+            return j
+        left, right = runs.get(p - 1, 0), runs.get(p + 1, 0)
+        whole = left + right + 1
+        runs[p] = runs[p - left] = runs[p + right] = whole
+        deleted += (whole + 1) // 2 - (left + 1) // 2 - (right + 1) // 2
+    return len(places)
+
+
 def variant_keys(hashes: np.ndarray, sizes: np.ndarray, rarity: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """Keys of the deletion neighbourhoods of lines, given the hashes of all their words: line, key."""
-    cell = rarity[(hashes % np.uint64(CELLS)).astype(np.int64)]
-    of = np.repeat(np.arange(len(sizes)), sizes)
-    pair = np.flatnonzero(of[1:] == of[:-1])
-    key = mix(hashes[pair + 1].view(np.int64), hashes[pair])
-    rank = (cell[pair] + cell[pair + 1]) << np.uint64(52) | key >> np.uint64(12)
-    owner = of[pair]
-    order = np.lexsort((rank, owner))
-    owner, key = owner[order], key[order]
-    starts = np.searchsorted(owner, np.arange(len(sizes)))
-    place = np.arange(len(owner)) - starts[owner]
-    most = np.array([2 * most_edits(int(n)) + 1 for n in sizes], np.int64)
-    # a pair that stands twice has both places side by side; 48 bits keep keys short, and equal ones only cost a look
-    keep = (place < most[owner]) & ~((place > 0) & (np.append(0, key[:-1]) == key))
-    return owner[keep], (key[keep] >> np.uint64(16)).view(np.int64)
+    """Keys of the deletion neighbourhoods of lines, given the hashes of all their words: line (rising), key."""
+    if not len(hashes):
+        return np.zeros(0, np.int64), np.zeros(0, np.int64)
+    cell = rarity[(hashes & np.uint64(CELLS - 1)).astype(np.int64)]
+    pair = mix(hashes[1:].view(np.int64), hashes[:-1])
+    rank = (cell[:-1] + cell[1:]) << np.uint64(52) | pair >> np.uint64(12)
+    starts, owners, keys = np.cumsum(sizes) - sizes, [], []
+    for n in np.unique(sizes[sizes > 1]).tolist():
+        own, most = np.flatnonzero(sizes == n), most_edits(n)
+        for part in np.array_split(own, len(own) * n // 1_000_000 + 1):
+            at = starts[part][:, None] + np.arange(n - 1)
+            ranks = rank[at]
+            order = np.argsort(ranks, 1)[:, : 2 * most + 1]
+            # 48 bits keep keys short, and equal ones only cost a look
+            key = np.take_along_axis(pair[at], order, 1) >> np.uint64(16)
+            needed = np.arange(order.shape[1]) < np.array([prefix(x, most) for x in order.tolist()])[:, None]
+            needed[:, 1:] &= key[:, 1:] != key[:, :-1]
+            owners.append(np.broadcast_to(part[:, None], key.shape)[needed])
+            keys.append(key[needed])
+    owner, key = np.concatenate(owners or [np.zeros(0, np.int64)]), np.concatenate(keys or [np.zeros(0, np.uint64)])
+    order = np.argsort(owner, kind="stable")
+    return owner[order], key[order].view(np.int64)
 
 
 def histograms(hashes: np.ndarray, sizes: np.ndarray) -> np.ndarray:
@@ -161,32 +211,39 @@ def histograms(hashes: np.ndarray, sizes: np.ndarray) -> np.ndarray:
 
 def _keyed(docs: DataFrame, rarity: np.ndarray, min_words: int) -> DataFrame:
     """doc_id, line, hi, n, shape (histogram), keys of the lines that are first of their digest in a document."""
+    schema = pa.schema([("doc_id", pa.int64()), ("line", pa.int32()), ("hi", pa.int64()), ("n", pa.int32()), ("shape", pa.binary()), ("keys", pa.list_(pa.int64()))])
 
-    def each():
-        memo = _memo()
-
-        def f(columns):
-            out = {k: [] for k in ("doc_id", "line", "hi", "n")}
-            flat = []
-            for doc_id, text in zip(*columns, strict=True):
-                seen = set()
-                for k, line in enumerate(text.split(b"\n")):
-                    words = line_words(line)
-                    if len(words) < min_words or (d := digest(words)) in seen:
-                        continue
-                    seen.add(d)
-                    flat += map(memo.__getitem__, words)
-                    for name, x in zip(out, (doc_id, k, d[0], len(words)), strict=True):
-                        out[name].append(x)
-            sizes, hashes = np.array(out["n"], np.int64), np.array(flat, np.uint64)
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for ids, texts in _slices(batches):
+            lines, hashes = _split(ids, texts)
+            good = (lines["n"] >= min_words) & lines["first"]
+            hashes, sizes = hashes[np.repeat(good, lines["n"])], lines["n"][good]
             owner, key = variant_keys(hashes, sizes, rarity)
-            out["shape"] = [x.tobytes() for x in histograms(hashes, sizes)]
-            out["keys"] = np.split(key, np.cumsum(np.bincount(owner, minlength=len(sizes)))[:-1]) if len(sizes) else []
-            return out
+            ends = np.append(0, np.cumsum(np.bincount(owner, minlength=len(sizes)))).astype(np.int32)
+            shapes = pa.array(histograms(hashes, sizes).reshape(-1), pa.uint8())
+            shape = pa.FixedSizeBinaryArray.from_buffers(pa.binary(CLASSES), len(sizes), [None, shapes.buffers()[1]]).cast(pa.binary())
+            plain = [pa.array(lines[t.name][good]).cast(t.type) for t in list(schema)[:4]]
+            yield pa.RecordBatch.from_arrays([*plain, shape, pa.ListArray.from_arrays(pa.array(ends), pa.array(key))], schema=schema)
 
-        return f
+    return _texts(docs).mapInArrow(run, "doc_id long, line int, hi long, n int, shape binary, keys array<long>")
+
+
+def _marked_keys(keyed: DataFrame, marks: Marks) -> DataFrame:
+    """The lines with those of their keys that are marked, lines without any left out."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            lists = batch.column(5)
+            flat, counts = lists.flatten().to_numpy(), pc.list_value_length(lists).to_numpy(zero_copy_only=False)
+            owner = np.repeat(np.arange(len(counts)), counts)
+            ok = marks(mix(flat))
+            left = np.bincount(owner[ok], minlength=len(counts))
+            some = np.flatnonzero(left)
+            ends = np.append(0, np.cumsum(left[some])).astype(np.int32)
+            keys = pa.ListArray.from_arrays(pa.array(ends), pa.array(flat[ok]))
+            yield pa.RecordBatch.from_arrays([*batch.select([0, 1, 2, 3, 4]).take(pa.array(some)).columns, keys], names=batch.schema.names)
 
-    return map_rows(_texts(docs), each, "doc_id long, line int, hi long, n int, shape binary, keys array<long>")
+    return keyed.mapInArrow(run, keyed.schema)
 
 
 def _partners(members: DataFrame, width: int) -> DataFrame:
@@ -289,10 +346,10 @@ def near_lines(docs: DataFrame, firsts: DataFrame, rarity: np.ndarray, min_words
     keyed = keyed.join(often, "hi", "left").where("first_doc is null or first_doc = doc_id").drop("first_doc")
     keyed = stage(keyed, "keyed-lines")
     shared = keyed.select("hi", F.explode("keys").alias("key")).groupBy("key").agg(F.min("hi").alias("a"), F.max("hi").alias("b")).where("a <> b").select("key")
-    shared = stage(shared, "shared-keys")
-    keys = F.broadcast(shared) if shared.count() <= BROADCAST_KEYS else shared
+    marks = Marks(stage(shared, "shared-keys").select(F.xxhash64("key").alias("key")))
     place = ["doc_id", "line"]
-    members = keyed.select(*place, "hi", "n", "shape", F.explode("keys").alias("key")).join(keys, "key").select("key", *place, "hi", "n", "shape")
+    met = stage(_marked_keys(keyed, marks), "meeting-lines")
+    members = met.select(F.explode("keys").alias("key"), *place, "hi", "n", "shape")
     texts, done, opened, width = None, None, None, WIDTH
     while True:
         if opened is None:
