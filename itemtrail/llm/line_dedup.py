@@ -29,6 +29,7 @@ from __future__ import annotations
 
 import hashlib
 import uuid
+from collections import Counter
 from collections.abc import Iterator
 from functools import lru_cache
 from itertools import repeat
@@ -78,10 +79,16 @@ def within_edits(a: list, b: list, most: int) -> bool:
     la, lb = len(a), len(b)
     if abs(la - lb) > most:
         return False
+    # a word that one has more often than the other takes an edit
+    left = Counter(a)
+    left.subtract(b)
+    if max(sum(x for x in left.values() if x > 0), -sum(x for x in left.values() if x < 0)) > most:
+        return False
     far: dict[int, int] = {}
     for e in range(most + 1):
         new = {}
-        for d in range(-e, e + 1):
+        # only diagonals from which the edits left reach the last one
+        for d in range(max(-e, lb - la - most + e), min(e, lb - la + most - e) + 1):
             i = max(far.get(d, -2) + 1, far.get(d - 1, -1), far.get(d + 1, -2) + 1) if e else 0
             i = min(i, la, lb - d)
             if i < 0 or i + d < 0:

@@ -8,6 +8,7 @@ from collections import Counter, defaultdict
 
 import numpy as np
 from itemtrail import _tokenizer_assets as P
+import pyarrow as pa
 import pytest
 import tiktoken
 import xxhash
@@ -303,6 +304,57 @@ def test_line_dedup_edits_grow_with_the_line(spark):
     assert [got[i] for i in range(len(lines))] == want and 20 < sum(want) < len(lines) - 20
 
 
+def test_within_edits_against_all_cells():
+    rng = random.Random(7)
+    for _ in range(1500):
+        a = [rng.choice("abcdef") for _ in range(rng.randrange(14))]
+        b = list(a) if rng.random() < 0.7 else [rng.choice("abcdef") for _ in range(rng.randrange(14))]
+        for _ in range(rng.randrange(5)):
+            at = rng.randrange(len(b) + 1)
+            b[at : at + rng.randrange(2)] = rng.choice(["", "x", "a"])
+        row = list(range(len(b) + 1))
+        for i, x in enumerate(a, 1):
+            last, row[0] = row[0], i
+            for j, y in enumerate(b, 1):
+                last, row[j] = row[j], min(row[j] + 1, row[j - 1] + 1, last + (x != y))
+        for most in range(6):
+            assert line_dedup.within_edits(a, b, most) == (row[-1] <= most)
+
+
+def test_near_lines_share_a_key():
+    rng, rarity = random.Random(9), np.zeros(line_dedup.CELLS, np.uint64)
+    met = 0
+    for _ in range(1500):
+        a = [f"w{rng.randrange(12)}" for _ in range(rng.randrange(5, 60))]
+        b = list(a)
+        for _ in range(rng.randrange(max(1, len(a) // 10) + 1)):
+            at = rng.randrange(len(b))
+            b[at : at + 1] = rng.choice([["new"], [], [b[at], "more"]])
+        if len(b) >= 5 and line_dedup.near(a, b):
+            hashes = np.array([xxhash.xxh64_intdigest(w, 7) for w in a + b], np.uint64)
+            line, key = line_dedup.variant_keys(hashes, np.array([len(a), len(b)]), rarity)
+            assert set(key[line == 0].tolist()) & set(key[line == 1].tolist())
+            met += 1
+    assert met > 1000
+
+
+def test_lines_split_as_bytes_do():
+    texts = [t or "" for t in TEXTS] + ["a\x0b b\x0c\x1c c\x85 \u00c9 \u00c0B\r\n\r\nA  b\nx", "\n\n", " \n\t\n"]
+    got, hashes = line_dedup._split(np.arange(len(texts)), pa.array(texts))
+    want, words = [], []
+    for i, t in enumerate(texts):
+        seen = set()
+        for k, line in enumerate(t.encode().split(b"\n")):
+            own = line_dedup.line_words(line)
+            if own:
+                want.append((i, k, len(own), b" ".join(own) not in seen, xxhash.xxh3_128_digest(b" ".join(own))))
+                seen.add(b" ".join(own))
+                words += own
+    assert list(zip(*(got[c].tolist() for c in ("doc_id", "line", "n", "first")))) == [w[:4] for w in want]
+    assert np.stack([got["hi"], got["lo"]], 1).tobytes() == b"".join(w[4] for w in want)
+    assert hashes.tolist() == [xxhash.xxh64_intdigest(w, 7) for w in words]
+
+
 def test_pipeline(spark):
     import corpus_pipeline
 
