@@ -52,6 +52,8 @@ CELLS, CLASSES = 1 << 16, 32
 #: Copies from which a line is cut down before keys are shared, lines of a group met place by place,
 #: partners a key of a line in the first round, growth of a round.
 OFTEN, FEW, WIDTH, WIDER = 8, 32, 4, 32
+#: Lines from which their prefixes are found together.
+MANY = 32
 #: Bytes of text handled at once, if they are more than one document's.
 SLICE_BYTES = 2 << 20
 
@@ -184,6 +186,25 @@ def prefix(places: list[int], most: int) -> int:
     return len(places)
 
 
+def prefixes(places: np.ndarray, most: int, end: int) -> np.ndarray:
+    """``prefix`` of each row of places below ``end``: one by one if they are few, or all rows place by place."""
+    if len(places) < MANY:
+        return np.array([prefix(x, most) for x in places.tolist()], np.int64)
+    taken, deleted = np.full(len(places), places.shape[1]), np.zeros(len(places), np.int64)
+    runs, base = np.zeros(len(places) * (end + 2), np.int32), np.arange(len(places)) * (end + 2) + 1
+    for j in range(places.shape[1]):
+        over = deleted > most
+        taken[over & (taken > j)] = j
+        if over.all():
+            break
+        p = base + places[:, j]
+        left, right = runs[p - 1], runs[p + 1]
+        whole = left + right + 1
+        runs[p] = runs[p - left] = runs[p + right] = whole
+        deleted += (whole + 1) // 2 - (left + 1) // 2 - (right + 1) // 2
+    return taken
+
+
 def variant_keys(hashes: np.ndarray, sizes: np.ndarray, rarity: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     """Keys of the deletion neighbourhoods of lines, given the hashes of all their words: line (rising), key."""
     if not len(hashes):
@@ -192,15 +213,19 @@ def variant_keys(hashes: np.ndarray, sizes: np.ndarray, rarity: np.ndarray) -> t
     pair = mix(hashes[1:].view(np.int64), hashes[:-1])
     rank = (cell[:-1] + cell[1:]) << np.uint64(52) | pair >> np.uint64(12)
     starts, owners, keys = np.cumsum(sizes) - sizes, [], []
-    for n in np.unique(sizes[sizes > 1]).tolist():
-        own, most = np.flatnonzero(sizes == n), most_edits(n)
-        for part in np.array_split(own, len(own) * n // 1_000_000 + 1):
-            at = starts[part][:, None] + np.arange(n - 1)
-            ranks = rank[at]
+    # lines of about the same length are one matrix, in which what a line does not have comes last
+    allowed = np.where(sizes > 1, [most_edits(n) for n in sizes.tolist()], 0)
+    for most in np.unique(allowed[allowed > 0]).tolist():
+        own = np.flatnonzero(allowed == most)
+        end = int(sizes[own].max()) - 1
+        for part in np.array_split(own, len(own) * end // 1_000_000 + 1):
+            column = np.arange(end)
+            at = np.minimum(starts[part][:, None] + column, len(rank) - 1)
+            ranks = np.where(column < sizes[part][:, None] - 1, rank[at], np.iinfo(np.uint64).max)
             order = np.argsort(ranks, 1)[:, : 2 * most + 1]
             # 48 bits keep keys short, and equal ones only cost a look
             key = np.take_along_axis(pair[at], order, 1) >> np.uint64(16)
-            needed = np.arange(order.shape[1]) < np.array([prefix(x, most) for x in order.tolist()])[:, None]
+            needed = np.arange(order.shape[1]) < np.minimum(prefixes(order, most, end), sizes[part] - 1)[:, None]
             needed[:, 1:] &= key[:, 1:] != key[:, :-1]
             owners.append(np.broadcast_to(part[:, None], key.shape)[needed])
             keys.append(key[needed])

@@ -338,6 +338,14 @@ def test_near_lines_share_a_key():
     assert met > 1000
 
 
+def test_prefixes_together_as_one_by_one():
+    rng = np.random.default_rng(3)
+    for end in (2, 5, 40, 130):
+        for most in (1, 2, 7):
+            rows = np.argsort(rng.random((2 * line_dedup.MANY, end)), 1)[:, : 2 * most + 1]
+            assert line_dedup.prefixes(rows, most, end).tolist() == [line_dedup.prefix(x, most) for x in rows.tolist()]
+
+
 def test_lines_split_as_bytes_do():
     texts = [t or "" for t in TEXTS] + ["a\x0b b\x0c\x1c c\x85 \u00c9 \u00c0B\r\n\r\nA  b\nx", "\n\n", " \n\t\n"]
     got, hashes = line_dedup._split(np.arange(len(texts)), pa.array(texts))
