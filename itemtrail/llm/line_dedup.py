@@ -42,7 +42,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .common import map_rows, stage
-from .suffix_tree import Marks, mix
+from .suffix_tree import Marks, mix, packed, unpacked
 
 MIN_WORDS = 5
 #: Keys of eight bytes, and bytes of other tables, that may be broadcast; beyond, the join is a shuffle.
@@ -54,6 +54,8 @@ CELLS, CLASSES = 1 << 16, 32
 OFTEN, FEW, WIDTH, WIDER = 8, 32, 4, 32
 #: Lines from which their prefixes are found together.
 MANY = 32
+#: Keys a task sends at once, keys of a bucket in which shared ones are sought.
+FLUSH_KEYS, BUCKET_KEYS = 2_000_000, 500_000
 #: Bytes of text handled at once, if they are more than one document's.
 SLICE_BYTES = 2 << 20
 
@@ -260,6 +262,56 @@ def _keyed(docs: DataFrame, rarity: np.ndarray, min_words: int) -> DataFrame:
     return _texts(docs).mapInArrow(run, "doc_id long, line int, hi long, n int, shape binary, keys array<long>")
 
 
+def _ends(key: np.ndarray, digest: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """Keys and digests sorted, where each key's least and greatest digest stand."""
+    order = np.lexsort((digest, key))
+    key, digest = key[order], digest[order]
+    first = np.flatnonzero(np.append(np.ones(min(1, len(key)), bool), key[1:] != key[:-1]))
+    return key, digest, first, np.append(first[1:], len(key))[: len(first)] - 1
+
+
+def _shared_keys(keyed: DataFrame) -> DataFrame:
+    """The keys that lines of different digests have.
+
+    Of a key a task sends the least and the greatest digest (48 bits of it), in one packed block a bucket of
+    keys, so neither a frequent key nor many lines make a large group.
+    """
+    buckets = (keyed.agg(F.sum(F.size("keys"))).first()[0] or 0) // BUCKET_KEYS + 1
+    blocks = pa.schema([("bucket", pa.int64()), ("rows", pa.int32()), ("block", pa.binary())])
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held, rows = [], 0
+
+        def flush():
+            key, digest, first, last = _ends(*(np.concatenate(x) for x in zip(*held, strict=True)))
+            held.clear()
+            at = np.sort(np.concatenate((first, last[digest[first] != digest[last]])))
+            key, digest = key[at], digest[at]
+            bucket = (key.view(np.uint64) >> np.uint64(16)) * np.uint64(buckets) >> np.uint64(32)
+            begins = np.flatnonzero(np.append(np.ones(min(1, len(key)), bool), bucket[1:] != bucket[:-1]))
+            cuts = list(zip(begins.tolist(), np.append(begins[1:], len(key))[: len(begins)].tolist(), strict=True))
+            made = [bucket[begins].astype(np.int64), [b - a for a, b in cuts], [packed([key[a:b], digest[a:b]]) for a, b in cuts]]
+            return pa.RecordBatch.from_arrays([pa.array(x, t.type) for x, t in zip(made, blocks, strict=True)], schema=blocks)
+
+        for batch in batches:
+            lists = batch.column(1)
+            counts = pc.list_value_length(lists).to_numpy(zero_copy_only=False)
+            held.append((lists.flatten().to_numpy(), np.repeat(batch.column(0).to_numpy() >> 16 & (1 << 48) - 1, counts)))
+            rows += len(held[-1][0])
+            if rows > FLUSH_KEYS:
+                yield flush()
+                rows = 0
+        if held:
+            yield flush()
+
+    def merge(table: pa.Table) -> pa.Table:
+        parts = [unpacked(b, r, 2) for b, r in zip(table["block"].to_pylist(), table["rows"].to_pylist(), strict=True)]
+        key, digest, first, last = _ends(*(np.concatenate(x) for x in zip(*parts, strict=True)))
+        return pa.table({"key": key[first[digest[first] != digest[last]]]})
+
+    return keyed.select("hi", "keys").mapInArrow(run, "bucket long, rows int, block binary").groupBy("bucket").applyInArrow(merge, "key long")
+
+
 def _marked_keys(keyed: DataFrame, marks: Marks) -> DataFrame:
     """The lines with those of their keys that are marked, lines without any left out."""
 
@@ -377,8 +429,7 @@ def near_lines(docs: DataFrame, firsts: DataFrame, rarity: np.ndarray, min_words
     often = F.broadcast(often) if often.count() <= BROADCAST_KEYS else often
     keyed = keyed.join(often, "hi", "left").where("first_doc is null or first_doc = doc_id").drop("first_doc")
     keyed = stage(keyed, "keyed-lines")
-    shared = keyed.select("hi", F.explode("keys").alias("key")).groupBy("key").agg(F.min("hi").alias("a"), F.max("hi").alias("b")).where("a <> b").select("key")
-    marks = Marks(stage(shared, "shared-keys").select(F.xxhash64("key").alias("key")))
+    marks = Marks(stage(_shared_keys(keyed), "shared-keys").select(F.xxhash64("key").alias("key")))
     place = ["doc_id", "line"]
     met = stage(_marked_keys(keyed, marks), "meeting-lines")
     members = met.select(F.explode("keys").alias("key"), *place, "hi", "n", "shape")

@@ -79,7 +79,7 @@ def count_words(docs: DataFrame) -> DataFrame:
                 text = b" ".join(own)
                 made[1].append(len(text))
                 made[2].append(pa.compress(text, codec="zstd", asbytes=True))
-                made[3].append(_packed([np.array([held[w] for w in own], np.int64)]))
+                made[3].append(packed([np.array([held[w] for w in own], np.int64)]))
             held.clear()
             return pa.RecordBatch.from_arrays([pa.array(x, t.type) for x, t in zip(made, blocks, strict=True)], schema=blocks)
 
@@ -95,7 +95,7 @@ def count_words(docs: DataFrame) -> DataFrame:
         all_of: Counter = Counter()
         for size, words, counts in zip(*(table[k].to_pylist() for k in ("size", "words", "counts")), strict=True):
             own = pa.decompress(words, size, codec="zstd", asbytes=True).split(b" ")
-            for w, c in zip(own, _unpacked(counts, len(own), 1)[0].tolist(), strict=True):
+            for w, c in zip(own, unpacked(counts, len(own), 1)[0].tolist(), strict=True):
                 all_of[w] += c
         return pa.Table.from_arrays([pa.array(list(all_of), pa.binary()).cast(pa.string()), pa.array(list(all_of.values()), pa.int64())], schema=counted)
 
@@ -220,14 +220,14 @@ def _names(size: int) -> list[str]:
     return [f"c{k}" for k in range(size)]
 
 
-def _packed(columns: list[np.ndarray]) -> bytes:
+def packed(columns: list[np.ndarray]) -> bytes:
     """Columns sorted by the first: its steps, then the others, by byte of each number, compressed."""
     first = np.diff(columns[0], prepend=0)
     planes = [np.ascontiguousarray(x, np.int64).view(np.uint8).reshape(-1, 8).T for x in (first, *columns[1:])]
     return pa.compress(np.concatenate(planes).tobytes(), codec="zstd", asbytes=True)
 
 
-def _unpacked(blob: bytes, rows: int, width: int) -> list[np.ndarray]:
+def unpacked(blob: bytes, rows: int, width: int) -> list[np.ndarray]:
     raw = np.frombuffer(pa.decompress(blob, rows * width * 8, codec="zstd", asbytes=True), np.uint8).reshape(width, 8, rows)
     first, *rest = (np.ascontiguousarray(x.T).view(np.int64).reshape(-1) for x in raw)
     return [np.cumsum(first), *rest]
@@ -256,7 +256,7 @@ def count_grams(docs: DataFrame, codes: Codes, size: int, passes: Callable[[np.n
             bucket, columns = bucket[order], [x[order] for x in columns]
             ends = np.append(np.flatnonzero(np.diff(bucket)) + 1, len(bucket))
             cuts = list(zip(np.append(0, ends[:-1]).tolist(), ends.tolist(), strict=True)) if len(bucket) else []
-            made = [bucket[[a for a, _ in cuts]], np.array([b - a for a, b in cuts], np.int32), [_packed([x[a:b] for x in columns]) for a, b in cuts]]
+            made = [bucket[[a for a, _ in cuts]], np.array([b - a for a, b in cuts], np.int32), [packed([x[a:b] for x in columns]) for a, b in cuts]]
             return pa.RecordBatch.from_arrays([pa.array(x, t.type) for x, t in zip(made, blocks, strict=True)], schema=blocks)
 
         for (texts,) in slices(batches):
@@ -273,7 +273,7 @@ def count_grams(docs: DataFrame, codes: Codes, size: int, passes: Callable[[np.n
             yield flush()
 
     def merge(table: pa.Table) -> pa.Table:
-        parts = [_unpacked(b, r, width) for b, r in zip(table["block"].to_pylist(), table["rows"].to_pylist(), strict=True)]
+        parts = [unpacked(b, r, width) for b, r in zip(table["block"].to_pylist(), table["rows"].to_pylist(), strict=True)]
         *columns, n = [np.concatenate(x) for x in zip(*parts, strict=True)]
         keys = mix(columns[0])
         for x in columns[1:]:

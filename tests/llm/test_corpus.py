@@ -346,6 +346,22 @@ def test_prefixes_together_as_one_by_one():
             assert line_dedup.prefixes(rows, most, end).tolist() == [line_dedup.prefix(x, most) for x in rows.tolist()]
 
 
+def test_shared_keys(spark, monkeypatch):
+    rng = random.Random(4)
+    rows = [(rng.getrandbits(63), [rng.randrange(900) << 38 for _ in range(rng.randrange(4))]) for _ in range(600)]
+    rows += rows[:50] + [(rows[0][0], [1 << 47])] * 2
+    owners = defaultdict(set)
+    for hi, keys in rows:
+        for k in keys:
+            owners[k].add(hi)
+    want = sorted(k for k, x in owners.items() if len(x) > 1)
+    df = spark.createDataFrame(rows, "hi long, keys array<long>").repartition(5)
+    for most in (line_dedup.BUCKET_KEYS, 40):
+        monkeypatch.setattr(line_dedup, "BUCKET_KEYS", most)
+        assert sorted(r["key"] for r in line_dedup._shared_keys(df).collect()) == want
+    assert line_dedup._shared_keys(df.where("false")).count() == 0 and 100 < len(want)
+
+
 def test_lines_split_as_bytes_do():
     texts = [t or "" for t in TEXTS] + ["a\x0b b\x0c\x1c c\x85 \u00c9 \u00c0B\r\n\r\nA  b\nx", "\n\n", " \n\t\n"]
     got, hashes = line_dedup._split(np.arange(len(texts)), pa.array(texts))
