@@ -1,15 +1,13 @@
-"""Best-fit packing of token pieces into sequences: hierarchical residual packing.
-
-1. Each task tokenizes its documents, cuts only those longer than a sequence, and packs its pieces
-   by best fit, longest first, in windows of bounded size.  After that at most one bin of a window
-   is half empty or more; all others cannot be joined with one another.
-2. Nearly full bins are final.  Of the underfull ones a window passes up its emptiest ``PASS_UP``
-   bins; only the few half-empty bins can still be placed, each in one acceptor, so the rest are
-   final as well.  What goes up is bounded by the number of windows, not of documents.
-3. Those bins are items of the next round: groups of ``FAN_IN`` nodes are packed again, pass up
-   their emptiest bins, and so on to one root, which sees at most FAN_IN * PASS_UP items.
-
-Tokenized pieces are staged once, since bins must not change when a lost task is run again; texts
+"""Best-fit packing of token pieces into sequences, by their lengths alone.
+
+1. Each task tokenizes its documents, cuts only those longer than a sequence, and numbers its pieces
+   of each length.
+2. Best fit, longest first, needs only how many pieces of each length there are: at most ``CAPACITY``
+   numbers, whatever the number of documents.  Pieces of one length are alike, so the driver packs all of them
+   as runs; no piece is packed apart from the others, and none is left out.
+3. A piece's rank among all of its length, by the counts of the tasks before, gives its place in a run.
+
+Tokenized pieces are staged once, since ranks must not change when a lost task is run again; texts
 are never shuffled.  Defined cases: null or empty text is the one piece of the closing id; repeated
 rows are packed each; an empty table gives an empty result; extra columns are ignored.
 """
@@ -22,14 +20,14 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 from pyspark.sql.pandas.types import to_arrow_schema
 from pyspark.sql.types import _parse_datatype_string
 
 from .common import documents, slices, stage
 
-CAPACITY, WINDOW, PASS_UP, FAN_IN = 4096, 200_000, 48, 8
+CAPACITY, BATCH = 4096, 10_000
 MEMO_CHUNKS = 500_000
 #: The byte-level alphabet: printable bytes stand for themselves, the others follow from 256.
 _PLAIN = [*range(33, 127), *range(161, 173), *range(174, 256)]
@@ -93,131 +91,105 @@ class ChunkTokenizer:
         return (chunk,)
 
 
-def best_fit(sizes: np.ndarray, capacity: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """Best fit, longest first: bin and offset of each item, and the fill of each bin.
+def fill(counts: list[int], capacity: int) -> list[tuple[int, int, int, int, int]]:
+    """Best fit, longest first, of ``counts[size]`` pieces of every size: runs (size, rank, bin, each, offset).
 
-    The room left in open bins is a bit set of ``capacity + 1`` bits, so the smallest room that
-    suffices is one shift away.
+    A run places the pieces of a size from ``rank`` on: ``each`` of them a bin, from ``bin`` and
+    ``offset`` there on.  Bins of the same room are kept as ranges, so the work depends on the number of
+    sizes alone: a size cuts at most one range, and a range that it fills loses half its room or more.
+    The room left is a bit set of ``capacity + 1`` bits, so the smallest room that suffices is one shift away.
     """
-    n = len(sizes)
-    which, offset = np.zeros(n, np.int64), np.zeros(n, np.int64)
-    rooms: dict[int, list[int]] = {}
-    mask, fills = 0, []
-    for i in np.argsort(-sizes, kind="stable").tolist():
-        size = int(sizes[i])
-        above = mask >> size
-        if above:
-            room = size + (above & -above).bit_length() - 1
-            stack = rooms[room]
-            b = stack.pop()
-            if not stack:
-                mask &= ~(1 << room)
-        else:
-            room, b = capacity, len(fills)
-            fills.append(0)
-        which[i], offset[i] = b, fills[b]
-        fills[b] += size
-        left = room - size
-        if left:
-            rooms.setdefault(left, []).append(b)
-            mask |= 1 << left
-    return which, offset, np.array(fills, np.int64)
-
-
-def passed_up(fills: np.ndarray, capacity: int, smallest: int = 1) -> np.ndarray:
-    """Which bins go to the next round: the emptiest, if anything can still be added to them."""
-    up = np.zeros(len(fills), bool)
-    order = np.argsort(fills, kind="stable")[:PASS_UP]
-    up[order] = fills[order] <= capacity - smallest
-    return up
-
-
-PIECES = "doc_id long, piece int, start long, length long, ids_crc32 long, bin long, offset long, up boolean, node long"
-
-
-def _packed(task: int, rows: list[tuple], window: int) -> tuple[list, np.ndarray]:
-    sizes = np.array([r[3] for r in rows], np.int64)
-    which, offset, fills = best_fit(sizes, CAPACITY)
-    base = (task << 40) + (window << 20)
-    return [base + which, offset, passed_up(fills, CAPACITY)[which]], fills
-
-
-def tokenize_and_pack(docs: DataFrame, path: str, end_id: int = 1) -> DataFrame:
-    """Pieces with their bins after the tasks' own packing; ``up`` marks bins not yet final."""
+    rooms: dict[int, list[tuple[int, int]]] = {}
+    mask, bins, runs = 0, 0, []
+    for size in range(capacity, 0, -1):
+        left, rank = counts[size], 0
+        while left:
+            above = mask >> size
+            if above:
+                room = size + (above & -above).bit_length() - 1
+                first, many = rooms[room].pop()
+                if not rooms[room]:
+                    mask ^= 1 << room
+            else:
+                room, first = capacity, bins
+                many = -(-left // (capacity // size))
+                bins += many
+            each = room // size
+            placed = min(left, many * each)
+            runs.append((size, rank, first, each, capacity - room))
+            full, over = divmod(placed, each)
+            used = full + (over > 0)
+            for at, n, now in ((first, full, room - each * size), (first + full, used - full, room - over * size), (first + used, many - used, room)):
+                if n and now:
+                    rooms.setdefault(now, []).append((at, n))
+                    mask |= 1 << now
+            rank, left = rank + placed, left - placed
+    return runs
+
+
+PIECES = "doc_id long, piece int, start long, length long, ids_crc32 long, task int, rank long"
+
+
+def tokenize(docs: DataFrame, path: str, end_id: int = 1) -> DataFrame:
+    """Pieces of documents; ``rank`` numbers those of one length in one ``task`` from 0."""
     schema = to_arrow_schema(_parse_datatype_string(PIECES))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         from pyspark import TaskContext
 
-        task, window = TaskContext.get().partitionId(), 0
+        task = TaskContext.get().partitionId()
         tokens, end = ChunkTokenizer(path), np.array([end_id], "<u4")
+        seen = [0] * (CAPACITY + 1)
         rows: list[tuple] = []
 
-        def flush():
-            nonlocal rows, window
-            (bins, offset, up), _ = _packed(task, rows, window)
-            node = np.full(len(rows), (task << 20) + window, np.int64)
-            cols = [*map(list, zip(*rows, strict=True)), bins, offset, up, node]
-            rows, window = [], window + 1
-            return pa.RecordBatch.from_arrays([pa.array(c, x.type) for c, x in zip(cols, schema, strict=True)], schema=schema)
+        def batch():
+            return pa.RecordBatch.from_arrays([pa.array(c, x.type) for c, x in zip(zip(*rows, strict=True), schema, strict=True)], schema=schema)
 
         for ids_of, texts in slices(batches):
             for doc_id, ids in zip(ids_of, tokens.encode_all([t.decode() for t in texts]), strict=True):
                 ids = np.concatenate([ids, end])
                 for k, at in enumerate(range(0, len(ids), CAPACITY)):
                     part = ids[at : at + CAPACITY]
-                    rows.append((doc_id, k, at, len(part), zlib.crc32(part.tobytes())))
-            if len(rows) >= WINDOW:
-                yield flush()
+                    n = len(part)
+                    rows.append((doc_id, k, at, n, zlib.crc32(part.tobytes()), task, seen[n]))
+                    seen[n] += 1
+            if len(rows) >= BATCH:
+                yield batch()
+                rows = []
         if rows:
-            yield flush()
+            yield batch()
 
     return documents(docs).mapInArrow(run, PIECES)
 
 
-RESIDUAL = "node long, bin long, fill long, members array<struct<bin:long,at:long>>, up boolean"
+PLACED = "doc_id long, piece int, start long, length long, ids_crc32 long, sequence_id long, offset long"
 
 
-def repack(residual: DataFrame) -> DataFrame:
-    """One round: each group of FAN_IN nodes packs its bins as items; members keep their places."""
-    import pandas as pd
+def place(ranked: DataFrame, runs: list[tuple[int, int, int, int, int]]) -> DataFrame:
+    """Sequence and offset of each piece by its rank among all pieces of its length."""
+    schema = to_arrow_schema(_parse_datatype_string(PLACED))
+    table = np.array(sorted(runs), np.int64).reshape(-1, 5)
 
-    def pack(key, frame: pd.DataFrame) -> pd.DataFrame:
-        frame = frame.sort_values("bin", ignore_index=True)
-        which, offset, fills = best_fit(frame["fill"].to_numpy(), CAPACITY)
-        up = passed_up(fills, CAPACITY)
-        out = [[] for _ in fills]
-        for b, at, members in zip(which, offset, frame["members"], strict=True):
-            out[b] += [{"bin": m["bin"], "at": m["at"] + int(at)} for m in members]
-        return pd.DataFrame({"node": key[0], "bin": [m[0]["bin"] for m in out], "fill": fills, "members": out, "up": up})
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        starts = (table[:, 0] << 48) + table[:, 1]
+        for b in batches:
+            length, rank = (b.column(x).to_numpy(zero_copy_only=False) for x in ("length", "rank"))
+            of = table[np.searchsorted(starts, (length << 48) + rank, "right") - 1]
+            after, each = rank - of[:, 1], of[:, 3]
+            own = [b.column(x) for x in ("doc_id", "piece", "start", "length", "ids_crc32")]
+            yield pa.RecordBatch.from_arrays([*own, pa.array(of[:, 2] + after // each), pa.array(of[:, 4] + after % each * length)], schema=schema)
 
-    return residual.withColumn("node", F.expr(f"node div {FAN_IN}")).groupBy("node").applyInPandas(pack, RESIDUAL)
+    return ranked.mapInArrow(run, PLACED)
 
 
 def pack(docs: DataFrame, path: str, end_id: int = 1) -> DataFrame:
     """doc_id, piece, start, length, ids_crc32, sequence_id, offset for each piece."""
-    pieces = stage(tokenize_and_pack(docs, path, end_id), "pieces")
-    going = pieces.where("up")
-    # number the nodes densely: one row a window, a bounded fraction of the documents
-    nodes = stage(going.groupBy("node").agg(F.count(F.lit(1)).alias("n")), "nodes")
-    levels, many = 0, nodes.count()
-    spans = F.expr("(node >> 20)")
-    tasks = nodes.agg(F.max(spans).alias("t"), F.max(F.expr("node & 1048575")).alias("w")).first()
-    windows = (tasks["w"] or 0) + 1
-    top = ((tasks["t"] or 0) + 1) * windows if many else 0
-    current = (
-        going.groupBy("node", "bin").agg(F.sum("length").alias("fill"))
-        .select(F.expr(f"(node >> 20) * {windows} + (node & 1048575)").alias("node"), "bin", "fill", F.array(F.struct("bin", F.lit(0).cast("long").alias("at"))).alias("members"), F.lit(True).alias("up"))
-    )
-    settled = None
-    while top > 1:
-        top, levels = -(-top // FAN_IN), levels + 1
-        done = stage(repack(current), f"bins{levels}")
-        settled = done.where("not up") if settled is None else settled.unionByName(done.where("not up"))
-        current = done.where("up")
-    settled = current if settled is None else settled.unionByName(current)
-    moves = settled.select(F.col("bin").alias("sequence_id"), F.explode("members").alias("m")).select("sequence_id", F.col("m.bin").alias("bin"), F.col("m.at").alias("at"))
-    keep = ["doc_id", "piece", "start", "length", "ids_crc32"]
-    final = pieces.where("not up").select(*keep, F.col("bin").alias("sequence_id"), "offset")
-    moved = going.join(moves, "bin").select(*keep, "sequence_id", (F.col("offset") + F.col("at")).alias("offset"))
-    return final.unionByName(moved)
+    pieces = stage(tokenize(docs, path, end_id), "pieces")
+    counts = stage(pieces.groupBy("length", "task").agg(F.count(F.lit(1)).alias("n")), "lengths")
+    own = Window.partitionBy("length").orderBy("task").rowsBetween(Window.unboundedPreceding, -1)  # a row a task
+    before = counts.select("length", "task", F.coalesce(F.sum("n").over(own), F.lit(0)).alias("before"))
+    of = [0] * (CAPACITY + 1)
+    for r in counts.groupBy("length").agg(F.sum("n").alias("n")).collect():  # at most CAPACITY rows
+        of[r["length"]] = r["n"]
+    ranked = pieces.join(before, ["length", "task"])
+    return place(ranked.select("doc_id", "piece", "start", "length", "ids_crc32", (F.col("rank") + F.col("before")).alias("rank")), fill(of, CAPACITY))

@@ -245,6 +245,37 @@ def test_packing(docs, empty):
     assert packing.pack(empty, registry.word_file()).count() == 0
 
 
+def test_packing_meets_pieces_of_all_tasks(spark):
+    """Long pieces in one task and what fills them up in another: no bound on how many meet."""
+    words = lambda n: " ".join(["the"] * n)
+    rows = [(i, words(2999)) for i in range(100)] + [(100 + i, words(1095)) for i in range(100)]
+    got = packing.pack(spark.createDataFrame(spark.sparkContext.parallelize(rows, 2), "doc_id long, text string"), registry.word_file()).collect()
+    by = defaultdict(list)
+    for r in got:
+        by[r["sequence_id"]].append((r["offset"], r["length"]))
+    assert len(got) == 200 and len(by) == 100
+    assert all(sorted(own) == [(0, 3000), (3000, 1096)] for own in by.values())
+
+
+def test_packing_by_runs_is_best_fit_longest_first():
+    rng = np.random.default_rng(3)
+    for sizes in (rng.integers(1, 65, 500), rng.integers(20, 40, 300), np.array([1] * 7), np.array([64] * 3)):
+        rooms: list[int] = []
+        for size in sorted(sizes.tolist(), reverse=True):
+            fit = [k for k, room in enumerate(rooms) if room >= size]
+            k = min(fit, key=lambda k: rooms[k]) if fit else len(rooms)
+            rooms[k:] = rooms[k:] or [64]
+            rooms[k] -= size
+        counts = np.bincount(sizes, minlength=65).tolist()
+        runs, held = packing.fill(counts, 64), defaultdict(list)
+        for (size, rank, first, each, offset), after in zip(runs, runs[1:] + [(0,) * 5], strict=True):
+            for k in range((after[1] if after[0] == size else counts[size]) - rank):
+                held[first + k // each].append((offset + k % each * size, size))
+        assert sorted(64 - sum(n for _, n in own) for own in held.values()) == sorted(rooms)
+        for own in held.values():
+            assert [at for at, _ in sorted(own)] == np.cumsum([0, *[n for _, n in sorted(own)][:-1]]).tolist()
+
+
 def test_language_id():
     en, fr = "the house of the king was near the water and the hills", "la maison du roi est pres de la mer et des collines bleues"
     models = language_id.LanguageModels([("en", en)] * 5 + [("fr", fr)] * 5)
