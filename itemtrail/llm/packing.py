@@ -15,6 +15,7 @@ rows are packed each; an empty table gives an empty result; extra columns are ig
 from __future__ import annotations
 
 import os
+import struct
 import zlib
 from collections.abc import Iterator
 
@@ -34,8 +35,8 @@ _PLAIN = [*range(33, 127), *range(161, 173), *range(174, 256)]
 _BYTE_LETTERS = {b: 256 + k for k, b in enumerate(b for b in range(256) if b not in _PLAIN)}
 
 
-class ChunkTokenizer:
-    """Ids of a public tokenizer by white-space chunks, which none of its tokens crosses.
+class ChunkTokenizer(dict):
+    """Ids of a public tokenizer by white-space chunks, which none of its tokens crosses: those met so far, others on demand.
 
     As the library's own encode: a special token's string in a text is that token.
     """
@@ -46,49 +47,51 @@ class ChunkTokenizer:
 
         self.tokenizer = Tokenizer.from_file(path)
         self.model = self.tokenizer.model
-        self.known: dict[str, bytes] = {}  # chunks
-        self.cores: dict[str, bytes] = {}  # their pieces
+        self.words: dict[str, bytes] = {}  # in lower case
+        self.stops: dict[str, bytes] = {}
 
     def encode_all(self, texts: list[str]) -> list[np.ndarray]:
-        known = self.known
-        parts = [t.split() for t in texts]
-        for k, t in enumerate(texts):
-            if any(c in t for c in "\x1c\x1d\x1e\x1f"):  # spaces for split(), not for the tokenizer
-                parts[k] = [t]
-        new = list({c for p in parts for c in p if c not in known})
-        if len(known) + len(new) > MEMO_CHUNKS:
-            known.clear()
-            self.cores.clear()
-            new = list({c for p in parts for c in p})
-        pieces = [self.pieces(c) for c in new]
-        cores = self.cores
-        ask = list({x for p in pieces for x in p if x not in cores})
-        rest = []
-        for c in ask:
-            if c.isalpha() and max(c) < "\u0100":
-                # one pre-token, already in lower case: the model alone is needed
-                spelled = c if c.isascii() else c.encode().decode("latin-1").translate(_BYTE_LETTERS)
-                cores[c] = np.array([t.id for t in self.model.tokenize(spelled)], "<u4").tobytes()
-            else:
-                rest.append(c)
-        for at in range(0, len(rest), 4096):
-            some = rest[at : at + 4096]
-            for c, e in zip(some, self.tokenizer.encode_batch_fast(some, add_special_tokens=False), strict=True):
-                cores[c] = np.array(e.ids, "<u4").tobytes()
-        for c, p in zip(new, pieces, strict=True):
-            known[c] = b"".join(map(cores.__getitem__, p))
-        return [np.frombuffer(b"".join(map(known.__getitem__, p)), "<u4") for p in parts]
-
-    @staticmethod
-    def pieces(chunk: str) -> tuple[str, ...]:
+        if len(self) > MEMO_CHUNKS:
+            self.clear()
+            self.words.clear()
+            self.stops.clear()
+        known, out = self.__getitem__, []
+        for t in texts:
+            # these four are spaces for split(), not for the tokenizer
+            parts = [t] if "\x1c" in t or "\x1d" in t or "\x1e" in t or "\x1f" in t else t.split()
+            out.append(np.frombuffer(b"".join(map(known, parts)), "<u4"))
+        return out
+
+    def __missing__(self, chunk: str) -> bytes:
         """A word of Latin letters in lower case, and the stops after it, which are tokens apart.
 
         Case and stops thus share a word's ids.  Anything else is one piece as it is.
         """
         word = chunk.rstrip(".,;:!?")
-        if word and word.isalpha() and max(word) < "\u0100":
-            return (word.lower(), chunk[len(word) :]) if len(word) < len(chunk) else (word.lower(),)
-        return (chunk,)
+        if word.isalpha() and (word.isascii() or max(word) < "\u0100"):
+            low = word.lower()
+            ids = self.words.get(low)
+            if ids is None:
+                # one pre-token, already in lower case: the model alone is needed
+                spelled = low if low.isascii() else low.encode().decode("latin-1").translate(_BYTE_LETTERS)
+                ids = self.words[low] = _packed([t.id for t in self.model.tokenize(spelled)])
+            if len(word) < len(chunk):
+                after = chunk[len(word) :]
+                more = self.stops.get(after)
+                if more is None:
+                    more = self.stops[after] = self.whole(after)
+                ids += more
+        else:
+            ids = self.whole(chunk)
+        self[chunk] = ids
+        return ids
+
+    def whole(self, piece: str) -> bytes:
+        return _packed(self.tokenizer.encode(piece, add_special_tokens=False).ids)
+
+
+def _packed(ids: list[int]) -> bytes:
+    return struct.pack(f"<{len(ids)}I", *ids)
 
 
 def fill(counts: list[int], capacity: int) -> list[tuple[int, int, int, int, int]]:
