@@ -13,6 +13,7 @@ from pyspark.sql import functions as F
 from ..functions import labels as L
 from ..operators.cuboid import PathCuboid
 from .cost import PAGE, WIDTH
+from .staging import stage
 
 N_QUERIES, AROUND = 100, 600
 
@@ -65,22 +66,26 @@ def reads(v: DataFrame, c: PathCuboid, info: DataFrame, q: DataFrame, places: Da
     """design, qid, pages for every query in every design; v: visits (tag, loc, t_in, t_out), info: tag, product."""
     q, places = F.broadcast(q), F.broadcast(places)  # as many rows as queries ask places
     in_range = (F.col("pos") < F.col("k")) | F.col("t_in").between(F.col("t0"), F.col("t1"))
-    met = v.join(places, "loc").join(q.select("qid", "product", "t0", "t1"), "qid").where(in_range)
+    asked = stage(info.join(q, "product").select("tag", "qid", "t0", "t1"), "asked-tags")  # records are only read of tags of the product
+    met = v.join(asked, "tag").join(places, ["qid", "loc"]).where(in_range)
+    met = stage(met.select("qid", "k", "pos", "tag", "loc", "t_in", "t_out"), "met")
     tags = info.groupBy("product").agg(F.count(F.lit(1)).alias("n"))
     by_product = q.join(tags, "product", "left").select("qid", _leaves(F.coalesce("n", F.lit(0)), 2 * WIDTH).alias("product_pages"))
     index = _index(v, q, places, 2 * WIDTH).join(by_product, "qid").select("qid", (F.col("pages") + F.col("product_pages")).alias("pages"))
-    items = _ordered(met, "tag", "t_in")
-    wanted = items.join(info, "tag").join(q.select("qid", "product"), ["qid", "product"]).select("qid", "tag")
-    records = met.join(wanted, ["qid", "tag"])
+    records = met.join(_ordered(met, "tag", "t_in"), ["qid", "tag"])
     raw_pages = v.agg(F.ceil(F.count(F.lit(1)) * 4 * WIDTH / PAGE).alias("all"))
     raw = records.groupBy("qid").agg(F.count(F.lit(1)).alias("n")).crossJoin(raw_pages).select("qid", F.least("n", "all").alias("more"))  # one row
     counted = v.groupBy("loc", "t_in", "t_out").agg(F.count(F.lit(1)).alias("n_items"))
     stay_pages = counted.agg(F.ceil(F.count(F.lit(1)) * 5 * WIDTH / PAGE).alias("all"))
     lists = records.select("qid", "loc", "t_in", "t_out").distinct().join(counted, ["loc", "t_in", "t_out"])
     nomap = lists.groupBy("qid").agg(F.count(F.lit(1)).alias("n"), F.sum(_leaves(F.col("n_items"), WIDTH)).alias("lists")).crossJoin(stay_pages).select("qid", (F.least("n", "all") + F.col("lists")).alias("more"))  # one row
-    hits = c.nodes.select("gid", "loc", "t_in", "t_out", "n_items", "depth").join(places, "loc").join(q.select("qid", "t0", "t1"), "qid").where(in_range)
-    ends = hits.where("pos = k").select("qid", F.col("gid").alias("end_gid"), F.col("n_items").alias("end_items"))
-    along = ends.select("qid", "end_gid", F.explode(L.ancestors(F.col("end_gid"), own=True)).alias("gid")).join(hits, ["qid", "gid"])
+    times = q.select("qid", "t0", "t1")
+    ends = c.nodes.join(places.where("pos = k"), "loc").join(times, "qid").where(in_range)
+    ends = stage(ends.select("qid", F.col("gid").alias("end_gid"), F.col("n_items").alias("end_items")), "path-ends")
+    # only bundles above those ends meet the queries' places
+    above = ends.select("qid", "end_gid", F.explode(L.ancestors(F.col("end_gid"), own=True)).alias("gid"))
+    along = above.join(c.nodes.select("gid", "loc", "t_in", "t_out", "depth"), "gid").join(places, ["qid", "loc"]).join(times, "qid").where(in_range)
+    along = stage(along.select("qid", "k", "pos", "end_gid", "loc", "t_in", "t_out", "depth"), "along")
     good = _ordered(along, "end_gid", "depth")
     stays = along.where("pos = 1 or pos = k").join(good, ["qid", "end_gid"]).select("qid", "loc", "t_in", "t_out").distinct().groupBy("qid").agg(F.count(F.lit(1)).alias("n"))
     under = ends.join(good, ["qid", "end_gid"]).groupBy("qid").agg(_leaves(F.sum("end_items"), WIDTH).alias("links"))
