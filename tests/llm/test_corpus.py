@@ -393,6 +393,32 @@ def test_shared_keys(spark, monkeypatch):
     assert line_dedup._shared_keys(df.where("false")).count() == 0 and 100 < len(want)
 
 
+def test_later_rounds_meet_only_groups_with_open_lines(spark, monkeypatch):
+    rng, rows = random.Random(6), []
+    for g in range(40):  # one group of the same words in other orders looks on, the rest are settled at once
+        own = [f"g{g}w{k}" for k in range(9)]
+        for _ in range(12):
+            rest = own[2:]
+            if g == 0:
+                rng.shuffle(rest)
+            rows.append(" ".join([*own[:2], *rest, f"x{rng.randrange(10**9)}"][: 9 if g == 0 else 10]))
+    rng.shuffle(rows)
+    first = [any(line_dedup.near(x.split(), y.split()) for y in rows[:i]) for i, x in enumerate(rows)]
+    staged, plain = defaultdict(list), line_dedup.stage
+
+    def counted(df, what):
+        out = plain(df, what)
+        staged[what].append(out.count())
+        return out
+
+    monkeypatch.setattr(line_dedup, "stage", counted)
+    monkeypatch.setattr(line_dedup, "WIDTH", 1)
+    monkeypatch.setattr(line_dedup, "WIDER", 2)
+    got = line_dedup.report(spark.createDataFrame(list(enumerate(rows)), "doc_id long, text string")).collect()
+    assert {r["doc_id"]: r["n_dropped"] for r in got} == dict(enumerate(map(int, first)))
+    assert staged["live-members"] and max(staged["live-members"]) < 200 < staged["meeting-lines"][0]
+
+
 def test_lines_split_as_bytes_do():
     texts = [t or "" for t in TEXTS] + ["a\x0b b\x0c\x1c c\x85 \u00c9 \u00c0B\r\n\r\nA  b\nx", "\n\n", " \n\t\n"]
     got, hashes = line_dedup._split(np.arange(len(texts)), pa.array(texts))
