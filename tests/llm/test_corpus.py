@@ -3,6 +3,7 @@
 import hashlib
 import math
 import os
+import pickle
 import random
 import time
 import zlib
@@ -207,6 +208,15 @@ def test_suffix_tree_asks_in_many_chunks(spark, monkeypatch):
     assert scored.where("bucket is null").count() == 300 and scored.select("chunk").distinct().count() > 3 and scored.select("bucket").distinct().count() > 3
 
 
+def test_cache_travels_as_its_used_slots(spark):
+    rng = np.random.default_rng(8)
+    rows = [(int(k), 6 + i % 50, float(w)) for i, (k, w) in enumerate(zip(rng.integers(-(1 << 63), 1 << 63, 3000), rng.normal(size=3000)))]
+    held = suffix_tree.Cache(spark.createDataFrame([*rows, *rows[:9]], "key long, n long, w double"), 5000)
+    sent = pickle.dumps(held)
+    got = pickle.loads(sent)
+    assert len(sent) < 24 * len(rows) < held.keys.nbytes and got.keys.tobytes() == held.keys.tobytes() and got.weights.tobytes() == held.weights.tobytes()
+
+
 def test_tidy_stage_leaves_no_shuffle_files(spark):
     def files():
         return {f for top in spark.sparkContext._jvm.org.apache.spark.SparkEnv.get().blockManager().diskBlockManager().localDirsString() for _, _, own in os.walk(top) for f in own if f.startswith("shuffle_")}
